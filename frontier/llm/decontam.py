@@ -22,12 +22,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from frontier.llm.kit import materialize, ship
-from frontier.llm.textkit import WordScanner, flat, runs, slices
+from frontier.llm.textkit import BREAK_BYTES, WordScanner, flat, runs, slices
 
 ship(__name__)
 
-#: ASCII bytes that no word holds once A-Z are lower-cased (A-Z hash as a-z, so they count as word bytes).
-BREAKS = [*range(0x00, 0x30), *range(0x3A, 0x41), *range(0x5B, 0x61), *range(0x7B, 0x80)]
 LEAD = 4  # words by which positions are pre-selected
 SHARD = 400_000  # suffixes sorted at once
 
@@ -47,7 +45,7 @@ class Block:
     """Benchmark suffixes: sorted windows, the items of each window, and the pre-selection sets."""
 
     def __init__(self, texts: list[str], names: list[str], width: int):
-        scanner = WordScanner(BREAKS)
+        scanner = WordScanner(BREAK_BYTES)
         data, bounds = flat(pa.array(texts, pa.string()))
         _, _, words, first = scanner.scan(data, bounds)
         begin, stop = first[:-1], first[1:]
@@ -120,7 +118,7 @@ def searcher(block, final: bool):
 
     def work(batches):
         b = SimpleNamespace(**block.value)
-        scanner = WordScanner(BREAKS)
+        scanner = WordScanner(BREAK_BYTES)
         held, parts, waiting = [], [], 0
 
         def flush():

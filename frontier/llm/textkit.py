@@ -17,8 +17,10 @@ from frontier.llm.kit import ship
 
 ship(__name__)
 
-#: Separators of the word definitions in use: ASCII white space; everything ASCII that is neither digit nor lower-case letter.
+#: ASCII white space.
 SPACES = (32, 9, 10, 11, 12, 13)
+#: ASCII bytes that are neither digits nor letters.
+BREAK_BYTES = (*range(0x00, 0x30), *range(0x3A, 0x41), *range(0x5B, 0x61), *range(0x7B, 0x80))
 SLICE_BYTES = 4_000_000
 
 
