@@ -68,7 +68,7 @@ def chosen_features(label, rows, ids, most: int, floor: float):
     return np.sort(keep[np.argsort(-z[keep], kind="stable")[:most]])
 
 
-def train(label, rows, ids, counts, prior: float, steps: int = 400, rate: float = 0.5, decay: float = 1e-4, most: int = 20_000, floor: float = 3.5):
+def train(label, rows, ids, counts, prior: float, steps: int = 400, rate: float = 0.15, decay: float = 1e-4, most: int = 20_000, floor: float = 7.0):
     """(features, weights, bias) minimising the non-negative risk with the sigmoid loss, by Adam on the full sample."""
     keep = chosen_features(label, rows, ids, most, floor)
     at = np.searchsorted(keep, ids)
