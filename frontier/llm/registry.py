@@ -5,13 +5,16 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from frontier.llm.chat import format_chats, read_back
 from frontier.llm.decontam import contamination
 from frontier.llm.exact import exact_groups
 from frontier.llm.jaccard import jaccard_classes
 from frontier.llm.language import languages
+from frontier.llm.licenses import documents_as_files, licence_sql, scan_licences
 from frontier.llm.quality import quality_scores
+from frontier.llm.spans import drop_repeated_spans
 from frontier.llm.toxicity import toxicity_scores
 
 
@@ -86,6 +89,16 @@ def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op6_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return drop_repeated_spans(table(spark, sf_dir, "documents"))
+
+
+def op7_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Documents laid out as files; doc_id comes back as the last step of the path."""
+    found = scan_licences(documents_as_files(table(spark, sf_dir, "documents")))
+    return found.select(F.regexp_extract("path", "([^/]*)$", 1).cast("long").alias("doc_id"), "path", "licence", "via", "score", "licence_path")
+
+
 def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     return found.select("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
@@ -124,11 +137,13 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_chat_format": op2_chat_format,
     "op3_exact_dedup": op3_exact_dedup,
     "op5_quality": op5_quality,
+    "op6_substring_dedup": op6_substring_dedup,
+    "op7_license_scan": op7_license_scan,
     "op8_decontaminate": op8_decontaminate,
     "op9_toxicity": op9_toxicity,
     "op10_language": op10_language,
 }
-SQL: dict[str, str] = {"op1_ngram_jaccard_join": OP1_SQL, "op2_chat_format": OP2_SQL, "op3_exact_dedup": OP3_SQL, "op8_decontaminate": OP8_SQL}
+SQL: dict[str, str] = {"op1_ngram_jaccard_join": OP1_SQL, "op2_chat_format": OP2_SQL, "op3_exact_dedup": OP3_SQL, "op7_license_scan": licence_sql(), "op8_decontaminate": OP8_SQL}
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
