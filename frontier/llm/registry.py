@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import os
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,6 +14,7 @@ from frontier.llm.exact import exact_groups
 from frontier.llm.jaccard import jaccard_classes
 from frontier.llm.language import languages
 from frontier.llm.licenses import documents_as_files, licence_sql, scan_licences
+from frontier.llm.pieces import encoded_digests
 from frontier.llm.quality import quality_scores
 from frontier.llm.spans import drop_repeated_spans
 from frontier.llm.toxicity import toxicity_scores
@@ -85,6 +87,14 @@ SELECT doc_id, keep_id, group_size, doc_id = keep_id AS kept, h AS text_sha256 F
 """
 
 
+#: Where the public tokenizer files are; a parameter of every operator that reads them.
+TOKENIZERS = os.environ.get("TOKENIZER_DIR", "/opt/tokenizers")
+
+
+def op4_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return encoded_digests(table(spark, sf_dir, "documents"), f"{TOKENIZERS}/piece_bpe_32k.model", giant_chars=100_000, chunk_chars=20_000)
+
+
 def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -136,6 +146,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_ngram_jaccard_join": op1_ngram_jaccard_join,
     "op2_chat_format": op2_chat_format,
     "op3_exact_dedup": op3_exact_dedup,
+    "op4_sentencepiece": op4_sentencepiece,
     "op5_quality": op5_quality,
     "op6_substring_dedup": op6_substring_dedup,
     "op7_license_scan": op7_license_scan,
