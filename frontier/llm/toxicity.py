@@ -37,66 +37,90 @@ def document_words(kit: Subwords, batch: pa.RecordBatch, text: int):
     return pairs // max(len(starts), 1), pairs % max(len(starts), 1), word, feature, len(starts)
 
 
-def sparse_rows(batches):
-    """(label, text) -> distinct features of the document with the number of its words that hold each."""
-    kit = Subwords(LENGTHS, BUCKETS)
+def document_features(kit: Subwords, batch: pa.RecordBatch, text: int):
+    """For each document in turn: its distinct features and the number of its words that hold each."""
+    doc, number, word, feature, size = document_words(kit, batch, text)
+    order = np.argsort(word, kind="stable")
+    word, feature = word[order], feature[order]
+    first = np.searchsorted(word, np.arange(size + 1))
+    border = np.searchsorted(doc, np.arange(batch.num_rows + 1))
+    for d in range(batch.num_rows):
+        parts = [np.unique(feature[first[w] : first[w + 1]]) for w in number[border[d] : border[d + 1]]]
+        yield np.unique(np.concatenate(parts), return_counts=True) if parts else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+
+
+def count_features(batches):
+    """(label, text) -> how many unlabelled and how many positive texts hold each feature, one packed row a partition."""
+    kit, held = Subwords(LENGTHS, BUCKETS), np.zeros((2, BUCKETS + 1), np.int32)
     for batch in slices(batches, 1, 1_000_000):
-        doc, number, word, feature, size = document_words(kit, batch, 1)
-        order = np.argsort(word, kind="stable")
-        word, feature = word[order], feature[order]
-        first = np.searchsorted(word, np.arange(size + 1))
-        ids, counts = [], []
-        border = np.searchsorted(doc, np.arange(batch.num_rows + 1))
-        for d in range(batch.num_rows):
-            mine = number[border[d] : border[d + 1]]
-            parts = [np.unique(feature[first[w] : first[w + 1]]) for w in mine]
-            found, n = np.unique(np.concatenate(parts), return_counts=True) if parts else (np.zeros(0, np.int64), np.zeros(0, np.int64))
-            ids.append(found.astype(np.int32))
-            counts.append(n.astype(np.int32))
-        ends = pa.array(np.cumsum([0, *map(len, ids)]), pa.int32())
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(ends, pa.array(np.concatenate(ids))), pa.ListArray.from_arrays(ends, pa.array(np.concatenate(counts)))], names=["label", "ids", "counts"])
-
-
-def chosen_features(label, rows, ids, most: int, floor: float):
+        for label, (found, _) in zip(batch.column(0).to_pylist(), document_features(kit, batch, 1)):
+            held[label, found] += 1
+            held[label, BUCKETS] += 1
+    yield pa.RecordBatch.from_arrays([pa.array([held.tobytes()], pa.binary())], names=["part"])
+
+
+def add_counts(batches):
+    held = np.zeros((2, BUCKETS + 1), np.int32)
+    for batch in batches:
+        for part in batch.column(0):
+            held += np.frombuffer(part.as_py(), np.int32).reshape(held.shape)
+    yield pa.RecordBatch.from_arrays([pa.array([held.tobytes()], pa.binary())], names=["part"])
+
+
+def sparse_rows(keep):
+    """(label, text) -> chosen features of the document (by place in `keep`) with the number of its words that hold each."""
+
+    def work(batches):
+        kit = Subwords(LENGTHS, BUCKETS)
+        for batch in slices(batches, 1, 1_000_000):
+            ids, counts = [], []
+            for found, n in document_features(kit, batch, 1):
+                at = np.searchsorted(keep, found)
+                at[at == len(keep)] = 0
+                here = keep[at] == found if len(keep) else np.zeros(len(found), bool)
+                ids.append(at[here].astype(np.int32))
+                counts.append(n[here].astype(np.int32))
+            ends = pa.array(np.cumsum([0, *map(len, ids)]), pa.int32())
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(ends, pa.array(np.concatenate(ids))), pa.ListArray.from_arrays(ends, pa.array(np.concatenate(counts)))], names=["label", "ids", "counts"])
+
+    return work
+
+
+def chosen_features(held: np.ndarray, most: int, floor: float) -> np.ndarray:
     """Features whose presence sets the positives apart from the unlabelled, by a two-proportion z score."""
-    up = np.bincount(ids[label[rows] == 1], minlength=BUCKETS).astype(float)
-    down = np.bincount(ids[label[rows] == 0], minlength=BUCKETS).astype(float)
-    n1, n0 = max(1, (label == 1).sum()), max(1, (label == 0).sum())
+    down, up = held[:, :-1].astype(float)
+    n0, n1 = np.maximum(held[:, -1], 1)
     rate = (up + down) / (n1 + n0)
     z = (up / n1 - down / n0) / np.sqrt(np.maximum(rate * (1 - rate), 1e-12) * (1 / n1 + 1 / n0))
     keep = np.flatnonzero((z > floor) & (up >= 3))
     return np.sort(keep[np.argsort(-z[keep], kind="stable")[:most]])
 
 
-def train(label, rows, ids, counts, prior: float, steps: int = 400, rate: float = 0.15, decay: float = 1e-4, most: int = 20_000, floor: float = 7.0):
-    """(features, weights, bias) minimising the non-negative risk with the sigmoid loss, by Adam on the full sample."""
-    keep = chosen_features(label, rows, ids, most, floor)
-    at = np.searchsorted(keep, ids)
-    at[at == len(keep)] = 0
-    here = keep[at] == ids if len(keep) else np.zeros(len(ids), bool)
-    rows, at, value = rows[here], at[here], np.log1p(counts[here])
+def train(label, rows, at, counts, size: int, prior: float, steps: int = 400, rate: float = 0.03, decay: float = 1e-4):
+    """(weights, bias) minimising the non-negative risk with the sigmoid loss, by Adam on the full sample."""
+    value = np.log1p(counts)
     positive, unlabelled = label == 1, label == 0
     n1, n0 = max(1, positive.sum()), max(1, unlabelled.sum())
-    w, b = np.zeros(len(keep)), -1.0
-    m, v = np.zeros(len(keep) + 1), np.zeros(len(keep) + 1)
+    w, b = np.zeros(size), -1.0
+    m, v = np.zeros(size + 1), np.zeros(size + 1)
     for step in range(1, steps + 1):
         s = np.bincount(rows, value * w[at], minlength=len(label)) + b
         p = 1 / (1 + np.exp(-np.clip(s, -30, 30)))
-        slope = p * (1 - p)  # of the sigmoid loss 1 - p as positive, p as negative
+        slope = p * (1 - p)  # of the sigmoid loss: 1 - p as toxic, p as clean
         clean = p[unlabelled].sum() / n0 - prior * p[positive].sum() / n1
         grad = np.zeros(len(label))
         if clean >= 0:
-            grad[positive] = -prior * slope[positive] / n1 - prior * slope[positive] / n1
+            grad[positive] = -2 * prior * slope[positive] / n1
             grad[unlabelled] = slope[unlabelled] / n0
         else:
             grad[positive] = prior * slope[positive] / n1
             grad[unlabelled] = -slope[unlabelled] / n0
-        g = np.append(np.bincount(at, value * grad[rows], minlength=len(keep)) + decay * w, grad.sum())
+        g = np.append(np.bincount(at, value * grad[rows], minlength=size) + decay * w, grad.sum())
         m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
-        move = rate * 0.2 * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
+        move = rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
         w -= move[:-1]
         b -= move[-1]
-    return keep, w, float(b)
+    return w, float(b)
 
 
 def scorer(keep, weights, bias):
@@ -124,12 +148,12 @@ def scorer(keep, weights, bias):
     return work
 
 
-def toxicity_scores(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int = 5, rest: int = 0, positives: int = 3000, unlabelled: int = 6000) -> DataFrame:
+def toxicity_scores(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int = 5, rest: int = 0, positives: int = 3000, unlabelled: int = 6000, most: int = 20_000, floor: float = 7.0) -> DataFrame:
     """doc_id, held_out, score (0 to 1), predicted (score >= 0.5) of every row of `docs` (doc_id, text).
 
     Learns from confirmed toxic documents whose crc32(doc_id as text) modulo `folds` is not `rest`
     and from unlabelled text of the same rows. `positives` and `unlabelled` bound the sample (fixed
-    by a hash of the id); the class prior is the toxic share among all labelled rows it may use.
+    by a hash of the id); at most `most` features with a z score over `floor` carry weight; the class prior is the toxic share among all labelled rows it may use.
 
     Defined cases: null and empty texts get the score of a text without words; a null doc_id is
     scored, never learnt from; repeated rows are scored each; without positives every score is 0;
@@ -147,14 +171,14 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, label: str = "toxic", fo
     others = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where(allowed).where(share_below(F.col("doc_id"), unlabelled / max(1, total))).distinct()
     others = others.join(known.where("label = 1"), "doc_id", "left_anti").select("doc_id", F.lit(0).alias("label"))
     picked = materialize(confirmed.unionByName(others), "toxicity-sample")
-    # bounded by the two parameters, so it may be sent to every task
-    sample = texts.join(F.broadcast(picked), "doc_id").select("label", "text").mapInArrow(sparse_rows, "label int, ids array<int>, counts array<int>")
-    got = sample.toArrow()
-    size = got["ids"].combine_chunks()
-    lengths = np.diff(size.offsets.to_numpy())
+    # bounded by the two parameters, so the ids may be sent to every task
+    sample = texts.join(F.broadcast(picked), "doc_id").select("label", "text")
+    parts = sample.mapInArrow(count_features, "part binary").repartition(4).mapInArrow(add_counts, "part binary")
+    held = sum(np.frombuffer(r.part, np.int32).reshape(2, BUCKETS + 1) for r in parts.toLocalIterator())
+    keep = chosen_features(held, most, floor)
+    got = sample.mapInArrow(sparse_rows(keep), "label int, ids array<int>, counts array<int>").toArrow()
+    column = got["ids"].combine_chunks()
     mark = got["label"].to_numpy()
-    rows = np.repeat(np.arange(len(mark)), lengths)
-    ids = size.flatten().to_numpy()
-    counts = got["counts"].combine_chunks().flatten().to_numpy()
-    keep, w, b = train(mark, rows, ids, counts, prior=sums.pos / sums.n)
+    rows = np.repeat(np.arange(len(mark)), np.diff(column.offsets.to_numpy()))
+    w, b = train(mark, rows, column.flatten().to_numpy(), got["counts"].combine_chunks().flatten().to_numpy(), len(keep), prior=sums.pos / sums.n)
     return texts.select("doc_id", marked, "text").mapInArrow(scorer(keep, w, b), "doc_id long, held_out boolean, score double, predicted int")
