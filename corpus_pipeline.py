@@ -1,25 +1,62 @@
-"""Corpus pipeline: stages applied one after the other to `documents`."""
+"""Corpus pipeline: five operators applied one after the other to `documents`.
+
+Each stage takes (spark, docs, sf_dir) and works on all that the stage before it kept; its
+result is written as Parquet and read again as the next stage's docs. All stages but the
+last return the columns of documents.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
+from frontier.llm.decontam import drop_contaminated
+from frontier.llm.exact import drop_copies
 from frontier.llm.jaccard import drop_near_copies
+from frontier.llm.kit import materialize
+from frontier.llm.pieces import encoded_digests
+from frontier.llm.quality import drop_low_quality
+from frontier.llm.registry import TOKENIZERS, table
+
+
+def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the quality classifier rejects go."""
+    return drop_low_quality(docs, table(spark, sf_dir, "labels"))
+
+
+def without_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of equal texts one document stays."""
+    return drop_copies(docs)
 
 
-def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+def without_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of each group linked by a Jaccard similarity of 0.8 on five-word shingles the smallest doc_id stays."""
     return drop_near_copies(docs)
 
 
-STAGES = [("n-gram Jaccard join", near_copies)]
+def decontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents with at least a twentieth of their words inside benchmark windows go."""
+    return drop_contaminated(docs, table(spark, sf_dir, "benchmark"))
 
+
+def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Token ids of the remaining documents, as digests, checked by decoding them again."""
+    return encoded_digests(docs, f"{TOKENIZERS}/piece_bpe_32k.model")
+
+
+STAGES = [
+    ("quality classifier", good_documents),
+    ("exact dedup", without_copies),
+    ("n-gram Jaccard join", without_near_copies),
+    ("benchmark decontamination", decontaminated),
+    ("SentencePiece encoding", encoded),
+]
+
+#: The quality model and the tokenizer are beyond SQL; tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from frontier.llm.kit import materialize
-
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    docs = table(spark, sf_dir, "documents")
     for name, stage in STAGES:
-        docs = materialize(stage(spark, docs, sf_dir), "pipeline")
+        docs = materialize(stage(spark, docs, sf_dir), "stage-" + name.split()[0])
     return docs
