@@ -2,7 +2,7 @@
 
 Each line of a file (and a short file as a whole) is compared with notice templates by the
 cosine of TF-IDF vectors. Only lines that hold an anchor word of some template are
-vectorised: the anchors of a template are its heaviest terms, so many that the rest of its
+vectorised: the anchors of a template are so many of its uncommon terms that the rest of its
 vector is shorter than the threshold, hence a line without any anchor cannot reach it.
 Licence files (by name, or short files that carry a notice) license their directory; a file
 without a notice of its own takes the licence of the nearest directory above it.
@@ -57,11 +57,19 @@ def template_weights() -> tuple[dict[str, float], dict[int, dict[str, float]]]:
 UNSEEN_IDF = math.log(1 + len(TEMPLATES)) + 1
 
 
+#: Words so common that they make poor anchors.
+COMMON = {"a", "an", "and", "any", "are", "as", "by", "for", "form", "forms", "free", "in", "into", "is", "of", "or", "person", "the", "this", "to", "under", "use", "v", "with", "work"}
+
+
 def anchors(vectors: dict[int, dict[str, float]], threshold: float) -> list[str]:
+    """Terms of which a line must hold one to reach the threshold: without them the rest of every template is shorter than it.
+
+    Any such set is safe, so uncommon terms are taken first, the heaviest of them before others.
+    """
     chosen = set()
     for vector in vectors.values():
         rest = 1.0
-        for term, weight in sorted(vector.items(), key=lambda x: (-x[1], x[0])):
+        for term, weight in sorted(vector.items(), key=lambda x: (x[0] in COMMON, -x[1], x[0])):
             if rest < threshold**2 - 1e-9:
                 break
             chosen.add(term)
