@@ -28,14 +28,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from frontier.llm.kit import materialize, ship
-from frontier.llm.textkit import mix
+from frontier.llm.textkit import mix, slices
 
 ship(__name__)
 
 SPACE = "▁"
 LOST = float("-inf")
 UNIT = 48  # longest unit segmented in bulk
-TEXT_SLICE = 2_000_000
+TEXT_SLICE = 1_000_000  # bytes
 
 
 def merge_encode(text: str, rank: dict[str, float]) -> list[str]:
@@ -83,6 +83,46 @@ def load_model(path: str) -> dict:
     return {"ids": ids, "score": score, "kind": kind, "raw": raw, "bytes": byte_ids, "unk": sp.unk_id(), "longest": max(map(len, ids)), "splits": not inner, "chars": sorted({ord(c) for p in ids for c in p})}
 
 
+class Slots:
+    """A bounded hash table from 64-bit keys to numbers, looked up and filled by whole arrays."""
+
+    def __init__(self, bits: int):
+        self.mask = np.uint64((1 << bits) - 1)
+        self.limit = 1 << (bits - 1)
+        self.clear()
+
+    def clear(self) -> None:
+        self.keys = np.zeros(int(self.mask) + 1, np.uint64)
+        self.values = np.full(int(self.mask) + 1, -1, np.int32)
+        self.used = 0
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """The number of each key, -1 where it is not known."""
+        slot = mix(keys) & self.mask
+        out = np.full(len(keys), -1, np.int32)
+        live = np.arange(len(keys))
+        while len(live):
+            at = slot[live]
+            number, same = self.values[at], self.keys[at] == keys[live]
+            out[live[same]] = number[same]
+            live = live[~same & (number >= 0)]
+            slot[live] = (slot[live] + np.uint64(1)) & self.mask
+        return out
+
+    def add(self, keys: np.ndarray, values: np.ndarray) -> None:
+        """Store distinct keys that are not known yet."""
+        slot = mix(keys) & self.mask
+        live = np.arange(len(keys))
+        while len(live):
+            free = live[self.values[slot[live]] < 0]
+            _, first = np.unique(slot[free], return_index=True)
+            put = free[first]
+            self.keys[slot[put]], self.values[slot[put]] = keys[put], values[put]
+            live = live[~np.isin(live, put)]
+            slot[live] = (slot[live] + np.uint64(1)) & self.mask
+        self.used += len(keys)
+
+
 class Lattice:
     """Segmentation with one vocabulary. Characters outside it are steps of their own (id -1 - code point)."""
 
@@ -103,11 +143,14 @@ class Lattice:
         self.weight = np.full(max(self.ids.values(), default=0) + 1, LOST)
         for p, i in self.ids.items():
             self.weight[i] = 0.0 if self.kind == "merge" else self.score[p]
-        self.pair_keys = np.zeros(0, np.uint64)
-        self.pair_ok = np.zeros(0, bool)
-        self.seen = np.zeros(0, np.uint64)
-        self.seen_at = np.zeros(1, np.int64)
-        self.seen_ids = np.zeros(0, np.int32)
+        self.pairs = Slots(21)
+        self.seen = Slots(22)
+        self._forget()
+
+    def _forget(self) -> None:
+        self.seen.clear()
+        self.seen_at = np.zeros(1 << 16, np.int64)
+        self.seen_ids = np.zeros(1 << 18, np.int32)
 
     def _roll(self, codes):
         h = np.zeros(1, np.uint64)
@@ -176,28 +219,20 @@ class Lattice:
     # --- many short units at once --------------------------------------------------------
 
     def pairs_stable(self, before: np.ndarray, token: np.ndarray) -> np.ndarray:
-        key = (before.astype(np.uint64) << np.uint64(32)) | token.astype(np.uint64)
-        kinds, inverse = np.unique(key, return_inverse=True)
-        at = np.searchsorted(self.pair_keys, kinds)
-        at[at == len(self.pair_keys)] = 0
-        known = self.pair_keys[at] == kinds if len(self.pair_keys) else np.zeros(len(kinds), bool)
-        fresh = kinds[~known]
+        key = ((before.astype(np.uint64) << np.uint64(32)) | token.astype(np.uint64)) + np.uint64(1)
+        got = self.pairs.find(key)
+        fresh = np.unique(key[got < 0])
         if len(fresh):
+            if self.pairs.used + len(fresh) > self.pairs.limit:
+                self.pairs.clear()
+                return self.pairs_stable(before, token)
             ok = []
-            for k in fresh.tolist():
+            for k in (fresh - np.uint64(1)).tolist():
                 a, b = self.text_of[k >> 32], self.text_of[k & 0xFFFFFFFF]
                 ok.append(merge_encode(a + b, self.score) == [a, b])
-            if len(self.pair_keys) > 4_000_000:
-                self.pair_keys, self.pair_ok = self.pair_keys[:0], self.pair_ok[:0]
-            merged = np.concatenate([self.pair_keys, fresh])
-            order = np.argsort(merged, kind="stable")
-            self.pair_keys, self.pair_ok = merged[order], np.concatenate([self.pair_ok, np.array(ok, bool)])[order]
-            at = np.searchsorted(self.pair_keys, kinds)
-            at[at == len(self.pair_keys)] = 0
-            missing = self.pair_keys[at] != kinds
-            if missing.any():  # the table was emptied just now
-                return self.pairs_stable(before, token)
-        return self.pair_ok[at][inverse]
+            self.pairs.add(fresh, np.array(ok, np.int32))
+            got = self.pairs.find(key)
+        return got == 1
 
     def segment_units(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """codes: units of one length as rows. (ids, number of ids) with the ids row after row; all characters must be in the vocabulary."""
@@ -275,58 +310,43 @@ class Lattice:
         total = np.concatenate([[np.uint64(0)], np.cumsum(mix(codes.astype(np.uint64) + np.uint64(7)) * up)])
         keys = mix((total[cut[1:]] - total[starts]) * down[starts] + size.astype(np.uint64))
         kinds, example, of = np.unique(keys, return_index=True, return_inverse=True)
-        fresh = np.flatnonzero(~self._remembered(kinds))
+        number = self.seen.find(kinds)
+        fresh = np.flatnonzero(number < 0)
+        if self.seen.used + len(fresh) > self.seen.limit and self.seen.used:
+            self._forget()  # bounds the memory of a worker; this slice learns its units anew
+            number = self.seen.find(kinds)
+            fresh = np.flatnonzero(number < 0)
         self._learn(codes, starts[example[fresh]], size[example[fresh]], kinds[fresh])
-        at = np.searchsorted(self.seen, kinds)
-        low, many = self.seen_at[at], self.seen_at[at + 1] - self.seen_at[at]
+        number = self.seen.find(kinds)
+        low, many = self.seen_at[number], self.seen_at[number + 1] - self.seen_at[number]
         count = many[of]
         edge = np.concatenate([[0], np.cumsum(count)])
         ids = self.seen_ids[np.repeat(low[of] - edge[:-1], count) + np.arange(edge[-1])]
         return ids, edge[np.searchsorted(cut, bounds)]
 
-    def _remembered(self, kinds):
-        if not len(self.seen):
-            return np.zeros(len(kinds), bool)
-        at = np.searchsorted(self.seen, kinds)
-        at[at == len(self.seen)] = 0
-        return self.seen[at] == kinds
+    def _keep(self, kinds: np.ndarray, ids: np.ndarray, counts: np.ndarray) -> None:
+        """Append segmented units to the store."""
+        used, end = self.seen.used, int(self.seen_at[self.seen.used])
+        while used + len(kinds) + 1 > len(self.seen_at):
+            self.seen_at = np.concatenate([self.seen_at, np.zeros_like(self.seen_at)])
+        while end + len(ids) > len(self.seen_ids):
+            self.seen_ids = np.concatenate([self.seen_ids, np.zeros_like(self.seen_ids)])
+        self.seen_at[used + 1 : used + 1 + len(kinds)] = end + np.cumsum(counts)
+        self.seen_ids[end : end + len(ids)] = ids
+        self.seen.add(kinds, np.arange(used, used + len(kinds), dtype=np.int32))
 
     def _learn(self, codes, starts, size, kinds):
-        if not len(kinds):
-            return
-        found: list[tuple[int, np.ndarray]] = []
-        inside = np.zeros(len(starts), bool)
         at = np.searchsorted(self.known, codes[starts])
         at[at == len(self.known)] = 0
         inside = (self.known[at] == codes[starts]) & (size <= UNIT)
-        lists: list = [None] * len(starts)
         for n in np.unique(size[inside]):
             every = np.flatnonzero(inside & (size == n))
             for rows in np.array_split(every, len(every) // 20_000 + 1):
-                ids, counts = self.segment_units(codes[starts[rows][:, None] + np.arange(n)])
-                for r, part in zip(rows.tolist(), np.split(ids, np.cumsum(counts)[:-1])):
-                    lists[r] = part
+                self._keep(kinds[rows], *self.segment_units(codes[starts[rows][:, None] + np.arange(n)]))
         for r in np.flatnonzero(~inside).tolist():
             text = codes[starts[r] : starts[r] + size[r]].tobytes().decode("utf-32-le", "surrogatepass")
-            lists[r] = np.array(self.spell(self.segment(text)), np.int32)
-        if len(self.seen) > 1_500_000:  # forget, so that memory stays bounded; kinds of this slice are kept below
-            self.seen, self.seen_at, self.seen_ids = self.seen[:0], np.zeros(1, np.int64), self.seen_ids[:0]
-            raise Forgotten
-        lengths = np.concatenate([np.diff(self.seen_at), [len(x) for x in lists]])
-        pool = np.concatenate([self.seen_ids, *lists])
-        merged = np.concatenate([self.seen, kinds])
-        order = np.argsort(merged, kind="stable")
-        begin = np.concatenate([[0], np.cumsum(lengths)])[:-1]
-        new_len = lengths[order].astype(np.int64)
-        edge = np.concatenate([[0], np.cumsum(new_len)]).astype(np.int64)
-        self.seen_ids = pool[np.repeat(begin[order].astype(np.int64) - edge[:-1], new_len) + np.arange(edge[-1])].astype(np.int32)
-        self.seen, self.seen_at = merged[order], edge
-
-    def encode_slice(self, texts: list[str]):
-        try:
-            return self.encode(texts)
-        except Forgotten:
-            return self.encode(texts)
+            ids = np.array(self.spell(self.segment(text)), np.int32)
+            self._keep(kinds[r : r + 1], ids, np.array([len(ids)]))
 
     # --- chunks of a giant text -----------------------------------------------------------
 
@@ -371,25 +391,10 @@ class Lattice:
         return self.trace(last, back, goal[1])
 
 
-class Forgotten(Exception):
-    """The store of segmented units was emptied; the slice is to be encoded again."""
-
-
 def max_plus(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return (a[:, :, None] + b[None, :, :]).max(axis=1) if a.shape[1] else np.full((a.shape[0], b.shape[1]), LOST)
 
 
-def text_slices(texts: list[str], limit: int = TEXT_SLICE):
-    at = 0
-    while at < len(texts):
-        to, size = at, 0
-        while to < len(texts) and (to == at or size + len(texts[to]) <= limit):
-            size += len(texts[to])
-            to += 1
-        yield at, to
-        at = to
-
-
 def lattice_of(shared) -> Lattice:
     """The lattice of a broadcast model; a worker process keeps it with the broadcast, warm for its next task."""
     if not hasattr(shared, "lattice"):
@@ -402,12 +407,10 @@ def encoder(shared):
 
     def work(batches):
         lattice = lattice_of(shared)
-        for batch in batches:
-            texts = [t or "" for t in batch.column(batch.num_columns - 1).to_pylist()]
-            for a, b in text_slices(texts):
-                ids, edge = lattice.encode_slice(texts[a:b])
-                part = batch.slice(a, b - a)
-                yield pa.RecordBatch.from_arrays([*part.columns[:-1], pa.ListArray.from_arrays(pa.array(edge, pa.int32()), pa.array(ids))], names=[*batch.schema.names[:-1], "ids"])
+        for whole in batches:
+            for part in slices([whole], whole.num_columns - 1, TEXT_SLICE):
+                ids, edge = lattice.encode([t or "" for t in part.column(part.num_columns - 1).to_pylist()])
+                yield pa.RecordBatch.from_arrays([*part.columns[:-1], pa.ListArray.from_arrays(pa.array(edge, pa.int32()), pa.array(ids))], names=[*part.schema.names[:-1], "ids"])
 
     return work
 
