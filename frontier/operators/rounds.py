@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.functions.kernels import ship
+from frontier.functions.kernels import local_frontier, ship
 from frontier.functions.prefs import Distance, PreferenceSpec, Sum, bounds, fetch, key_rows, order_key
 from frontier.operators.batch import partition_then_scan
 from frontier.operators.boxes import INF, inside, split_df
@@ -80,7 +80,7 @@ def frontier_rounds(df: DataFrame, spec: PreferenceSpec, f: Distance | None = No
             # empty boxes go; the others meet every hit inside them
             live = boxes.join(hits.select("box_id"), "box_id", "left_semi")
             children = live.join(F.broadcast(fresh), inside("hi", "point")).groupBy("box_id").applyInArrow(split_all_boxes, "hi array<double>")
-        children = materialize(_maximal(children.distinct(), spec.d), "boxes")
+        children = materialize(_maximal(children, spec.d), "boxes")
         boxes = children.select(F.xxhash64("hi").alias("box_id"), "hi")
         number = boxes.count()
     else:
@@ -89,9 +89,11 @@ def frontier_rounds(df: DataFrame, spec: PreferenceSpec, f: Distance | None = No
 
 
 def _maximal(corners: DataFrame, d: int) -> DataFrame:
-    """Corners not covered by another: the frontier of the corners for the largest bounds."""
-    from frontier.operators.batch import frontier_two_phase
-    from frontier.functions.prefs import prefer
+    """Corners not covered by another: the frontier of the corners for the largest bounds, in one task (the worklist is bounded)."""
 
-    wide = corners.select("hi", *(F.element_at("hi", i + 1).alias(f"h{i}") for i in range(d)))
-    return frontier_two_phase(wide, prefer(max=[f"h{i}" for i in range(d)])).select("hi")
+    def work(batches):
+        rows = [np.array(b.column(0).to_pylist()) for b in batches if b.num_rows]
+        best = -local_frontier(-np.concatenate(rows)) if rows else np.zeros((0, d))
+        yield pa.RecordBatch.from_arrays([pa.array((best + 0.0).tolist(), pa.list_(pa.float64()))], names=["hi"])
+
+    return corners.coalesce(1).mapInArrow(work, "hi array<double>")
