@@ -14,8 +14,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from frontier.functions.kernels import local_frontier, ship
-from frontier.functions.prefs import KEY, PreferenceSpec, prefer, with_keys
-from frontier.operators.batch import frontier_two_phase
+from frontier.functions.prefs import PreferenceSpec, prefer, with_keys
+from frontier.operators.batch import frontier_by, frontier_two_phase
 from frontier.operators.points import distance_to
 
 ship(__name__)
@@ -53,32 +53,53 @@ def stream_frontier(sdf: DataFrame, spec: PreferenceSpec, state: str, checkpoint
     return sdf.writeStream.foreachBatch(merge).option("checkpointLocation", checkpoint).start()
 
 
-def windowed_frontier(sdf: DataFrame, spec: PreferenceSpec, time: str, length: str, slide: str | None = None, gap: str | None = None, by: list[str] = (), late: str = "1 hour") -> DataFrame:
-    """Frontier points of each tumbling, sliding (`slide`) or session (`gap`) window, per group of `by`.
+def windowed_frontier(sdf: DataFrame, spec: PreferenceSpec, time: str, length: str, slide: str | None = None, by: list[str] = (), late: str = "1 hour") -> DataFrame:
+    """Frontier points of each tumbling or sliding (`slide`) window, per group of `by`: start, end, by..., point.
 
-    One row per window and group: `start`, `end`, the group columns and `points` (arrays of column
-    values). Works on streams (append mode, rows later than `late` are dropped) and on tables, where
-    it is the answer a replay must give.
+    `point` is the array of the dimensions' values (as doubles). On a stream the state of a window is
+    its frontier so far, a window is emitted once the watermark has passed its end, and rows for
+    closed windows are dropped. On a table the result is what a replay of its rows must give.
     """
+    d = spec.d
+    signs = [-1.0 if p.goal == "max" else 1.0 for p in spec.dims]
+    window = F.window(time, length, slide) if slide else F.window(time, length)
     keyed = with_keys(sdf.withWatermark(time, late) if sdf.isStreaming else sdf, spec)
-    window = F.session_window(time, gap) if gap else F.window(time, length, slide) if slide else F.window(time, length)
+    flat = keyed.withColumn("_w", window).select(F.col("_w.start").alias("start"), F.col("_w.end").alias("end"), *by, *spec.keys, *([F.col(time).alias("_time")] if sdf.isStreaming else []))
+    if not sdf.isStreaming:
+        plain = prefer(min=spec.keys)
+        found = frontier_by(flat, plain, ["start", "end", *by])
+        return found.distinct().select("start", "end", *by, F.array(*(F.col(k) * s + F.lit(0.0) for k, s in zip(spec.keys, signs))).alias("point"))
+    names = ["start", "end", *by]
+    keys = spec.keys
+    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in flat.select(*names).schema)
+
+    def update(key, frames, state):
+        end_ms = int(pd.Timestamp(key[1]).timestamp() * 1000)
+        if state.hasTimedOut:
+            rows = np.array(state.get[0]).reshape(-1, d)
+            state.remove()
+            yield pd.DataFrame([(*key, list(r)) for r in (rows * signs + 0.0).tolist()], columns=[*names, "point"])
+            return
+        parts = [f[keys].to_numpy(float) for f in frames]
+        if end_ms <= state.getCurrentWatermarkMs():
+            return
+        if state.exists:
+            parts.append(np.array(state.get[0]).reshape(-1, d))
+        state.update((local_frontier(np.concatenate(parts)).ravel().tolist(),))
+        state.setTimeoutTimestamp(end_ms)
+
+    return flat.groupBy(*names).applyInPandasWithState(update, f"{kinds}, point array<double>", "points array<double>", "append", "EventTimeTimeout")
+
+
+def session_frontier(rows: DataFrame, spec: PreferenceSpec, time: str, gap: str, by: list[str]) -> DataFrame:
+    """Frontier points of each session window of a table (closed by a pause of `gap`), per group of `by`."""
     signs = [-1.0 if p.goal == "max" else 1.0 for p in spec.dims]
-
-    @F.pandas_udf("array<array<double>>")
-    def reduce_points(points: pd.Series) -> list:
-        rows = local_frontier(np.stack(points.to_numpy()).astype(float))
-        return (rows * signs + 0.0).tolist()
-
-    grouped = keyed.groupBy(window.alias("window"), *by)
-    points = F.array(*spec.keys)
-    if sdf.isStreaming:
-        # a window's points are gathered natively in state and reduced once the window closes
-        gathered = grouped.agg(F.collect_set(points).alias("all"))
-        reduce_all = F.pandas_udf(lambda s: s.map(lambda rows: (local_frontier(np.stack([np.asarray(r, float) for r in rows])) * signs + 0.0).tolist()), "array<array<double>>")
-        out = gathered.withColumn("points", reduce_all("all"))
-    else:
-        out = keyed.select(window.alias("window"), *by, points.alias("p")).groupBy("window", *by).agg(reduce_points("p").alias("points")) if not gap else grouped.agg(F.collect_set(points).alias("all")).withColumn("points", F.pandas_udf(lambda s: s.map(lambda rows: (local_frontier(np.stack([np.asarray(r, float) for r in rows])) * signs + 0.0).tolist()), "array<array<double>>")("all"))
-    return out.select(F.col("window.start").alias("start"), F.col("window.end").alias("end"), *by, "points")
+    keyed = with_keys(rows, spec)
+    spans = keyed.groupBy(F.session_window(time, gap).alias("w"), *by).agg(F.count(F.lit(1)).alias("rows")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), *by)
+    inside = keyed.alias("r").join(spans.alias("s"), [F.col(f"r.{c}").eqNullSafe(F.col(f"s.{c}")) for c in by] + [F.col(f"r.{time}") >= F.col("s.start"), F.col(f"r.{time}") < F.col("s.end")])
+    flat = inside.select("s.start", "s.end", *(f"s.{c}" for c in by), *(f"r.{k}" for k in spec.keys))
+    found = frontier_by(flat, prefer(min=spec.keys), ["start", "end", *by])
+    return found.distinct().select("start", "end", *by, F.array(*(F.col(k) * s + F.lit(0.0) for k, s in zip(spec.keys, signs))).alias("point"))
 
 
 def sliding_state(rows: DataFrame, spec: PreferenceSpec, expiry: str) -> DataFrame:
@@ -124,5 +145,3 @@ def steer_from_stream(events: DataFrame, session, checkpoint: str, k: int = 10,
 
     return events.writeStream.foreachBatch(steer).option("checkpointLocation", checkpoint).start()
 
-
-__all__ = ["KEY", "current", "follow_user", "latest_positions", "near_user", "sliding_state", "steer_from_stream", "stream_frontier", "versions", "windowed_frontier"]
