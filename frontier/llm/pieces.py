@@ -144,7 +144,7 @@ class Lattice:
         for p, i in self.ids.items():
             self.weight[i] = 0.0 if self.kind == "merge" else self.score[p]
         self.pairs = Slots(21)
-        self.seen = Slots(22)
+        self.seen = Slots(21)
         self._forget()
 
     def _forget(self) -> None:
@@ -476,9 +476,15 @@ def encode_texts(docs: DataFrame, model_path: str, giant_chars: int = 1_000_000,
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     short = texts.where(F.coalesce(F.length("text"), F.lit(0)) <= giant_chars)
     out = short.select("doc_id", "text", F.col("text").alias("body")).mapInArrow(encoder(shared), "doc_id long, text string, ids array<int>")
+    giants = encode_giants(texts, shared, giant_chars, chunk_chars)
+    return out if giants is None else out.unionByName(giants)
+
+
+def encode_giants(texts: DataFrame, shared, giant_chars: int, chunk_chars: int) -> DataFrame | None:
+    """doc_id, text, ids of the texts above `giant_chars`, segmented in chunks; None if there are none."""
     giants = texts.where(F.length("text") > giant_chars)
     if giants.isEmpty():
-        return out
+        return None
     margin = shared.value["longest"]
     giants = materialize(giants.withColumn("doc", F.sha2("text", 256)), "giants")
     size = F.length("marked")
@@ -499,54 +505,69 @@ def encode_texts(docs: DataFrame, model_path: str, giant_chars: int = 1_000_000,
     states = matrices.groupBy("doc").applyInArrow(choose_states, "doc string, k int, entry int, leave int")
     traced = chunks.join(states, ["doc", "k"]).mapInArrow(backtracer(shared), "doc string, k int, ids array<int>")
     whole = traced.groupBy("doc").agg(F.flatten(F.transform(F.sort_array(F.collect_list(F.struct("k", "ids"))), lambda x: x.ids)).alias("ids"))
-    return out.unionByName(giants.join(whole, "doc").select("doc_id", "text", "ids"))
+    return giants.join(whole, "doc").select("doc_id", "text", "ids")
+
+
+class Speller:
+    """Ids back to UTF-8 bytes, by whole arrays."""
+
+    def __init__(self, raw: list[bytes]):
+        self.size = np.array([len(x) for x in raw], np.int64)
+        self.begin = np.concatenate([[0], np.cumsum(self.size)])
+        self.pool = np.frombuffer(b"".join(raw), np.uint8)
+
+    def __call__(self, ids: np.ndarray) -> bytes:
+        """The bytes that ids spell, without the space put before every text."""
+        many = self.size[ids]
+        edge = np.concatenate([[0], np.cumsum(many)])
+        text = self.pool[np.repeat(self.begin[ids] - edge[:-1], many) + np.arange(edge[-1])].tobytes()
+        return text[1:] if text[:1] == b" " else text
+
+
+DIGESTS = "doc_id long, n_tokens long, ids_sha256 string, decoded_chars long, decoded_sha256 string, round_trip boolean"
+
 
+def digests(speller: Speller, doc_ids: pa.Array, texts: list[str], ids: np.ndarray, edge: np.ndarray) -> pa.RecordBatch:
+    """Digests of ids and of the texts they spell, for the documents of a slice."""
+    rows = []
+    for text, a, b in zip(texts, edge[:-1].tolist(), edge[1:].tolist()):
+        own = ids[a:b]
+        back = speller(own)
+        rows.append((b - a, hashlib.sha256(own.astype("<i4").tobytes()).hexdigest(), len(back.decode("utf-8", "replace")), hashlib.sha256(back).hexdigest(), back == text.encode("utf-8", "surrogatepass")))
+    n, ids_sha, chars, sha, same = zip(*rows)
+    return pa.RecordBatch.from_arrays([doc_ids, pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(chars, pa.int64()), pa.array(sha), pa.array(same)], names=["doc_id", "n_tokens", "ids_sha256", "decoded_chars", "decoded_sha256", "round_trip"])
 
-def decoder(shared):
-    """(doc_id, sha, ids) -> digests of the ids and of the text they spell."""
+
+def round_trip(shared):
+    """(doc_id, text) -> digests of its ids and of what they decode to."""
 
     def work(batches):
-        raw = shared.value["raw"]
-        size = np.array([len(x) for x in raw], np.int64)
-        begin = np.concatenate([[0], np.cumsum(size)])
-        pool = np.frombuffer(b"".join(raw), np.uint8)
-        for batch in batches:
-            column = batch.column(2)
-            edge = column.offsets.to_numpy().astype(np.int64)
-            edge = edge - edge[0]
-            ids = column.flatten().to_numpy()
-            counts, ids_sha, text_sha, chars = [], [], [], []
-            for d in range(batch.num_rows):
-                own = ids[edge[d] : edge[d + 1]]
-                text = spelled(own, size, begin, pool)
-                counts.append(len(own))
-                ids_sha.append(hashlib.sha256(own.astype("<i4").tobytes()).hexdigest())
-                text_sha.append(hashlib.sha256(text).hexdigest())
-                chars.append(len(text.decode("utf-8", "replace")))
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(counts, pa.int64()), pa.array(ids_sha), pa.array(chars, pa.int64()), pa.array(text_sha), pa.array([a == b for a, b in zip(text_sha, batch.column(1).to_pylist())])],
-                names=["doc_id", "n_tokens", "ids_sha256", "decoded_chars", "decoded_sha256", "round_trip"],
-            )
+        lattice, speller = lattice_of(shared), Speller(shared.value["raw"])
+        for part in slices(batches, 1, TEXT_SLICE):
+            texts = [t or "" for t in part.column(1).to_pylist()]
+            yield digests(speller, part.column(0), texts, *lattice.encode(texts))
 
     return work
 
 
-def spelled(ids: np.ndarray, size: np.ndarray, begin: np.ndarray, pool: np.ndarray) -> bytes:
-    """The UTF-8 bytes that ids spell, without the space put before every text."""
-    many = size[ids]
-    edge = np.concatenate([[0], np.cumsum(many)])
-    text = pool[np.repeat(begin[ids] - edge[:-1], many) + np.arange(edge[-1])].tobytes()
-    return text[1:] if text[:1] == b" " else text
+def decoded(shared):
+    """(doc_id, text, ids) -> the same digests for ids made elsewhere."""
+
+    def work(batches):
+        speller = Speller(shared.value["raw"])
+        for batch in batches:
+            for i in range(batch.num_rows):
+                ids = np.array(batch.column(2)[i].as_py() or [], np.int32)
+                yield digests(speller, batch.column(0).slice(i, 1), [batch.column(1)[i].as_py() or ""], ids, np.array([0, len(ids)]))
+
+    return work
 
 
 def text_decoder(shared):
     def work(batches):
-        raw = shared.value["raw"]
-        size = np.array([len(x) for x in raw], np.int64)
-        begin = np.concatenate([[0], np.cumsum(size)])
-        pool = np.frombuffer(b"".join(raw), np.uint8)
+        speller = Speller(shared.value["raw"])
         for batch in batches:
-            texts = [spelled(np.array(x or [], np.int64), size, begin, pool).decode("utf-8", "replace") for x in batch.column(1).to_pylist()]
+            texts = [speller(np.array(x or [], np.int64)).decode("utf-8", "replace") for x in batch.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], names=["doc_id", "text"])
 
     return work
@@ -558,13 +579,15 @@ def decode_ids(encoded: DataFrame, model_path: str) -> DataFrame:
     return encoded.select("doc_id", "ids").mapInArrow(text_decoder(shared), "doc_id long, text string")
 
 
-def encoded_digests(docs: DataFrame, model_path: str, **how) -> DataFrame:
+def encoded_digests(docs: DataFrame, model_path: str, giant_chars: int = 1_000_000, chunk_chars: int = 50_000) -> DataFrame:
     """doc_id, n_tokens, ids_sha256 (of little-endian 32-bit ids), decoded_chars, decoded_sha256, round_trip.
 
     round_trip: the ids spell the text again. It is false for a text with the space mark U+2581,
     which the model writes as a space.
     """
     shared = share_model(docs.sparkSession, model_path)
-    encoded = encode_texts(docs, shared, **how)
-    sha = F.sha2(F.encode(F.coalesce("text", F.lit("")), "utf-8"), 256)
-    return encoded.select("doc_id", sha.alias("sha"), "ids").mapInArrow(decoder(shared), "doc_id long, n_tokens long, ids_sha256 string, decoded_chars long, decoded_sha256 string, round_trip boolean")
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    # ids of ordinary texts are decoded where they are made, so they never leave the worker
+    out = texts.where(F.coalesce(F.length("text"), F.lit(0)) <= giant_chars).mapInArrow(round_trip(shared), DIGESTS)
+    giants = encode_giants(texts, shared, giant_chars, chunk_chars)
+    return out if giants is None else out.unionByName(giants.mapInArrow(decoded(shared), DIGESTS))

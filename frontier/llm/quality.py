@@ -171,20 +171,19 @@ def quality_scores(docs: DataFrame, labels: DataFrame, label: str = "quality", f
     side = width + size + 1
     total = total.reshape(side, side + 1)
     beta = np.linalg.solve(total[:, :-1] + ridge * max(1.0, total[-1, -2]) * np.eye(side) / side, total[:, -1])
-    apart = known.where("calibrates or (select_all)".replace("select_all", "false" if sums.n > 50 else "true"))
+    apart = known.where("calibrates") if sums.n > 50 else known
     binned = apart.select("label", "stats").mapInArrow(raw_scores(cosines, beta), "label int, raw double").groupBy(F.floor(F.col("raw") * bins / 4).alias("bin")).agg(F.count(F.lit(1)).alias("n"), F.avg("label").alias("y"), F.avg("raw").alias("x"))
     points = sorted((r.x, r.y, r.n) for r in binned.collect())
     knots, level = isotonic(*(np.array(c, float) for c in zip(*points)))
-    scored = out.mapInArrow(raw_scores(cosines, beta), "doc_id long, held_out boolean, raw double")
-    return scored.mapInArrow(calibrated(knots, level), "doc_id long, held_out boolean, score double, predicted int")
+    return out.mapInArrow(calibrated(cosines, beta, knots, level), "doc_id long, held_out boolean, score double, predicted int")
 
 
-def calibrated(knots, level):
-    """Ridge scores -> probabilities: linear between isotonic blocks."""
+def calibrated(cosines, beta, knots, level):
+    """Statistics -> ridge scores -> probabilities, linear between isotonic blocks."""
 
     def work(batches):
         for batch in batches:
-            p = np.clip(np.interp(batch.column("raw").to_numpy(), knots, level), 0.0, 1.0)
+            p = np.clip(np.interp(cosines(matrix(batch.column("stats"))) @ beta, knots, level), 0.0, 1.0)
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("held_out"), pa.array(p), pa.array((p >= 0.5).astype(np.int32))], names=["doc_id", "held_out", "score", "predicted"])
 
     return work

@@ -21,7 +21,7 @@ ship(__name__)
 SPACES = (32, 9, 10, 11, 12, 13)
 #: ASCII bytes that are neither digits nor letters.
 BREAK_BYTES = (*range(0x00, 0x30), *range(0x3A, 0x41), *range(0x5B, 0x61), *range(0x7B, 0x80))
-SLICE_BYTES = 4_000_000
+SLICE_BYTES = 2_000_000
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -56,6 +56,8 @@ def slices(batches: Iterator[pa.RecordBatch], text: int, limit: int = SLICE_BYTE
             to = max(at + 1, int(np.searchsorted(bounds, bounds[at] + limit, "right")) - 1)
             yield batch.slice(at, to - at)
             at = to
+        del batch
+        pa.default_memory_pool().release_unused()  # an idle worker should not sit on freed buffers
 
 
 class WordScanner:
