@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.llm.kit import ship
+from frontier.llm.kit import ship, small_batches
 
 ship(__name__)
 
@@ -147,6 +147,7 @@ def format_chats(conversations: DataFrame, segment_chars: int = 4_000_000) -> Da
     conversation; turns with a null number come first; rows of equal turn are ordered by role, then
     text, and repeated rows are kept. An empty table gives no rows.
     """
+    small_batches(conversations.sparkSession)
     turns = conversations.select(F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"), F.col("role").cast("string").alias("role"), F.col("text").cast("string").alias("text"))
     done = turns.mapInArrow(render, "conv_id long, turn long, role string, text string, piece string, lo int, hi int")
     dealt = done.repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.llm.kit import materialize, ship
+from frontier.llm.kit import materialize, ship, small_batches
 from frontier.llm.textkit import BREAK_BYTES, WordScanner, flat, runs, slices
 
 ship(__name__)
@@ -235,6 +235,7 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_
     nothing; an item with a null item_id marks words but is not listed; repeated rows are judged
     row by row; empty tables are fine on both sides; columns beyond those named are ignored.
     """
+    small_batches(docs.sparkSession)
     sc = docs.sparkSession.sparkContext
     now = docs.select(
         F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"),

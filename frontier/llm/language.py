@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.llm.kit import ship
+from frontier.llm.kit import ship, small_batches
 from frontier.llm.labelled import held_out
 from frontier.llm.subword import Subwords
 from frontier.llm.textkit import flat, slices
@@ -135,6 +135,7 @@ def languages(docs: DataFrame, folds: int = 5, rest: int = 0, per_language: int
     is nothing to learn from; a null doc_id is predicted, never learnt from; repeated rows are
     predicted each; empty tables give no rows; further columns are ignored.
     """
+    small_batches(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
     out = texts.select("doc_id", held_out(F.col("doc_id"), folds, rest).alias("held_out"), "text")
     learn = texts.where(~held_out(F.col("doc_id"), folds, rest) & F.col("doc_id").isNotNull() & F.col("lang").isNotNull())

@@ -1,6 +1,6 @@
 """Licence scan: sparse TF-IDF cosine to templates, then nearest-ancestor inheritance.
 
-Each line of a file (and a short file as a whole) is compared with notice templates by the
+Each line of a file (and a file of at most `whole_words` words as a whole) is compared with notice templates by the
 cosine of TF-IDF vectors. Only lines that hold an anchor word of some template are
 vectorised: the anchors of a template are so many of its uncommon terms that the rest of its
 vector is shorter than the threshold, hence a line without any anchor cannot reach it.
@@ -98,7 +98,7 @@ def notices(files: DataFrame, threshold: float, whole_words: int) -> DataFrame:
     return best.select("path", F.col("best.licence").alias("licence"), (-F.col("best.less")).alias("score"))
 
 
-def scan_licences(files: DataFrame, threshold: float = 0.75, whole_words: int = 400, file_words: int = 60) -> DataFrame:
+def scan_licences(files: DataFrame, threshold: float = 0.75, whole_words: int = 60, file_words: int = 60) -> DataFrame:
     """path, licence, via, score, licence_path of every row of `files` (path, text).
 
     via: `notice` (its own), `inherited` (from licence_path, in the nearest directory above) or
@@ -141,7 +141,7 @@ def documents_as_files(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", path.alias("path"), "text")
 
 
-def licence_sql(threshold: float = 0.75, whole_words: int = 400, file_words: int = 60) -> str:
+def licence_sql(threshold: float = 0.75, whole_words: int = 60, file_words: int = 60) -> str:
     """The scan of documents_as_files(documents) in DuckDB SQL, with the templates inlined."""
     idf, vectors = template_weights()
     known = ", ".join(f"('{t}', {w!r}::DOUBLE)" for t, w in sorted(idf.items()))

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.llm.kit import materialize, ship
+from frontier.llm.kit import materialize, ship, small_batches
 from frontier.llm.textkit import mix, slices
 
 ship(__name__)
@@ -457,6 +457,7 @@ def backtracer(shared):
 
 def share_model(spark, model_path: str):
     """The model's tables, broadcast: one vocabulary, whatever the data."""
+    small_batches(spark)
     return model_path if not isinstance(model_path, str) else spark.sparkContext.broadcast(load_model(model_path))
 
 

@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.llm.kit import materialize, ship
+from frontier.llm.kit import materialize, ship, small_batches
 from frontier.llm.labelled import held_out, one_label
 from frontier.llm.textkit import SPACES, WordScanner, flat, slices
 
@@ -151,6 +151,7 @@ def quality_scores(docs: DataFrame, labels: DataFrame, label: str = "quality", f
     and never learnt from; repeated rows are scored each; with no usable label every score is 0.5,
     with labels of one kind it is that label; empty tables give no rows; further columns are ignored.
     """
+    small_batches(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     stats = materialize(texts.mapInArrow(statistics, "doc_id long, stats array<float>"), "quality-stats")
     known = stats.where(~held_out(F.col("doc_id"), folds, rest)).join(one_label(labels, label), "doc_id")

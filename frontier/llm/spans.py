@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.llm.kit import materialize, ship
+from frontier.llm.kit import materialize, ship, small_batches
 from frontier.llm.textkit import SPACES, WordScanner, flat, mix, slices
 
 ship(__name__)
@@ -129,6 +129,7 @@ def remove(batches):
 
 def repeated_spans(docs: DataFrame, sentences: int = 3, words: int = 25) -> DataFrame:
     """(doc_id, at, k, first_id): every place of a span that also stands earlier, in order of doc_id and position."""
+    small_batches(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null")
     spans = texts.mapInArrow(announce(sentences, words), "h1 long, h2 long, doc_id long, at int, k byte")
     spans = materialize(spans, "spans")

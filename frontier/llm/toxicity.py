@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.llm.kit import materialize, ship
+from frontier.llm.kit import materialize, ship, small_batches
 from frontier.llm.labelled import held_out, one_label, share_below
 from frontier.llm.subword import Subwords
 from frontier.llm.textkit import flat, slices
@@ -159,6 +159,7 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, label: str = "toxic", fo
     scored, never learnt from; repeated rows are scored each; without positives every score is 0;
     empty tables give no rows; further columns are ignored.
     """
+    small_batches(docs.sparkSession)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     allowed = ~held_out(F.col("doc_id"), folds, rest) & F.col("doc_id").isNotNull()
     known = one_label(labels, label).where(allowed)
