@@ -16,6 +16,8 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 KEY = "_frontier_k"
+#: The worst finite key: NaN and infinite values count as it, so that an infinite box bound always means "open".
+WORST = 1.7976931348623157e308
 
 
 @dataclass(frozen=True)
@@ -85,8 +87,10 @@ def with_keys(df: DataFrame, spec: PreferenceSpec) -> DataFrame:
     out = {}
     for name, p in zip(spec.keys, spec.dims):
         value = numeric(df, p.column())
-        value = F.when(F.isnan(value), F.lit(float("inf"))).otherwise(-value if p.goal == "max" else value) + F.lit(0.0)
-        out[name] = F.coalesce(value, F.lit(float("inf"))) if spec.nulls == "worst" else value
+        value = F.when(F.isnan(value), F.lit(WORST)).otherwise(-value if p.goal == "max" else value) + F.lit(0.0)
+        # null passes through least() and greatest() only if it is the sole argument, so it is kept apart
+        value = F.when(value.isNotNull(), F.least(F.greatest(value, F.lit(-WORST)), F.lit(WORST)))
+        out[name] = F.coalesce(value, F.lit(WORST)) if spec.nulls == "worst" else value
     keyed = df.withColumns(out)
     if spec.nulls == "exclude":
         keyed = keyed.where(" and ".join(f"{k} is not null" for k in spec.keys))
@@ -130,7 +134,7 @@ def dominates_array(a, b, goals: Sequence[str]) -> Column:
     signs = F.array(*(F.lit(-1.0 if g == "max" else 1.0) for g in goals))
     keyed = lambda x: F.zip_with(x.cast("array<double>"), signs, lambda v, s: v * s)
     pairs = F.arrays_zip(keyed(a).alias("x"), keyed(b).alias("y"))
-    return F.forall(pairs, lambda p: p["0"] <= p["1"]) & F.exists(pairs, lambda p: p["0"] < p["1"])
+    return F.forall(pairs, lambda p: p["x"] <= p["y"]) & F.exists(pairs, lambda p: p["x"] < p["y"])
 
 
 # --- monotone distances ---------------------------------------------------------------
