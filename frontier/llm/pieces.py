@@ -21,6 +21,8 @@ The tokenizer file is read once on the driver (a parameter); executors get its t
 from __future__ import annotations
 
 import hashlib
+import sys
+import types
 
 import numpy as np
 import pyarrow as pa
@@ -80,7 +82,7 @@ def load_model(path: str) -> dict:
         if sp.is_byte(i):
             byte_ids[int(names[i][3:5], 16)] = i
     inner = any(a != SPACE and b == SPACE for p in ids for a, b in zip(p, p[1:]))
-    return {"ids": ids, "score": score, "kind": kind, "raw": raw, "bytes": byte_ids, "unk": sp.unk_id(), "longest": max(map(len, ids)), "splits": not inner, "chars": sorted({ord(c) for p in ids for c in p})}
+    return {"digest": hashlib.sha256(repr(sorted(score.items())).encode()).hexdigest(), "ids": ids, "score": score, "kind": kind, "raw": raw, "bytes": byte_ids, "unk": sp.unk_id(), "longest": max(map(len, ids)), "splits": not inner, "chars": sorted({ord(c) for p in ids for c in p})}
 
 
 class Slots:
@@ -396,10 +398,13 @@ def max_plus(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 def lattice_of(shared) -> Lattice:
-    """The lattice of a broadcast model; a worker process keeps it with the broadcast, warm for its next task."""
-    if not hasattr(shared, "lattice"):
-        shared.lattice = Lattice(shared.value)
-    return shared.lattice
+    """The lattice of a broadcast model. A worker process keeps the latest one, warm for its next task, under the model's digest."""
+    key, model = shared.value["digest"], shared.value
+    store = sys.modules.setdefault("_piece_lattice", types.ModuleType("_piece_lattice"))
+    if getattr(store, "key", None) != key:
+        store.key, store.lattice = key, None
+        store.lattice = Lattice(model)
+    return store.lattice
 
 
 def encoder(shared):

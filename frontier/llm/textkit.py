@@ -8,6 +8,7 @@ worker's memory whatever the batch size; a single longer document is a slice of
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -57,7 +58,15 @@ def slices(batches: Iterator[pa.RecordBatch], text: int, limit: int = SLICE_BYTE
             yield batch.slice(at, to - at)
             at = to
         del batch
-        pa.default_memory_pool().release_unused()  # an idle worker should not sit on freed buffers
+    release()
+
+
+def release() -> None:
+    """Give freed memory back at the end of a task: an idle worker should not sit on it."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
 
 
 class WordScanner:
