@@ -57,8 +57,8 @@ def template_weights() -> tuple[dict[str, float], dict[int, dict[str, float]]]:
 UNSEEN_IDF = math.log(1 + len(TEMPLATES)) + 1
 
 
-#: Words so common that they make poor anchors.
-COMMON = {"a", "an", "and", "any", "are", "as", "by", "for", "form", "forms", "free", "in", "into", "is", "of", "or", "person", "the", "this", "to", "under", "use", "v", "with", "work"}
+#: Words so common (in some language) that they make poor anchors.
+COMMON = {"a", "an", "and", "any", "are", "as", "by", "for", "form", "forms", "free", "in", "into", "is", "mit", "of", "or", "person", "the", "this", "to", "use", "v", "with", "work"}
 
 
 def anchors(vectors: dict[int, dict[str, float]], threshold: float) -> list[str]:
