@@ -23,7 +23,6 @@ from frontier.llm.kit import materialize
 #: Notices as they stand in files, by SPDX identifier.
 TEMPLATES = [
     ("MIT", "Released under the MIT License."),
-    ("MIT", "Licensed under the MIT License."),
     ("MIT", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files"),
     ("Apache-2.0", "Licensed under the Apache License, Version 2.0."),
     ("GPL-3.0", "This work is licensed under the GNU General Public License, version 3."),
