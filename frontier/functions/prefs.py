@@ -116,9 +116,14 @@ def fetch(df: DataFrame, spec: PreferenceSpec, found: DataFrame) -> DataFrame:
 
 def bounds(df: DataFrame, spec: PreferenceSpec) -> tuple[list[float], list[float]]:
     """Best and worst key of each dimension; one aggregate over the key columns."""
-    row = key_rows(df, spec).agg(*(F.min(k).alias(f"lo{i}") for i, k in enumerate(spec.keys)), *(F.max(k).alias(f"hi{i}") for i, k in enumerate(spec.keys))).first()
+    return size_and_bounds(df, spec)[1:]
+
+
+def size_and_bounds(df: DataFrame, spec: PreferenceSpec) -> tuple[int, list[float], list[float]]:
+    """Number of comparable rows, best and worst key of each dimension, in one aggregate."""
+    row = key_rows(df, spec).agg(F.count(F.lit(1)).alias("n"), *(F.min(k).alias(f"lo{i}") for i, k in enumerate(spec.keys)), *(F.max(k).alias(f"hi{i}") for i, k in enumerate(spec.keys))).first()
     lo, hi = [row[f"lo{i}"] for i in range(spec.d)], [row[f"hi{i}"] for i in range(spec.d)]
-    return [0.0 if x is None else x for x in lo], [0.0 if x is None else x for x in hi]
+    return row.n, [0.0 if x is None else x for x in lo], [0.0 if x is None else x for x in hi]
 
 
 def dominates(a: str, b: str, spec: PreferenceSpec) -> Column:

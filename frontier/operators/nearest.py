@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from frontier.functions.kernels import to_matrix
-from frontier.functions.prefs import Distance, PreferenceSpec, Sum, bounds, fetch, key_rows, order_key, with_keys
+from frontier.functions.prefs import Distance, PreferenceSpec, Sum, bounds, fetch, key_rows, order_key, size_and_bounds, with_keys
 from frontier.operators.boxes import Box, in_box
 
 #: Boxes answered by one aggregate; each is one conditional minimum of the same scan.
@@ -107,9 +107,10 @@ class LocalSearcher:
         pass
 
 
-def make_searcher(df: DataFrame, spec: PreferenceSpec, lo, hi, local_values: int = 16_000_000):
+def make_searcher(df: DataFrame, spec: PreferenceSpec, local_values: int = 16_000_000):
     """A local searcher if the keys number at most `local_values` doubles (checked by a count), else one on the cluster."""
+    rows, lo, hi = size_and_bounds(df, spec)
     keys = key_rows(df, spec).select(*spec.keys)
-    if keys.count() * spec.d <= local_values:
+    if rows * spec.d <= local_values:
         return LocalSearcher(to_matrix(keys, spec.d), spec, lo, hi)
     return SparkSearcher(keys, spec, lo, hi)

@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 
 from frontier.functions.kernels import dominated_mask, local_frontier
-from frontier.functions.prefs import Distance, PreferenceSpec, Sum, WeightedSum, bounds, fetch, weights_from_click
+from frontier.functions.prefs import Distance, PreferenceSpec, Sum, WeightedSum, fetch, weights_from_click
 from frontier.operators.batch import keys_frame
 from frontier.operators.boxes import Box, Worklist, merge_boxes, related, split, split_orthants, whole
 from frontier.operators.nearest import make_searcher
@@ -46,8 +46,8 @@ class OnlineFrontier:
         self.spec, self.dups, self.supersede, self.merge, self.mix = spec, dups, supersede, merge or dups == "after_merge", mix
         self.batch, self.copies, self.recorder, self.merges_a_birth = batch, copies, recorder, merges_a_birth
         self.started = time.perf_counter()
-        self.lo, self.hi = (searcher.lo, searcher.hi) if searcher is not None else bounds(self.df, spec)
-        self.searcher = searcher or make_searcher(self.df, spec, self.lo, self.hi, local_values)
+        self.searcher = searcher or make_searcher(self.df, spec, local_values)
+        self.lo, self.hi = self.searcher.lo, self.searcher.hi
         self.f = f or Sum()
         self.searcher.prefer(self.f)
         self.work = Worklist(order, spill_after, worklist_index, spark=df.sparkSession)
