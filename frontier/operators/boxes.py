@@ -133,17 +133,52 @@ class Worklist:
         self.order, self.spill_after, self.index, self.spark = order, spill_after, index, spark
         self.rng = np.random.default_rng(seed)
         self.live: dict[int, Box] = {}
+        self.rows_at: dict[int, int] = {}  # box number -> row of the corner matrix
+        self.slots: list[Box | None] = []
+        self.matrix = np.zeros((0, 0))
+        self.alive = np.zeros(0, bool)
         self.parked: list = []
         self.first: list[int] = []
         self.peak = 0
         self.tests = 0
+        self._drop_later: list[int] = []
 
     def __len__(self) -> int:
         return len(self.live) + sum(p[1] for p in self.parked)
 
+    def _add(self, b: Box) -> None:
+        n = len(self.slots)
+        if n == len(self.alive):
+            size = max(64, 2 * n)
+            grown, alive = np.zeros((size, len(b.hi))), np.zeros(size, bool)
+            if n:
+                grown[:n], alive[:n] = self.matrix[:n], self.alive[:n]
+            self.matrix, self.alive = grown, alive
+        self.matrix[n], self.alive[n] = b.hi, True
+        self.slots.append(b)
+        self.rows_at[b.number] = n
+        self.live[b.number] = b
+
+    def _drop(self, number: int) -> Box | None:
+        b = self.live.pop(number, None)
+        if b is not None:
+            row = self.rows_at.pop(number)
+            self.alive[row] = False
+            self.slots[row] = None
+            if len(self.slots) > 2 * len(self.live) + 64:
+                self._pack()
+        return b
+
+    def _pack(self) -> None:
+        """Rebuild the corner matrix without dead rows."""
+        boxes = list(self.live.values())
+        self.live, self.rows_at, self.slots, self.alive = {}, {}, [], np.zeros(0, bool)
+        for b in boxes:
+            self._add(b)
+
     def push(self, boxes: Sequence[Box]) -> None:
         for b in boxes:
-            self.live[b.number] = b
+            self._add(b)
         self.peak = max(self.peak, len(self))
         if self.spill_after and self.spark and len(self.live) > self.spill_after:
             self._park()
@@ -162,7 +197,7 @@ class Worklist:
             elif self.order == "random":
                 rest = [rest[i] for i in self.rng.permutation(len(rest))]
             numbers += rest[: k - len(numbers)]
-        return [self.live.pop(n) for n in numbers]
+        return [self._drop(n) for n in numbers]
 
     def corners(self, boxes: Sequence[Box]) -> np.ndarray:
         return np.array([b.hi for b in boxes]) if boxes else np.zeros((0, 0))
@@ -171,10 +206,10 @@ class Worklist:
         """Live boxes that contain the row; with `upto` only among the first so many of the list."""
         while self.parked:
             self._unpark()
-        boxes = list(self.live.values())[: upto if upto is not None else None]
-        if not boxes:
+        rows = np.flatnonzero(self.alive[: len(self.slots)])[:upto]
+        if not len(rows):
             return []
-        hi = self.corners(boxes)
+        hi = self.matrix[rows]
         r = np.asarray(row)
         if self.index == "sorted":
             order = np.argsort(hi[:, 0], kind="stable")
@@ -188,32 +223,47 @@ class Worklist:
             near = np.arange(len(hi))
         self.tests += len(near)
         hit = near[((r < hi[near]) | ((hi[near] == INF) & (r == INF))).all(axis=1)]
-        return [boxes[i] for i in hit if contains(boxes[i], row)]
+        found = [self.slots[rows[i]] for i in hit]
+        return [b for b in found if b.lo is None or contains(b, row)]
 
     def remove(self, boxes: Sequence[Box]) -> None:
         for b in boxes:
-            self.live.pop(b.number, None)
+            self._drop(b.number)
 
     def drop_covered(self, fresh: Sequence[Box], done: Sequence[Box] = ()) -> list[Box]:
         """Of the fresh boxes those not inside a live (or given done) box; live boxes inside a fresh one are dropped."""
-        kept: list[Box] = []
-        hi = self.corners(list(self.live.values()))
+        plain = [b for b in fresh if b.lo is None]
+        if not plain:
+            return list(fresh)
+        # among the fresh boxes first: of equal ones the earliest stays
+        new = self.corners(plain)
+        at_least = np.ones((len(plain), len(plain)), bool)
+        for i in range(new.shape[1]):
+            at_least &= new[None, :, i] >= new[:, None, i]
+        equal = at_least & at_least.T
+        inside = (at_least & ~equal).any(axis=1) | (equal & np.tri(len(plain), k=-1, dtype=bool)).any(axis=1)
+        keep = ~inside
         past = self.corners(list(done))
-        for b in fresh:
-            corner = np.array(b.hi)
-            if b.lo is None and (len(hi) and (hi >= corner).all(axis=1).any() or any(covers(k, b) for k in kept)):
-                continue
-            if b.lo is None and len(past) and any(d.number not in b.ancestors for d in (done[i] for i in np.flatnonzero((past >= corner).all(axis=1)))):
-                continue
-            kept = [k for k in kept if not covers(b, k)]
-            kept.append(b)
-        if kept and len(hi):
-            numbers = list(self.live)
-            for b in kept:
-                for i in np.flatnonzero((hi <= np.array(b.hi)).all(axis=1)):
-                    if self.live.get(numbers[i]) is not None and covers(b, self.live[numbers[i]]):
-                        del self.live[numbers[i]]
-        return kept
+        for k in np.flatnonzero(keep) if len(past) else ():
+            keep[k] = not any(done[i].number not in plain[k].ancestors for i in np.flatnonzero((past >= new[k]).all(axis=1)))
+        rows = np.flatnonzero(self.alive[: len(self.slots)])
+        for a in range(0, len(rows), 4096):
+            part = rows[a : a + 4096]
+            hi = self.matrix[part]
+            some = np.flatnonzero(keep)
+            above, below = np.ones((len(some), len(part)), bool), np.ones((len(some), len(part)), bool)
+            for i in range(new.shape[1]):
+                x, y = new[some, None, i], hi[None, :, i]
+                above &= y >= x
+                below &= y <= x
+            keep[some[above.any(axis=1)]] = False
+            for number in [self.slots[r].number for r in part[(below & ~above.any(axis=1)[:, None]).any(axis=0)]]:
+                self._drop_later.append(number)
+        for number in self._drop_later:
+            self._drop(number)
+        self._drop_later = []
+        chosen = {b.number for b, k in zip(plain, keep) if k}
+        return [b for b in fresh if b.lo is not None or b.number in chosen]
 
     def click(self, point: Sequence[float]) -> int:
         """Boxes with the clicked point come next; if none holds it, the box nearest to it."""
@@ -226,7 +276,11 @@ class Worklist:
     def rows(self) -> list[tuple]:
         while self.parked:
             self._unpark()
-        return [(b.number, list(b.hi), list(b.lo) if b.lo else None, sorted(b.ancestors), list(b.born_of) if b.born_of else None, b.dim) for b in self.live.values()]
+        return [self.row_of(b) for b in self.live.values()]
+
+    @staticmethod
+    def row_of(b: Box) -> tuple:
+        return (b.number, list(b.hi), list(b.lo) if b.lo else None, sorted(b.ancestors), list(b.born_of) if b.born_of else None, b.dim)
 
     SCHEMA = "number long, hi array<double>, lo array<double>, ancestors array<long>, born_of array<double>, dim int"
 
@@ -238,14 +292,13 @@ class Worklist:
         from frontier.operators.points import shared_path
 
         away = list(self.live.values())[self.spill_after // 2 :]
-        keep, self.live = list(self.live.values())[: self.spill_after // 2], {b.number: b for b in away}
-        parked, self.parked = self.parked, []
-        rows, self.live = self.rows(), {b.number: b for b in keep}
+        rows = [self.row_of(b) for b in away]
+        self.remove(away)
         path = shared_path(self.spark, "worklist")
         self.spark.createDataFrame(rows, self.SCHEMA).coalesce(1).write.parquet(path)
-        self.parked = [*parked, (path, len(rows))]
+        self.parked.append((path, len(rows)))
 
     def _unpark(self) -> None:
         path, _ = self.parked.pop(0)
         for r in self.spark.read.parquet(path).orderBy("number").toLocalIterator():
-            self.live[r.number] = self.box_of(r)
+            self._add(self.box_of(r))

@@ -236,7 +236,7 @@ def resume(path: str, df: DataFrame, spec: PreferenceSpec, f: Distance | None =
     options = json.loads(spark.read.parquet(f"{path}/options").first().options)
     weights = options.pop("weights", None)
     session = OnlineFrontier(df, spec, f or (WeightedSum(tuple(weights)) if weights else None), **{**options, "mix": tuple(options["mix"])})
-    session.work.live.clear()
+    session.work.remove(list(session.work.live.values()))
     boxes = [Worklist.box_of(r) for r in spark.read.parquet(f"{path}/boxes").orderBy("number").toLocalIterator()]
     # numbers of this process must not meet those of the saved one
     shift = {b.number: -1 - b.number for b in boxes}
