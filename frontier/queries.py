@@ -111,12 +111,13 @@ add("bitslice_approx_refined_anti_2d", over("w03_anti_2d", batch.frontier_bitsli
 # --- nearest-first and its variants ------------------------------------------------------------
 
 for _tag, _how in {
-    "after": {"dups": "after"}, "split_all": {"dups": "split_all"}, "split_all_plain": {"dups": "split_all", "supersede": "off"}, "after_merge": {"dups": "after_merge"},
+    "after": {"dups": "after"}, "split_all": {"dups": "split_all"}, "after_merge": {"dups": "after_merge"},
     "merge_split_all": {"dups": "split_all", "merge": True}, "mixed_size": {"dups": "mixed", "mix": ("size", 200)}, "mixed_share": {"dups": "mixed", "mix": ("share", 0.2)},
     "mixed_count": {"dups": "mixed", "mix": ("count", 50)}, "supersede_done": {"dups": "split_all", "supersede": "live+done"}, "lifo": {"order": "lifo"}, "best_first": {"order": "best"},
     "random": {"order": "random"}, "sorted_index": {"worklist_index": "sorted"}, "block_index": {"worklist_index": "blocks"},
 }.items():
     add(f"onlined_{_tag}_5d", over("w04b_lines_5d", online, **_how), oracle_of("w04b_lines_5d"))
+add("online4d_split_all_plain", over("w04c_lines_4d", online, dups="split_all", supersede="off"), oracle_of("w04c_lines_4d"))
 for _tag, _how in {"disjoint": {"dups": "disjoint"}, "spill": {"spill_after": 12}, "euclid": {"f": Euclid()}, "lp": {"f": Lp(3)}, "maxnorm": {"f": MaxNorm()}, "onedim": {"f": OneDim(1)}, "weighted": {"f": WeightedSum((1.0, 0.0, 2.0))}}.items():
     add(f"online3d_{_tag}", over("w02_restaurants", online, **_how), oracle_of("w02_restaurants"))
 
