@@ -134,7 +134,9 @@ def repeated_spans(docs: DataFrame, sentences: int = 3, words: int = 25) -> Data
     spans = texts.mapInArrow(announce(sentences, words), "h1 long, h2 long, doc_id long, at int, k byte")
     spans = materialize(spans, "spans")
     first = spans.groupBy("h1", "h2", "k").agg(F.min(F.struct("doc_id", "at")).alias("first"), F.max(F.struct("doc_id", "at")).alias("last")).where("first <> last")
-    found = spans.join(first.select("h1", "h2", "k", "first"), ["h1", "h2", "k"])
+    # a table of its own, so that the join deals both sides anew and a hot span can be split over tasks
+    first = materialize(first.select("h1", "h2", "k", "first"), "span-firsts")
+    found = spans.join(first, ["h1", "h2", "k"])
     return found.where("doc_id <> first.doc_id or at <> first.at").select("doc_id", "at", "k", F.col("first.doc_id").alias("first_id"))
 
 
