@@ -1,13 +1,14 @@
-"""Related problems: convex hull and outline of points in the plane."""
+"""Related problems: convex hull and outline of points in the plane, positions as of a time, a frontier aggregate."""
 
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from frontier.functions.kernels import ship
+from frontier.functions.kernels import local_frontier, ship
 from frontier.functions.prefs import prefer
 from frontier.operators.batch import frontier_two_phase
 
@@ -54,3 +55,29 @@ def convex_hull_2d(df: DataFrame, x: str, y: str) -> DataFrame:
 
     first = points.mapInArrow(work, "i long, x double, y double")
     return first.select("x", "y").repartition(1).mapInArrow(work, "i long, x double, y double")
+
+
+def asof_join(left: DataFrame, right: DataFrame, by: list[str], time: str, columns: list[str], name: str = "asof") -> DataFrame:
+    """`left` with a struct `name` of the latest right row (same `by`, time not later), or null: a user's position at event time.
+
+    One shuffle by `by` and one ordered pass; of right rows at the same time the greatest struct counts.
+    """
+    mark = F.struct(*(F.col(c) for c in columns))
+    both = left.select(*by, time, F.struct(*left.columns).alias("_left"), F.lit(None).cast(right.select(mark.alias("x")).schema["x"].dataType).alias("_right"))
+    both = both.unionByName(right.select(*by, time, F.lit(None).cast(both.schema["_left"].dataType).alias("_left"), mark.alias("_right")))
+    order = Window.partitionBy(*by).orderBy(time, F.col("_left").isNotNull(), "_right").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    return both.withColumn("_found", F.last("_right", ignorenulls=True).over(order)).where("_left is not null").select("_left.*", F.col("_found").alias(name))
+
+
+def frontier_agg(goals: list[str]):
+    """A grouped aggregate over a column of points (arrays): the frontier of each group as an array of points.
+
+    For groups that fit one task; frontier_by() serves large groups.
+    """
+    signs = np.array([-1.0 if g == "max" else 1.0 for g in goals])
+
+    def reduce_points(points: pd.Series) -> list:
+        rows = np.stack(points.to_numpy()).astype(float) * signs
+        return (local_frontier(rows) * signs + 0.0).tolist()
+
+    return F.pandas_udf(reduce_points, "array<array<double>>")

@@ -12,7 +12,7 @@ from frontier.operators import batch
 from frontier.operators.boxes import INF, Box, drop_covered_df, merge_df, split_df
 from frontier.operators.nearest import SparkSearcher, nearest_in_box, nearest_in_boxes, nearest_k
 from frontier.operators.points import dims_of_array, distance_to, materialize, ordinal, shared_path, with_pid
-from frontier.operators.related import convex_hull_2d, outline_2d
+from frontier.operators.related import asof_join, convex_hull_2d, frontier_agg, outline_2d
 from frontier.operators.rounds import frontier_rounds
 from frontier.operators.session import OnlineFrontier, resume
 from frontier.plans import workloads as W
@@ -256,6 +256,23 @@ add("convex_hull", lambda spark, sf: convex_hull_2d(_positions(spark, sf), "c0",
 add("distance_dimension", lambda spark, sf: _positions(spark, sf).select("vec_id", F.round(distance_to((0.0, 0.0), "c0", "c1"), 9).alias("far")), f"SELECT vec_id, round(sqrt(abs(c0) * abs(c0) + abs(c1) * abs(c1)), 9) AS far FROM ({_EMBED})")
 add("click_weights", lambda spark, sf: spark.createDataFrame([weights_from_click((200.0, 100.0)).weights], "w0 double, w1 double"), "SELECT 1.0::DOUBLE AS w0, 2.0::DOUBLE AS w1")
 
+
+
+def asof_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For every even event the time of its user's latest odd event."""
+    rows = load(spark, sf_dir, "events").selectExpr("event_id", "user_id", "cast(ts AS timestamp) AS ts")
+    found = asof_join(rows.where("event_id % 2 = 0"), rows.where("event_id % 2 = 1").withColumn("at", F.unix_micros("ts")), ["user_id"], "ts", ["at"])
+    return found.select("event_id", F.col("asof.at").alias("at_us"))
+
+
+add("asof_events", asof_events, """
+SELECT l.event_id, epoch_us(r.ts) AS at_us FROM (SELECT * FROM events WHERE event_id % 2 = 0) l
+ASOF LEFT JOIN (SELECT DISTINCT user_id, ts FROM events WHERE event_id % 2 = 1) r ON l.user_id = r.user_id AND l.ts >= r.ts
+""")
+add("frontier_aggregate", lambda spark, sf: load(spark, sf, "part").groupBy("p_brand").agg(frontier_agg(["min", "max"])(F.array("p_retailprice", F.col("p_size").cast("double"))).alias("points"))
+    .select("p_brand", F.explode("points").alias("p")).select("p_brand", F.col("p")[0].alias("price"), F.col("p")[1].alias("size")),
+    "SELECT DISTINCT p_brand, p_retailprice AS price, p_size::DOUBLE AS size FROM (" + frontier_oracle(_PARTS, _PART_DIMS, ("p_brand", "p_retailprice", "p_size"), ("p_brand",), strong=0) + ")")
+
 # --- windows, subsets, measures ------------------------------------------------------------------------
 
 
