@@ -30,11 +30,60 @@ from frontier.operators.boxes import Box, Worklist, merge_boxes, related, split,
 from frontier.operators.nearest import make_searcher
 
 
+class Seen:
+    """Points found so far with their number of finds; beyond `limit` the older half goes to a table in the shared folder."""
+
+    def __init__(self, spark=None, limit: int | None = None):
+        self.spark, self.limit = spark, limit
+        self.now: dict[tuple[float, ...], int] = {}
+        self.path: str | None = None
+        self.stored = self.stored_repeats = self.most = 0
+
+    def meet(self, hits: Sequence[tuple[float, ...]]) -> list[bool]:
+        """Count the hits; for each, whether it is met for the first time."""
+        away = self._stored([h for h in dict.fromkeys(hits) if h not in self.now])
+        fresh = []
+        for h in hits:
+            fresh.append(h not in self.now and h not in away)
+            if h in away:
+                self.stored_repeats += 1
+            else:
+                self.now[h] = self.now.get(h, 0) + 1
+                self.most = max(self.most, self.now[h])
+        if self.limit and len(self.now) > self.limit:
+            self._store()
+        return fresh
+
+    def _stored(self, hits) -> set[tuple[float, ...]]:
+        if self.path is None or not hits:
+            return set()
+        asked = self.spark.createDataFrame([(list(h),) for h in hits], "point array<double>")
+        return {tuple(r.point) for r in self.spark.read.parquet(self.path).select("point").join(asked, "point", "left_semi").collect()}  # at most the hits asked for
+
+    def _store(self) -> None:
+        from frontier.operators.points import shared_path
+
+        self.path = self.path or shared_path(self.spark, "seen")
+        old = list(self.now.items())[: len(self.now) // 2]
+        self.spark.createDataFrame([(list(h), n) for h, n in old], "point array<double>, finds int").coalesce(1).write.mode("append").parquet(self.path)
+        self.stored += len(old)
+        self.stored_repeats += sum(n - 1 for _, n in old)
+        for h, _ in old:
+            del self.now[h]
+
+    def __len__(self) -> int:
+        return len(self.now) + self.stored
+
+    @property
+    def repeats(self) -> int:
+        return sum(self.now.values()) - len(self.now) + self.stored_repeats
+
+
 class OnlineFrontier:
     def __init__(
         self, df: DataFrame, spec: PreferenceSpec, f: Distance | None = None, dups: str = "split_all", supersede: str = "live", merge: bool = False,
         mix: tuple[str, float] = ("share", 0.2), order: str = "fifo", batch: int = 16, copies: str = "keep", where: str | None = None,
-        worklist_index: str = "none", spill_after: int | None = None, searcher=None, recorder=None, local_values: int = 16_000_000, merges_a_birth: int = 2,
+        worklist_index: str = "none", spill_after: int | None = None, searcher=None, recorder=None, local_values: int = 16_000_000, merges_a_birth: int = 2, seen_limit: int | None = None,
     ):
         if dups not in ("after", "split_all", "after_merge", "disjoint", "mixed"):
             raise ValueError(f"unknown dups {dups!r}")
@@ -52,7 +101,7 @@ class OnlineFrontier:
         self.searcher.prefer(self.f)
         self.work = Worklist(order, spill_after, worklist_index, spark=df.sparkSession)
         self.work.push([whole(spec.d)])
-        self.finds: dict[tuple[float, ...], int] = {}
+        self.seen = Seen(df.sparkSession, seen_limit)
         self.emitted: list[tuple[float, ...]] = []
         self.times: list[float] = []
         self.reactions: list[float] = []
@@ -73,11 +122,9 @@ class OnlineFrontier:
         for box, hit in zip(taken, found):
             if hit is None:
                 self.empty += 1
-                continue
-            if hit not in self.finds:
-                fresh.append(hit)
-            self.finds[hit] = self.finds.get(hit, 0) + 1
-            open_boxes.append((box, hit))
+            else:
+                open_boxes.append((box, hit))
+        fresh += [h for (_, h), new in zip(open_boxes, self.seen.meet([h for _, h in open_boxes])) if new]
         if self.supersede == "live+done":
             self.done_boxes += taken
         children: list[Box] = []
@@ -161,7 +208,7 @@ class OnlineFrontier:
         """At least k further points (as key rows) unless there are fewer; the first search looks at one box only."""
         out: list[tuple[float, ...]] = []
         while len(self.work) and len(out) < k:
-            out += self._step(1 if not self.finds else self.batch)
+            out += self._step(1 if not len(self.seen) else self.batch)
         if self.dups == "disjoint":
             rows = np.array(self.emitted or np.zeros((0, self.spec.d)))
             out = [tuple(r) for r in rows[~dominated_mask(rows, rows)].tolist()] if not len(self.work) else out
@@ -170,7 +217,7 @@ class OnlineFrontier:
     def stream(self) -> Iterator[tuple[float, ...]]:
         """Points one by one, as they are found."""
         while len(self.work):
-            yield from self._step(1 if not self.finds else self.batch)
+            yield from self._step(1 if not len(self.seen) else self.batch)
 
     def keys(self) -> np.ndarray:
         rows = np.array(self.emitted) if self.emitted else np.zeros((0, self.spec.d))
@@ -183,7 +230,7 @@ class OnlineFrontier:
 
     def run(self) -> DataFrame:
         while len(self.work):
-            self._step(1 if not self.finds else self.batch)
+            self._step(1 if not len(self.seen) else self.batch)
         self.searcher.close()
         return self.rows()
 
@@ -208,10 +255,10 @@ class OnlineFrontier:
     # --- measures, checkpoints ----------------------------------------------------------------
 
     def stats(self) -> dict[str, float]:
-        finds = list(self.finds.values())
+        size = len(self.seen)
         return {
-            "size": len(finds), "searches": self.searcher.searches, "empty_searches": self.empty, "searches_per_hit": self.searcher.searches / max(1, len(finds)),
-            "repeat_hits": sum(finds) - len(finds), "max_finds": max(finds, default=0), "peak_boxes": self.work.peak, "box_tests": self.work.tests,
+            "size": size, "searches": self.searcher.searches, "empty_searches": self.empty, "searches_per_hit": self.searcher.searches / max(1, size),
+            "repeat_hits": self.seen.repeats, "max_finds": self.seen.most, "peak_boxes": self.work.peak, "box_tests": self.work.tests,
             "rows_read": self.searcher.rows_read, "jobs": self.searcher.jobs, "run_seconds": self.times[-1] if self.times else 0.0,
         }
 
@@ -219,7 +266,7 @@ class OnlineFrontier:
         """Worklist and points found so far as two tables under `path`."""
         spark = self.df.sparkSession
         spark.createDataFrame(self.work.rows(), Worklist.SCHEMA).coalesce(1).write.mode("overwrite").parquet(f"{path}/boxes")
-        spark.createDataFrame([(i, list(h), self.finds[h]) for i, h in enumerate(self.emitted)], "i long, point array<double>, finds int").coalesce(1).write.mode("overwrite").parquet(f"{path}/hits")
+        spark.createDataFrame([(i, list(h), self.seen.now.get(h, 1)) for i, h in enumerate(self.emitted)], "i long, point array<double>, finds int").coalesce(1).write.mode("overwrite").parquet(f"{path}/hits")
         options = {"dups": self.dups, "supersede": self.supersede, "merge": self.merge, "mix": self.mix, "order": self.work.order, "batch": self.batch, "copies": self.copies}
         if isinstance(self.f, WeightedSum):
             options["weights"] = self.f.weights
@@ -243,6 +290,6 @@ def resume(path: str, df: DataFrame, spec: PreferenceSpec, f: Distance | None =
     session.work.push([Box(b.hi, b.lo, frozenset(shift.get(a, -1 - a) for a in b.ancestors), b.born_of, b.dim, shift[b.number]) for b in boxes])
     for r in spark.read.parquet(f"{path}/hits").orderBy("i").toLocalIterator():
         session.emitted.append(tuple(r.point))
-        session.finds[tuple(r.point)] = r.finds
+        session.seen.now[tuple(r.point)] = r.finds
         session.times.append(0.0)
     return session

@@ -86,6 +86,10 @@ class Layout:
         bits = (max(map(len, cuts), default=0) + 1).bit_length() - 1
         _write(with_keys(df, self.spec).withColumn("_cell", _cell(self.spec, cuts, bits)), self.path, None, "append")
 
+    def compact(self, path: str, bits: int = 3) -> Layout:
+        """The same rows under new cuts at another path, after many appends."""
+        return build_layout(self.table(), self.spec, path, bits)
+
     def live_cells(self, strong: int = 256) -> DataFrame:
         """Cells that may hold frontier rows: those whose lower corner no other cell's upper corner dominates.
 

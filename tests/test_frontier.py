@@ -95,7 +95,7 @@ def test_unfound_points_lie_in_live_boxes(rows):
         full = {tuple(r) for r in brute(keys)}
         while len(session.work):
             session._step(1)
-            for r in full - set(session.finds):
+            for r in full - set(session.seen.now):
                 assert any(contains(b, r) for b in session.work.live.values()), (dups, supersede)
 
 
@@ -229,6 +229,8 @@ def test_layout_searches_subsets_and_appends(spark, tmp_path):
     layout.append(spark.createDataFrame([(999, -1.0, -1.0, 99.0)], "id int, x double, y double, z double"))
     again = type(layout)(spark, layout.path, spec)
     assert ids(OnlineFrontier(again.table(), spec, searcher=again.searcher()).run()) == [999]
+    packed = again.compact(f"file://{tmp_path}/packed")
+    assert packed.table().count() == 401 and ids(OnlineFrontier(packed.table(), spec, searcher=packed.searcher()).run()) == [999]
 
 
 def test_steering_and_resuming_keep_the_result(spark, f1, tmp_path):
@@ -242,6 +244,16 @@ def test_steering_and_resuming_keep_the_result(spark, f1, tmp_path):
     assert ids(session.run()) == ["A", "B", "C", "E", "F"] and session.reactions
 
 
+def test_points_seen_may_go_to_a_table(spark):
+    rng = np.random.default_rng(9)
+    rows = [(float(x), float(y), float(16 - x - y)) for x, y in rng.integers(0, 9, (14, 2))]
+    df, spec = spark.createDataFrame(rows, "x double, y double, z double"), prefer(min=["x", "y", "z"])
+    plain, stored = OnlineFrontier(df, spec, dups="after", batch=64), OnlineFrontier(df, spec, dups="after", batch=64, seen_limit=6)
+    assert sorted(map(tuple, stored.run().collect())) == sorted(map(tuple, plain.run().collect()))
+    assert stored.seen.stored > 0 and stored.emitted == plain.emitted
+    assert stored.stats()["repeat_hits"] == plain.stats()["repeat_hits"]
+
+
 def test_groups_levels_sql_and_planner(spark, f1):
     grouped = spark.createDataFrame([("a", 1.0, 2.0), ("a", 2.0, 3.0), (None, 5.0, 5.0), (None, 4.0, 6.0), ("b", 9.0, 9.0)], "g string, x double, y double")
     assert batch.frontier_by(grouped, XY, ["g"]).count() == 4
