@@ -9,9 +9,8 @@ from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
-from frontier.functions.prefs import PreferenceSpec, Sum, prefer
+from frontier.functions.prefs import PreferenceSpec, prefer
 from frontier.operators import batch
 from frontier.operators.batch import MinLists, index_count
 from frontier.operators.points import dims_of_array, materialize
@@ -279,5 +278,3 @@ h AS (SELECT {order} FROM p, m WHERE {inside} ORDER BY {total}, {order} LIMIT 1)
 SELECT {", ".join(w.out)} FROM p JOIN h USING ({order})
 """
 
-
-DEFAULT_DISTANCE = Sum()
