@@ -1,9 +1,9 @@
 """Licence scan: sparse TF-IDF cosine to templates, then nearest-ancestor inheritance.
 
-Each line of a file (and a file of at most `whole_words` words as a whole) is compared with notice templates by the
-cosine of TF-IDF vectors. Only lines that hold an anchor word of some template are
-vectorised: the anchors of a template are so many of its uncommon terms that the rest of its
-vector is shorter than the threshold, hence a line without any anchor cannot reach it.
+Each line of a file, each run of consecutive lines (blank ones skipped) of at most as many lines as the
+longest template has words, and the whole text are compared with notice templates by the cosine of TF-IDF
+vectors. Only texts that can reach the threshold are vectorised: those that hold enough of a
+template's weight, and not too many terms besides.
 Licence files (by name, or short files that carry a notice) license their directory; a file
 without a notice of its own takes the licence of the nearest directory above it.
 DataFrame functions only.
@@ -56,50 +56,51 @@ def template_weights() -> tuple[dict[str, float], dict[int, dict[str, float]]]:
 UNSEEN_IDF = math.log(1 + len(TEMPLATES)) + 1
 
 
-#: Words so common (in some language) that they make poor anchors.
-COMMON = {"a", "an", "and", "any", "are", "as", "by", "for", "form", "forms", "free", "in", "into", "is", "mit", "of", "or", "person", "the", "this", "to", "use", "v", "with", "work"}
-
-
-def anchors(vectors: dict[int, dict[str, float]], threshold: float) -> list[str]:
-    """Terms of which a line must hold one to reach the threshold: without them the rest of every template is shorter than it.
-
-    Any such set is safe, so uncommon terms are taken first, the heaviest of them before others.
-    """
-    chosen = set()
-    for vector in vectors.values():
-        rest = 1.0
-        for term, weight in sorted(vector.items(), key=lambda x: (x[0] in COMMON, -x[1], x[0])):
-            if rest < threshold**2 - 1e-9:
-                break
-            chosen.add(term)
-            rest -= weight * weight
-    return sorted(chosen)
-
-
-def notices(files: DataFrame, threshold: float, whole_words: int) -> DataFrame:
-    """(path, licence, score) of the best-matching line of each file with a notice."""
+def notices(files: DataFrame, threshold: float, whole_words: int | None) -> DataFrame:
+    """(path, licence, score) of the best-matching line, run of lines or whole text of each file with a notice."""
     spark = files.sparkSession
     idf, vectors = template_weights()
-    pattern = r"(?<![a-z0-9])(" + "|".join(map(re.escape, anchors(vectors, threshold))) + r")(?![a-z0-9])"
-    lowered = files.select("path", F.lower("text").alias("low")).where(F.col("low").rlike(pattern))
-    whole = F.when(F.size(F.split("low", r"\s+")) <= whole_words, F.array("low")).otherwise(F.array().cast("array<string>"))
-    lines = lowered.select("path", F.posexplode(F.concat(F.split("low", r"\n"), whole)).alias("line", "body")).where(F.col("body").rlike(pattern))
-    terms = lines.select("path", "line", F.explode(F.regexp_extract_all("body", F.lit(f"({TERM})"), 1)).alias("term"))
-    counted = terms.groupBy("path", "line", "term").agg(F.count(F.lit(1)).alias("tf"))
+    # by Cauchy and Schwarz a text scores at most the root of the squared weights of the template's terms it holds
+    squares = "array(" + ", ".join("array(" + ", ".join(f"struct('{t}' AS t, {w * w!r}D AS w)" for t, w in sorted(v.items())) + ")" for v in vectors.values()) + ")"
+    reach = f"array_max(transform({squares}, v -> aggregate(v, 0D, (a, x) -> a + if(array_contains(kept, x.t), x.w, 0D))))"
+    floor = threshold**2 - 1e-9
+    pattern = r"(?<![a-z0-9])(" + "|".join(map(re.escape, sorted(idf, key=lambda t: (-len(t), t)))) + r")(?![a-z0-9])"
+    # values used many times come out of a generator, so that no filter is moved before them and works them out again for each term
+    once = lambda column: F.explode(F.array(column))
+    lowered = files.select("path", F.lower("text").alias("low"))
+    lowered = lowered.select("path", "low", once(F.array_distinct(F.regexp_extract_all("low", F.lit(pattern), 1))).alias("kept"))
+    rows = F.filter(F.transform(F.split("low", r"\n"), lambda x: F.regexp_extract_all(x, F.lit(f"({TERM})"), 1)), lambda x: F.size(x) > 0)
+    split = lowered.where(F.expr(reach) >= floor).select("path", once(rows).alias("rows"))
+    # a wrapped notice has a word of it on each line, so no more lines than the longest template has words
+    span = max(sum(Counter(re.findall(TERM, text.lower())).values()) for _, text in TEMPLATES)
+    whole = F.flatten("rows") if whole_words is None else F.when(F.size(F.flatten("rows")) <= whole_words, F.flatten("rows")).otherwise(F.array().cast("array<string>"))
+    runs = F.concat(F.transform(F.sequence(F.lit(1), F.size("rows")), lambda i: F.slice("rows", i, F.lit(span))), F.array(F.array(whole)))
+    starts = split.where(F.size("rows") > 0).select("path", F.posexplode(runs).alias("line", "run"))
+    sized = starts.select("path", "line", "run", F.explode(F.sequence(F.lit(1), F.size("run"))).alias("n"))
+    bodies = sized.select("path", "line", "n", once(F.flatten(F.slice("run", F.lit(1), F.col("n")))).alias("body"))
+    held = bodies.select("*", once(F.filter("body", lambda t: t.isin(*sorted(idf)))).alias("hits")).select("*", once(F.array_distinct("hits")).alias("kept"))
+    close = held.select("*", once(F.expr(reach)).alias("reach")).where(F.col("reach") >= floor)
+    # and less by the length of its other terms, of which there are at least so many
+    table = "array(" + ", ".join(f"struct('{t}' AS t, {w!r}D AS w)" for t, w in sorted(idf.items())) + ")"
+    known = F.expr(f"aggregate({table}, 0D, (a, x) -> a + pow(x.w * (size(hits) - size(array_remove(hits, x.t))), 2))")
+    close = close.where(known * (F.col("reach") - floor) >= floor * UNSEEN_IDF**2 * (F.size("body") - F.size("hits")))
+    terms = close.select("path", "line", "n", F.explode("body").alias("term"))
+    counted = materialize(terms.groupBy("path", "line", "n", "term").agg(F.count(F.lit(1)).alias("tf")), "licence-terms")
     # both tables are fixed by TEMPLATES, a few hundred rows
-    known = spark.createDataFrame(sorted(idf.items()), "term string, idf double")
+    weights = spark.createDataFrame(sorted(idf.items()), "term string, idf double")
     grid = spark.createDataFrame([(t, k, TEMPLATES[k][0], w) for k, v in vectors.items() for t, w in v.items()], "term string, template int, licence string, weight double")
-    weighed = counted.join(F.broadcast(known), "term", "left").withColumn("w", F.col("tf") * F.coalesce("idf", F.lit(UNSEEN_IDF)))
-    norms = weighed.groupBy("path", "line").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
-    dots = weighed.join(F.broadcast(grid), "term").groupBy("path", "line", "template", "licence").agg(F.sum(F.col("w") * F.col("weight")).alias("dot"))
-    scored = dots.join(norms, ["path", "line"]).withColumn("score", F.round(F.col("dot") / F.col("norm"), 6)).where(F.col("score") >= threshold)
+    weighed = counted.join(F.broadcast(weights), "term", "left").withColumn("w", F.col("tf") * F.coalesce("idf", F.lit(UNSEEN_IDF)))
+    norms = weighed.groupBy("path", "line", "n").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
+    dots = weighed.join(F.broadcast(grid), "term").groupBy("path", "line", "n", "template", "licence").agg(F.sum(F.col("w") * F.col("weight")).alias("dot"))
+    scored = dots.join(norms, ["path", "line", "n"]).withColumn("score", F.round(F.col("dot") / F.col("norm"), 6)).where(F.col("score") >= threshold)
     best = scored.groupBy("path").agg(F.min(F.struct((-F.col("score")).alias("less"), "licence")).alias("best"))
     return best.select("path", F.col("best.licence").alias("licence"), (-F.col("best.less")).alias("score"))
 
 
-def scan_licences(files: DataFrame, threshold: float = 0.75, whole_words: int = 60, file_words: int = 60) -> DataFrame:
+def scan_licences(files: DataFrame, threshold: float = 0.75, whole_words: int | None = None, file_words: int = 60) -> DataFrame:
     """path, licence, via, score, licence_path of every row of `files` (path, text).
 
+    Whole texts are scored at any length, or up to `whole_words` terms if given.
     via: `notice` (its own), `inherited` (from licence_path, in the nearest directory above) or
     `none`. Licence files are files named so, or of at most `file_words` words, that carry a notice;
     a directory with several takes the best score, then the smallest path.

@@ -197,6 +197,15 @@ def test_licences(spark):
     assert scan_licences(files.limit(0)).count() == 0
 
 
+def test_wrapped_notices_in_files_of_any_length(spark):
+    wrap = "This work is licensed\n# under the GNU General\n\nPublic License, version 3.\n"
+    prose = "Some longer line of other words that has nothing to do with it at all.\n" * 60
+    files = spark.createDataFrame([("a/x", wrap * 6), ("b/x", prose + wrap + prose), ("c/x", "\n".join(wrap.split()) + "\n" + prose), ("d/x", prose)], "path string, text string")
+    got = {r.path: (r.licence, r.via, r.score) for r in scan_licences(files).collect()}
+    assert got["a/x"] == got["b/x"] == got["c/x"] == ("GPL-3.0", "notice", 1.0)
+    assert got["d/x"][1] == "none"
+
+
 def test_crc_folds_match_zlib(spark):
     got = spark.range(50).select("id", held("id", 5, 0).alias("h")).collect()
     assert all(r.h == (zlib.crc32(str(r.id).encode()) % 5 == 0) for r in got)
