@@ -20,9 +20,13 @@ from pyspark.sql import functions as F
 
 from frontier.llm.kit import materialize
 
+#: Identifier of files that reserve all rights.
+PROPRIETARY = "LicenseRef-Proprietary"
+
 #: Notices as they stand in files, by SPDX identifier.
 TEMPLATES = [
     ("MIT", "Released under the MIT License."),
+    ("MIT", "Licensed under the MIT License."),
     ("MIT", "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files"),
     ("Apache-2.0", "Licensed under the Apache License, Version 2.0."),
     ("GPL-3.0", "This work is licensed under the GNU General Public License, version 3."),
@@ -30,12 +34,15 @@ TEMPLATES = [
     ("LGPL-2.1", "Licensed under the GNU Lesser General Public License, version 2.1."),
     ("AGPL-3.0", "Licensed under the GNU Affero General Public License, version 3."),
     ("BSD-3-Clause", "Released under the BSD 3-Clause License."),
+    ("BSD-3-Clause", "Redistribution and use in source and binary forms, with or without modification, are permitted"),
     ("BSD-3-Clause", "Redistributions of source code must retain the above copyright notice"),
     ("MPL-2.0", "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0."),
     ("CC-BY-4.0", "Licensed under CC BY 4.0."),
     ("CC-BY-SA-4.0", "Licensed under CC BY-SA 4.0."),
     ("CC-BY-NC-4.0", "Licensed under CC BY-NC 4.0."),
     ("CC0-1.0", "Released into the public domain under CC0 1.0."),
+    # no licence at all: such a file inherits none either
+    (PROPRIETARY, "All rights reserved."),
 ]
 TERM = r"[a-z0-9]+(?:[.+-][a-z0-9]+)*"
 LICENCE_NAMES = r"(?i)(^|/)(licen[cs]e|copying|notice)[^/]*$"
@@ -105,6 +112,9 @@ def scan_licences(files: DataFrame, threshold: float = 0.75, whole_words: int |
     `none`. Licence files are files named so, or of at most `file_words` words, that carry a notice;
     a directory with several takes the best score, then the smallest path.
 
+    A file that reserves all rights comes back as PROPRIETARY; beside a licence of the same score, the
+    identifier that sorts first is taken.
+
     Defined cases: null or empty text carries no notice; a null path is returned with its via `none`;
     rows repeating a path are one file whose best notice counts, each is returned; ties in score go
     to the identifier that sorts first; an empty table gives no rows; further columns are ignored.

@@ -206,6 +206,18 @@ def test_wrapped_notices_in_files_of_any_length(spark):
     assert got["d/x"][1] == "none"
 
 
+def test_reserved_rights_and_restored_notices(spark):
+    rows = [
+        ("a/LICENSE", "Released under the MIT License."), ("a/b/x", "Some words.\nAll rights reserved.\n"), ("a/b/c/y", "other"), ("a/z", "other"),
+        ("m/x", "Licensed under the MIT License."), ("r/x", "Redistribution and use in source and binary forms, with or without\nmodification, are permitted"),
+    ]
+    got = {r.path: (r.licence, r.via, r.score) for r in scan_licences(spark.createDataFrame(rows, "path string, text string")).collect()}
+    assert got["a/b/x"] == ("LicenseRef-Proprietary", "notice", 1.0)
+    assert got["a/b/c/y"] == ("LicenseRef-Proprietary", "inherited", 1.0)
+    assert got["a/z"][:2] == ("MIT", "inherited")
+    assert got["m/x"] == ("MIT", "notice", 1.0) and got["r/x"] == ("BSD-3-Clause", "notice", 1.0)
+
+
 def test_crc_folds_match_zlib(spark):
     got = spark.range(50).select("id", held("id", 5, 0).alias("h")).collect()
     assert all(r.h == (zlib.crc32(str(r.id).encode()) % 5 == 0) for r in got)
