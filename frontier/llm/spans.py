@@ -1,7 +1,7 @@
 """Substring dedup by sliding sentence spans.
 
-Every run of consecutive sentences is hashed: runs of `sentences` sentences, and shorter
-runs that already hold `words` words (so that a long passage of few sentences is caught as
+Every run of consecutive sentences is hashed: runs of `sentences` sentences, and all shorter
+runs that hold `words` words (so that a long passage of few sentences is caught as
 well). Runs are joined globally by hash; the first place of a run stays, and the sentences
 covered by any later place are removed. Only hashes and positions are shuffled for the
 search; texts move once, to meet their removals.
@@ -65,10 +65,7 @@ def span_hashes(hashes, doc, begin, sentences: int, words: int):
         at = np.arange(n - k + 1)
         at = at[doc[at] == doc[at + k - 1]] if len(at) else at
         if k < sentences:
-            held = begin[at + k] - begin[at]
-            # the shortest run that reaches the word count: one sentence fewer does not
-            short = (begin[at + k - 1] - begin[at] < words) if k > 1 else np.ones(len(at), bool)
-            at = at[(held >= words) & short]
+            at = at[begin[at + k] - begin[at] >= words]
         a, b = begin[at], begin[at + k]
         pair = [mix((t[b] - t[a]) * down[a] + (b - a).astype(np.uint64)) for t, down in total]
         found.append((at, np.full(len(at), k), *pair))

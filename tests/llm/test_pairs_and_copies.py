@@ -176,6 +176,39 @@ def test_spans_equal_brute_force(spark):
     assert kept.text == dict(rows)[0] or kept.n_removed
 
 
+def brute_all_spans(rows, k=3, words=25):
+    """Removed sentences by document when every run of 1 to k sentences that is k long or holds the words counts."""
+    seen, cover = {}, {}
+    for i, t in sorted((r for r in rows if r[0] is not None), key=lambda r: r[0]):
+        s = [tuple(m.group().lower() for m in g) for g in sentences_of(t)]
+        cover[i] = set()
+        for a in range(len(s)):
+            for n in range(1, min(k, len(s) - a) + 1):
+                run = sum(s[a : a + n], ())
+                if (n == k or len(run) >= words) and seen.setdefault((n, run), (i, a)) != (i, a):
+                    cover[i] |= set(range(a, a + n))
+    return {i: len(c) for i, c in cover.items()}
+
+
+@pytest.mark.parametrize("seed", [4, 5])
+def test_all_spans_equal_brute_force(spark, seed):
+    rng = random.Random(seed)
+    bank = [" ".join(f"s{i}w{j}" for j in range(rng.choice([2, 3, 9, 30]))) + rng.choice([".", "!", "?", '."', "\n"]) for i in range(12)]
+    rows = [(i, " ".join(rng.choice(bank) for _ in range(rng.randrange(0, 9)))) for i in range(40)]
+    got = {r.doc_id: r.n_removed for r in drop_repeated_spans(frame(spark, rows)).collect()}
+    assert got == brute_all_spans(rows)
+
+
+@pytest.mark.parametrize("sizes", [(40, 15), (27, 24), (15, 40), (5, 24)])
+def test_two_sentences_go_whole_whichever_is_long(spark, sizes):
+    passage = " ".join(" ".join(f"p{n}w{j}" for j in range(n)) + "." for n in sizes)
+    rows = [(i, f"Own start {i}. {passage} Own tail {i}.") for i in (1, 2, 3)]
+    got = {r.doc_id: r for r in drop_repeated_spans(frame(spark, rows)).collect()}
+    assert [got[i].n_removed for i in (1, 2, 3)] == [0, 2, 2]
+    assert [got[i].n_words_removed for i in (1, 2, 3)] == [0, sum(sizes), sum(sizes)]
+    assert got[2].text == "Own start 2. Own tail 2."
+
+
 def test_long_passages_across_documents_are_removed(spark):
     passage = " ".join(f"p{i}" for i in range(55)) + "."
     rows = [(1, f"Own one. {passage} Tail one."), (2, f"Quite other start. {passage} Other tail."), (3, "Nothing shared here. At all. Really."), (4, passage)]
