@@ -106,19 +106,48 @@ def merge_df(boxes: DataFrame, by: list[str]) -> DataFrame:
     return parts.groupBy(*by).agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "h"))), lambda x: x.h).alias("hi"))
 
 
+def _thin(frames):
+    """Batches of (box_id, hi) -> the same with `lost` set where a box of the same partition covers it; rows with gaps pass."""
+    import pandas as pd
+
+    ids, corners = np.zeros(0, np.int64), None
+    for frame in frames:
+        whole = np.array([h is not None and not pd.isna(np.asarray(h, float)).any() for h in frame["hi"]], bool) & frame["box_id"].notna().to_numpy()
+        yield frame[~whole].assign(lost=False)
+        frame = frame[whole]
+        if not len(frame):
+            continue
+        new = np.stack([np.asarray(h, float) for h in frame["hi"]])
+        ids = np.concatenate([ids, frame["box_id"].to_numpy(np.int64)])
+        corners = new if corners is None else np.concatenate([corners, new])
+        # the highest first: what covers a box has at least its sum, so few tests suffice for most
+        order = np.argsort(-corners.sum(axis=1), kind="stable")
+        ids, corners, alive = ids[order], corners[order], np.ones(len(ids), bool)
+        for i in range(len(ids)):
+            if alive[i]:
+                alive &= ~((corners <= corners[i]).all(axis=1) & (ids != ids[i]) & ((corners < corners[i]).any(axis=1) | (ids > ids[i])))
+        yield pd.DataFrame({"box_id": ids[~alive], "hi": list(corners[~alive]), "lost": True})
+        ids, corners = ids[alive], corners[alive]
+    if corners is not None:
+        yield pd.DataFrame({"box_id": ids, "hi": list(corners), "lost": False})
+
+
 def drop_covered_df(boxes: DataFrame) -> DataFrame:
     """Boxes (box_id, hi) not inside another one; of equal boxes the smallest id stays.
 
     A covering box has an upper corner at least as high in the first dimension, so the table is met
     in ranges of that bound: rivals go to their own range and all lower ones, a bounded number.
+    Covering is transitive, so each partition first drops what it covers itself, and only the rest meets.
     """
+    thin = boxes.select(F.col("box_id").cast("long").alias("box_id"), F.col("hi").cast("array<double>").alias("hi")).mapInPandas(_thin, "box_id long, hi array<double>, lost boolean")
     first = F.element_at("hi", 1)
-    ranked = boxes.withColumn("_r", F.least(F.lit(15), F.floor(F.coalesce(F.log2(F.greatest(first, F.lit(0.0)) + 1), F.lit(15.0)))).cast("int"))
+    ranked = thin.where("not lost").withColumn("_r", F.least(F.lit(15), F.floor(F.coalesce(F.log2(F.greatest(first, F.lit(0.0)) + 1), F.lit(15.0)))).cast("int"))
     rivals = ranked.select(F.col("box_id").alias("other"), F.col("hi").alias("high"), F.explode(F.sequence(F.lit(0), F.greatest(F.lit(0), F.col("_r")))).alias("_r"))
     at_least = F.forall(F.zip_with("high", "hi", lambda a, b: a >= b), lambda x: x)
     equal = F.col("high") == F.col("hi")
     lost = ranked.withColumn("_r", F.greatest(F.lit(0), "_r")).join(rivals, "_r").where(at_least & (F.col("other") != F.col("box_id")) & (~equal | (F.col("other") < F.col("box_id"))))
-    return boxes.join(lost.select("box_id").distinct(), "box_id", "left_anti")
+    gone = lost.select("box_id").union(thin.where("lost").select("box_id")).distinct()
+    return boxes.join(gone, "box_id", "left_anti")
 
 
 class Worklist:

@@ -214,6 +214,19 @@ add("dominates_array", lambda spark, sf: load(spark, sf, "part").alias("x").join
     """SELECT x.p_partkey AS a, y.p_partkey AS b, (x.p_retailprice <= y.p_retailprice AND x.p_size >= y.p_size AND (x.p_retailprice < y.p_retailprice OR x.p_size > y.p_size)) AS beats
 FROM part x JOIN part y ON x.p_partkey % 100 = y.p_partkey % 100 WHERE y.p_partkey <= 20""")
 
+# the same over all orders and parts; covered boxes of all orders are too many pairs for SQL
+
+
+def _all_boxes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return load(spark, sf_dir, "orders").selectExpr("o_orderkey AS box_id", "array(o_totalprice, cast(o_custkey % 97 AS double), cast(o_orderkey % 89 AS double)) AS hi")
+
+
+add("supersede_boxes_all", lambda spark, sf: drop_covered_df(_all_boxes(spark, sf)).select("box_id"))
+add("merge_boxes_all", lambda spark, sf: _spread(merge_df(_all_boxes(spark, sf).withColumn("born", F.col("box_id") % 7), ["born"])))
+add("split_boxes_all", lambda spark, sf: _spread(split_df(_all_boxes(spark, sf), _all_boxes(spark, sf).select("box_id", F.transform("hi", lambda h: h / 2).alias("point")))))
+add("dominates_array_all", lambda spark, sf: load(spark, sf, "part").alias("x").join(load(spark, sf, "part").alias("y"), F.expr("x.p_partkey % 100 = y.p_partkey % 100"))
+    .select(F.col("x.p_partkey").alias("a"), F.col("y.p_partkey").alias("b"), dominates_array(F.array("x.p_retailprice", F.col("x.p_size").cast("double")), F.array("y.p_retailprice", F.col("y.p_size").cast("double")), ["min", "max"]).alias("beats")))
+
 # --- groups, levels, copies, ordinals, SQL ---------------------------------------------------------
 
 add("groups_by_flag", lambda spark, sf: batch.frontier_by(load(spark, sf, "lineitem").selectExpr("l_orderkey", "l_linenumber", "l_partkey", "l_extendedprice", "l_quantity", "l_returnflag"), prefer(min=["l_extendedprice"], max=["l_quantity"]), ["l_returnflag"]),

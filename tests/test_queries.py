@@ -29,6 +29,21 @@ def test_query_equals_sql(spark, duck, name):
     assert [tuple(float(v) if v.replace(".", "").replace("-", "").isdigit() else v for v in r) for r in rows(got)] == [tuple(float(v) if v.replace(".", "").replace("-", "").isdigit() else v for v in r) for r in rows(want)]
 
 
+def test_boxes_of_all_orders_and_parts_equal_brute_force(spark):
+    import numpy as np
+
+    orders = load(spark, SMALL, "orders").selectExpr("o_orderkey AS i", "o_totalprice AS a", "cast(o_custkey % 97 AS double) AS b", "cast(o_orderkey % 89 AS double) AS c").toPandas()
+    ids, hi = orders["i"].to_numpy(), orders[["a", "b", "c"]].to_numpy(float)
+    covered = [((hi >= h).all(axis=1) & (ids != i) & ((hi > h).any(axis=1) | (ids < i))).any() for i, h in zip(ids, hi)]
+    assert {r.box_id for r in core.QUERIES["supersede_boxes_all"](spark, SMALL).collect()} == set(ids[~np.array(covered)].tolist())
+    merged = {r.born: (r.h0, r.h1, r.h2) for r in core.QUERIES["merge_boxes_all"](spark, SMALL).collect()}
+    assert merged == {g: tuple(hi[ids % 7 == g].max(axis=0)) for g in set(ids % 7)}
+    assert core.QUERIES["split_boxes_all"](spark, SMALL).count() == 3 * len(ids)
+    parts = load(spark, SMALL, "part").select("p_partkey", "p_retailprice", "p_size").collect()
+    pairs = {(x[0], y[0]): x[1] <= y[1] and x[2] >= y[2] and (x[1] < y[1] or x[2] > y[2]) for x in parts for y in parts if x[0] % 100 == y[0] % 100}
+    assert {(r.a, r.b): r.beats for r in core.QUERIES["dominates_array_all"](spark, SMALL).collect()} == pairs
+
+
 def test_entry_and_registry(spark):
     assert entry.entry(spark).count() == 4
     assert set(core.SQL) <= set(core.QUERIES) and set(core.QUERIES) <= set(entry.queries())
