@@ -197,7 +197,10 @@ def run_grid(spark: SparkSession, sf_dir: str, methods=tuple(GRID), kinds=("anti
 
 
 def run_interaction(spark: SparkSession, sf_dir: str, d: int = 5, k: int = 100, rows: int | None = None) -> DataFrame:
-    """First k rows, reaction to a preference and rows before the user's row, nearest-first against ordered lists."""
+    """First k rows, seconds from a preference to the user's row and rows before it, nearest-first against ordered lists.
+
+    rows_before counts from the first row on, rows_after_click what nearest-first shows between the click and the row.
+    """
     ids = spark.range(rows).withColumnRenamed("id", "event_id") if rows else load(spark, sf_dir, "events")
     df = materialize(derived_points(ids, "event_id", d, "anti"), "interaction")
     spec = prefer(min=[f"x{i}" for i in range(d)])
@@ -205,15 +208,22 @@ def run_interaction(spark: SparkSession, sf_dir: str, d: int = 5, k: int = 100,
     recorder = Recorder()
     session = OnlineFrontier(df, spec, recorder=recorder, batch=8)
     first = session.next(k)
-    # the user clicks on the most balanced of what is shown; the row wanted is the nearest to that
-    session.click(balanced_point(first).tolist(), weigh=True)
-    session.next(1)
-    out += [("nearest_first", "seconds_to_first_k", recorder.seconds_to(min(k, len(first)))), ("nearest_first", "react_seconds", session.reactions[-1] if session.reactions else None), ("nearest_first", "rows_before", 0.0)]
+    # the user wants the most balanced row of the whole frontier, and clicks where it lies
+    columns = [f"x{i}" for i in range(d)]
+    wanted = balanced_point(batch.frontier_two_phase(df, spec).select(columns).toPandas().to_numpy(float))
+    shown = len(session.emitted)
+    begun = time.perf_counter()
+    session.click(wanted.tolist(), weigh=True)
+    came = bool((session.keys() == wanted).all(axis=1).any())
+    while not came and len(session.work):
+        came = bool((session.next(1) == wanted).all(axis=1).any())
+    out += [("nearest_first", "seconds_to_first_k", recorder.seconds_to(min(k, len(first)))), ("nearest_first", "react_seconds", time.perf_counter() - begun)]
+    before = rows_before(session.keys(), wanted)
+    out += [("nearest_first", "rows_before", float(before)), ("nearest_first", "rows_after_click", float(max(0, before - shown)))]
     begun = time.perf_counter()
     lists = MinLists(df, spec, batch_rows=2000)
     lists.next(k)
     out.append(("min_lists", "seconds_to_first_k", time.perf_counter() - begun))
-    wanted = balanced_point(first)
     begun = time.perf_counter()
     while not lists.done and not (lists.found == wanted).all(axis=1).any():
         lists.next(1)

@@ -49,6 +49,12 @@ def test_entry_and_registry(spark):
     assert set(core.SQL) <= set(core.QUERIES) and set(core.QUERIES) <= set(entry.queries())
 
 
+def test_interaction_counts_the_rows_before_the_wanted_one(spark):
+    got = {(r.method, r.metric): r.value for r in W.run_interaction(spark, SMALL, d=3, k=2).collect()}
+    assert got["nearest_first", "rows_before"] >= 2 + got["nearest_first", "rows_after_click"] > 0
+    assert got["min_lists", "rows_before"] > 0 and got["nearest_first", "react_seconds"] > 0
+
+
 def test_trends_of_the_experiments(spark):
     variants = {(r.variant, r.metric): r.value for r in W.run_variants(spark, SMALL, points=60).collect()}
     assert variants["split_all", "repeat_hits"] == 0
