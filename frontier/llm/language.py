@@ -123,6 +123,10 @@ def predictor(names, scores, bias, heat, bound):
     return work
 
 
+#: One model holds a column of scores for each language.
+MOST_LANGUAGES = 1000
+
+
 def languages(docs: DataFrame, folds: int = 5, rest: int = 0, per_language: int = 500, dim: int = 16, epochs: int = 5, rate: float = 8.0, precision: float = 0.99) -> DataFrame:
     """doc_id, held_out, lang_pred, score, accepted of every row of `docs` (doc_id, text, lang).
 
@@ -131,6 +135,8 @@ def languages(docs: DataFrame, folds: int = 5, rest: int = 0, per_language: int
     them only calibrates. `accepted` is false where the calibrated score is below the bound for
     `precision`; lang_pred is given all the same.
 
+    More than MOST_LANGUAGES values of lang are refused, as the model would not fit.
+
     Defined cases: lang_pred is `und` and score 0 if the text is null or has no letter, or if there
     is nothing to learn from; a null doc_id is predicted, never learnt from; repeated rows are
     predicted each; empty tables give no rows; further columns are ignored.
@@ -139,7 +145,9 @@ def languages(docs: DataFrame, folds: int = 5, rest: int = 0, per_language: int
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang"))
     out = texts.select("doc_id", held_out(F.col("doc_id"), folds, rest).alias("held_out"), "text")
     learn = texts.where(~held_out(F.col("doc_id"), folds, rest) & F.col("doc_id").isNotNull() & F.col("lang").isNotNull())
-    sizes = {r.lang: r.n for r in learn.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "lang").limit(1000).collect()}
+    sizes = {r.lang: r.n for r in learn.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).limit(MOST_LANGUAGES + 1).collect()}
+    if len(sizes) > MOST_LANGUAGES:
+        raise ValueError(f"more than {MOST_LANGUAGES} values of lang to learn: the model holds a column for each and none is left out")
     if not sizes:
         return out.select("doc_id", "held_out", F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"), F.lit(False).alias("accepted"))
     names = sorted(sizes)

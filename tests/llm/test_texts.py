@@ -218,6 +218,14 @@ def test_reserved_rights_and_restored_notices(spark):
     assert got["m/x"] == ("MIT", "notice", 1.0) and got["r/x"] == ("BSD-3-Clause", "notice", 1.0)
 
 
+def test_too_many_languages_are_refused(spark):
+    from frontier.llm.language import languages
+
+    docs = spark.range(3000).selectExpr("id AS doc_id", "'some text' AS text", "concat('l', id % 1500) AS lang")
+    with pytest.raises(ValueError, match="more than 1000"):
+        languages(docs)
+
+
 def test_crc_folds_match_zlib(spark):
     got = spark.range(50).select("id", held("id", 5, 0).alias("h")).collect()
     assert all(r.h == (zlib.crc32(str(r.id).encode()) % 5 == 0) for r in got)
