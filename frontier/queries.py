@@ -320,10 +320,10 @@ def size_grid(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 add("frontier_size_grid", size_grid, " UNION ALL ".join(f"(SELECT '{k}' AS kind, {d}::INT AS d, count(*)::BIGINT AS size FROM ({oracle_of(f'w03_{k}_{d}d')}))" for k in ("anti", "corr", "indep") for d in (2, 3)))
 add("measures_grid", lambda spark, sf: W.run_grid(spark, sf))
-add("measures_interaction", lambda spark, sf: W.run_interaction(spark, sf, d=4, k=50))
-add("measures_variants", lambda spark, sf: W.run_variants(spark, sf, points=100))
+add("measures_interaction", lambda spark, sf: W.run_interaction(spark, sf))
+add("measures_variants", lambda spark, sf: W.run_variants(spark, sf, workload="w03_anti_5d"))
 add("measures_first_ten", W.run_first_ten)
-add("measures_subsets", lambda spark, sf: W.run_subsets(spark, sf, "w04c_lines_4d"))
+add("measures_subsets", lambda spark, sf: W.run_subsets(spark, sf))
 
 
 def measures_errors(spark: SparkSession, sf_dir: str) -> DataFrame:

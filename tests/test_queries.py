@@ -55,6 +55,10 @@ def test_interaction_counts_the_rows_before_the_wanted_one(spark):
     assert got["min_lists", "rows_before"] > 0 and got["nearest_first", "react_seconds"] > 0
 
 
+def test_all_subsets_of_five_dimensions(spark):
+    assert core.QUERIES["measures_subsets"](spark, SMALL).count() == 31
+
+
 def test_trends_of_the_experiments(spark):
     variants = {(r.variant, r.metric): r.value for r in W.run_variants(spark, SMALL, points=60).collect()}
     assert variants["split_all", "repeat_hits"] == 0
