@@ -67,6 +67,64 @@ def test_jaccard_classes_equal_brute_force(spark, seed, width, num):
     assert got == brute_components(rows, width, num)
 
 
+def variants(count, swaps, seed=7, length=200):
+    """Near copies of one text: each has `swaps` words replaced by words of its own."""
+    rng = random.Random(seed)
+    base = [f"w{k}" for k in range(length)]
+    rows = []
+    for i in range(count):
+        words = list(base)
+        for at in rng.sample(range(length), swaps[i % len(swaps)]):
+            words[at] = f"x{i}y{at}"
+        rows.append((i, " ".join(words)))
+    return rows
+
+
+def test_a_group_that_passes_the_bound_but_does_not_all_link_makes_no_pairs(spark, monkeypatch):
+    """2,000 near copies, of which most pairs pass the bound and few link: forests, not pairs."""
+    rows = variants(2000, (2, 4, 5, 6))
+    made = []
+    real = J.materialize
+
+    def counted(df, tag):
+        out = real(df, tag)
+        made.append((tag, out.count()))
+        return out
+
+    monkeypatch.setattr(J, "materialize", counted)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in J.jaccard_classes(frame(spark, rows), 4, 85, 100, cell_rows=300).collect()}
+    sets = {i: shingles(t, 4) for i, t in rows}
+    members = sorted(set().union(*sets.values()))
+    place = {m: k for k, m in enumerate(members)}
+    grid = np.zeros((len(rows), len(members)), np.float32)
+    for i, s in sets.items():
+        grid[i, [place[m] for m in s]] = 1
+    both = grid @ grid.T
+    size = grid.sum(axis=1)
+    link = 100 * both >= 85 * (size[:, None] + size[None, :] - both)
+    label = np.arange(len(rows))
+    while True:
+        low = np.array([label[link[i]].min() for i in range(len(rows))])
+        if (low == label).all():
+            break
+        label = low
+    assert got == {i: (len(sets[i]), int(label[i])) for i in range(len(rows))}
+    loose = (link.sum() - len(rows)) / (len(rows) * (len(rows) - 1))
+    assert 0.01 < loose < 0.9 and len(set(label.tolist())) > 1
+    assert all(n <= 200 * len(rows) for tag, n in made if tag != "jaccard-cells"), made
+
+
+@pytest.mark.parametrize("split", [0, 7])
+def test_shared_counts_equal_set_intersections(split):
+    rng = np.random.default_rng(2)
+    sets = [np.unique(rng.integers(0, 400, rng.integers(0, 60)).astype(np.uint64)) for _ in range(90)]
+    sets += [np.unique(np.concatenate([np.arange(30), rng.integers(0, 400, 9)]).astype(np.uint64)) for _ in range(90)]
+    got = J.shared_counts(sets, split)
+    for i in range(split or len(sets)):
+        for j in range(max(split, i + 1), len(sets)):
+            assert got[i, j - split] == len(np.intersect1d(sets[i], sets[j]))
+
+
 def test_jaccard_defined_cases(spark):
     text = "a b c d e f g h i j"
     rows = [(3, text), (1, text), (1, text), (None, text), (None, None)]
