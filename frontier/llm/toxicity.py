@@ -1,7 +1,7 @@
 """Toxicity by non-negative positive-unlabelled learning.
 
-Confirmed toxic documents are the positives; every other text is unlabelled and may be
-toxic as well. With class prior p the risk of a classifier is
+Confirmed toxic documents are the positives; the unlabelled texts are drawn from all
+documents alike, confirmed ones included, as the risk estimate asks for. With class prior p the risk of a classifier is
 
     p * R+(positives as toxic) + max(0, R-(unlabelled as clean) - p * R-(positives as clean))
 
@@ -50,21 +50,16 @@ def document_features(kit: Subwords, batch: pa.RecordBatch, text: int):
 
 
 def count_features(batches):
-    """(label, text) -> how many unlabelled and how many positive texts hold each feature, one packed row a partition."""
-    kit, held = Subwords(LENGTHS, BUCKETS), np.zeros((2, BUCKETS + 1), np.int32)
+    """(label, text) -> (feature, clear, positive): how many unlabelled and positive texts of a partition hold each feature it met."""
+    kit, held, any_text = Subwords(LENGTHS, BUCKETS), np.zeros((2, BUCKETS), np.int64), False
     for batch in slices(batches, 1, 1_000_000):
         for label, (found, _) in zip(batch.column(0).to_pylist(), document_features(kit, batch, 1)):
             held[label, found] += 1
-            held[label, BUCKETS] += 1
-    yield pa.RecordBatch.from_arrays([pa.array([held.tobytes()], pa.binary())], names=["part"])
-
-
-def add_counts(batches):
-    held = np.zeros((2, BUCKETS + 1), np.int32)
-    for batch in batches:
-        for part in batch.column(0):
-            held += np.frombuffer(part.as_py(), np.int32).reshape(held.shape)
-    yield pa.RecordBatch.from_arrays([pa.array([held.tobytes()], pa.binary())], names=["part"])
+            any_text = True
+    met = np.flatnonzero(held.any(axis=0)) if any_text else np.zeros(0, np.int64)
+    for at in range(0, len(met), 50_000):
+        part = met[at : at + 50_000]
+        yield pa.RecordBatch.from_arrays([pa.array(part), pa.array(held[0, part]), pa.array(held[1, part])], names=["feature", "clear", "positive"])
 
 
 def sparse_rows(keep):
@@ -86,35 +81,45 @@ def sparse_rows(keep):
     return work
 
 
-def chosen_features(held: np.ndarray, most: int, floor: float) -> np.ndarray:
-    """Features whose presence sets the positives apart from the unlabelled, by a two-proportion z score."""
-    down, up = held[:, :-1].astype(float)
-    n0, n1 = np.maximum(held[:, -1], 1)
+def chosen_features(feature: np.ndarray, down: np.ndarray, up: np.ndarray, n0: int, n1: int, most: int, floor: float) -> np.ndarray:
+    """Features whose presence sets the `n1` positives apart from the `n0` unlabelled, by a two-proportion z score."""
+    n0, n1 = max(n0, 1), max(n1, 1)
     rate = (up + down) / (n1 + n0)
     z = (up / n1 - down / n0) / np.sqrt(np.maximum(rate * (1 - rate), 1e-12) * (1 / n1 + 1 / n0))
     keep = np.flatnonzero((z > floor) & (up >= 3))
-    return np.sort(keep[np.argsort(-z[keep], kind="stable")[:most]])
+    return np.sort(feature[keep[np.lexsort((feature[keep], -z[keep]))[:most]]])
 
 
-def train(label, rows, at, counts, size: int, prior: float, steps: int = 400, rate: float = 0.03, decay: float = 1e-4):
-    """(weights, bias) minimising the non-negative risk with the sigmoid loss, by Adam on the full sample."""
-    value = np.log1p(counts)
+def risk(score: np.ndarray, label: np.ndarray, prior: float) -> tuple[float, float, np.ndarray]:
+    """(weighted risk on positives, corrected risk on clean text, slope by score) with the logistic loss.
+
+    The slope is that of the sum of both while the clean part is not negative, and
+    against the clean part alone otherwise.
+    """
     positive, unlabelled = label == 1, label == 0
     n1, n0 = max(1, positive.sum()), max(1, unlabelled.sum())
+    p = 1 / (1 + np.exp(-np.clip(score, -30, 30)))
+    as_clean = np.logaddexp(0, score)  # the loss as clean; as toxic it is less by the score
+    clean = as_clean[unlabelled].sum() / n0 - prior * as_clean[positive].sum() / n1
+    slope = np.zeros(len(label))
+    if clean >= 0:
+        slope[positive] = -prior / n1
+        slope[unlabelled] = p[unlabelled] / n0
+    else:
+        slope[positive] = prior * p[positive] / n1
+        slope[unlabelled] = -p[unlabelled] / n0
+    return prior * (as_clean - score)[positive].sum() / n1, clean, slope
+
+
+def train(label, rows, at, counts, size: int, prior: float, steps: int = 400, rate: float = 0.03, penalty: float = 0.3):
+    """(weights, bias) minimising the non-negative risk with the logistic loss, by Adam on the full sample; weights decay the less, the more positives there are."""
+    decay = penalty / max(1, (label == 1).sum())
+    value = np.log1p(counts)
     w, b = np.zeros(size), -1.0
     m, v = np.zeros(size + 1), np.zeros(size + 1)
     for step in range(1, steps + 1):
         s = np.bincount(rows, value * w[at], minlength=len(label)) + b
-        p = 1 / (1 + np.exp(-np.clip(s, -30, 30)))
-        slope = p * (1 - p)  # of the sigmoid loss: 1 - p as toxic, p as clean
-        clean = p[unlabelled].sum() / n0 - prior * p[positive].sum() / n1
-        grad = np.zeros(len(label))
-        if clean >= 0:
-            grad[positive] = -2 * prior * slope[positive] / n1
-            grad[unlabelled] = slope[unlabelled] / n0
-        else:
-            grad[positive] = prior * slope[positive] / n1
-            grad[unlabelled] = -slope[unlabelled] / n0
+        _, _, grad = risk(s, label, prior)
         g = np.append(np.bincount(at, value * grad[rows], minlength=size) + decay * w, grad.sum())
         m, v = 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
         move = rate * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
@@ -148,12 +153,12 @@ def scorer(keep, weights, bias):
     return work
 
 
-def toxicity_scores(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int = 5, rest: int = 0, positives: int = 3000, unlabelled: int = 6000, most: int = 20_000, floor: float = 7.0) -> DataFrame:
+def toxicity_scores(docs: DataFrame, labels: DataFrame, label: str = "toxic", folds: int = 5, rest: int = 0, positives: int = 3000, unlabelled: int = 6000, most: int = 20_000, floor: float = 5.0) -> DataFrame:
     """doc_id, held_out, score (0 to 1), predicted (score >= 0.5) of every row of `docs` (doc_id, text).
 
     Learns from confirmed toxic documents whose crc32(doc_id as text) modulo `folds` is not `rest`
-    and from unlabelled text of the same rows. `positives` and `unlabelled` bound the sample (fixed
-    by a hash of the id); at most `most` features with a z score over `floor` carry weight; the class prior is the toxic share among all labelled rows it may use.
+    and from unlabelled text drawn from all rows of those folds. `positives` and `unlabelled` bound the
+    sample (fixed by a hash of the id); at most `most` features with a z score over `floor` carry weight; the class prior is the toxic share among all labelled rows it may use.
 
     Defined cases: null and empty texts get the score of a text without words; a null doc_id is
     scored, never learnt from; repeated rows are scored each; without positives every score is 0;
@@ -169,14 +174,15 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, label: str = "toxic", fo
     if not sums.n or not sums.pos:
         return texts.select("doc_id", marked, F.lit(0.0).alias("score"), F.lit(0).alias("predicted"))
     confirmed = known.where("label = 1").where(share_below(F.col("doc_id"), positives / sums.pos)).select("doc_id", F.lit(1).alias("label"))
-    others = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where(allowed).where(share_below(F.col("doc_id"), unlabelled / max(1, total))).distinct()
-    others = others.join(known.where("label = 1"), "doc_id", "left_anti").select("doc_id", F.lit(0).alias("label"))
-    picked = materialize(confirmed.unionByName(others), "toxicity-sample")
-    # bounded by the two parameters, so the ids may be sent to every task
-    sample = texts.join(F.broadcast(picked), "doc_id").select("label", "text")
-    parts = sample.mapInArrow(count_features, "part binary").repartition(4).mapInArrow(add_counts, "part binary")
-    held = sum(np.frombuffer(r.part, np.int32).reshape(2, BUCKETS + 1) for r in parts.toLocalIterator())
-    keep = chosen_features(held, most, floor)
+    drawn = docs.select(F.col("doc_id").cast("long").alias("doc_id")).where(allowed).where(share_below(F.hash("doc_id"), unlabelled / max(1, total)))
+    picked = materialize(confirmed.unionByName(drawn.distinct().withColumn("label", F.lit(0))), "toxicity-sample")
+    # bounded by the two parameters, so the ids may be sent to every task, and the texts kept once for two passes
+    sample = materialize(texts.join(F.broadcast(picked), "doc_id").select("label", "text"), "toxicity-texts")
+    counts = sample.mapInArrow(count_features, "feature long, clear long, positive long").groupBy("feature").agg(F.sum("clear").alias("clear"), F.sum("positive").alias("positive"))
+    # at most one row per feature bucket
+    held = counts.where("positive >= 3").toPandas()
+    sizes = {r["label"]: r["count"] for r in sample.groupBy("label").count().collect()}
+    keep = chosen_features(held["feature"].to_numpy(np.int64), held["clear"].to_numpy(float), held["positive"].to_numpy(float), sizes.get(0, 0), sizes.get(1, 0), most, floor)
     got = sample.mapInArrow(sparse_rows(keep), "label int, ids array<int>, counts array<int>").toArrow()
     column = got["ids"].combine_chunks()
     mark = got["label"].to_numpy()
