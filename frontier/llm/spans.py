@@ -73,7 +73,7 @@ def span_hashes(hashes, doc, begin, sentences: int, words: int):
 
 
 def announce(sentences: int, words: int):
-    """Texts -> one row per span: two hashes, document, first sentence, number of sentences."""
+    """(doc_id, text, body) -> one row per span: two hashes, document, hash of its text, first sentence, number of sentences."""
 
     def work(batches):
         cutter = SentenceCutter()
@@ -82,9 +82,10 @@ def announce(sentences: int, words: int):
             _, _, hashes, doc, begin = cutter.cut(data, bounds)
             at, k, h1, h2 = span_hashes(hashes, doc, begin, sentences, words)
             own = np.searchsorted(doc, doc[at])  # first sentence of the document
+            of = pa.array(doc[at])
             yield pa.RecordBatch.from_arrays(
-                [pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), batch.column(0).take(pa.array(doc[at])), pa.array((at - own).astype(np.int32)), pa.array(k.astype(np.int8))],
-                names=["h1", "h2", "doc_id", "at", "k"],
+                [pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64)), batch.column(0).take(of), batch.column(2).take(of), pa.array((at - own).astype(np.int32)), pa.array(k.astype(np.int8))],
+                names=["h1", "h2", "doc_id", "body", "at", "k"],
             )
 
     return work
@@ -124,17 +125,23 @@ def remove(batches):
         )
 
 
+def bodies(docs: DataFrame) -> DataFrame:
+    """doc_id, text and a hash of the text: rows repeating a doc_id with another text are other documents."""
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return texts.withColumn("body", F.xxhash64("text"))
+
+
 def repeated_spans(docs: DataFrame, sentences: int = 3, words: int = 25) -> DataFrame:
-    """(doc_id, at, k, first_id): every place of a span that also stands earlier, in order of doc_id and position."""
+    """(doc_id, body, at, k, first_id): every place of a span that also stands earlier, in order of doc_id, text hash and position."""
     small_batches(docs.sparkSession)
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).where("doc_id is not null")
-    spans = texts.mapInArrow(announce(sentences, words), "h1 long, h2 long, doc_id long, at int, k byte")
+    spans = bodies(docs).where("doc_id is not null").mapInArrow(announce(sentences, words), "h1 long, h2 long, doc_id long, body long, at int, k byte")
     spans = materialize(spans, "spans")
-    first = spans.groupBy("h1", "h2", "k").agg(F.min(F.struct("doc_id", "at")).alias("first"), F.max(F.struct("doc_id", "at")).alias("last")).where("first <> last")
+    place = F.struct("doc_id", "body", "at")
+    first = spans.groupBy("h1", "h2", "k").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last")
     # a table of its own, so that the join deals both sides anew and a hot span can be split over tasks
     first = materialize(first.select("h1", "h2", "k", "first"), "span-firsts")
     found = spans.join(first, ["h1", "h2", "k"])
-    return found.where("doc_id <> first.doc_id or at <> first.at").select("doc_id", "at", "k", F.col("first.doc_id").alias("first_id"))
+    return found.where("doc_id <> first.doc_id or body <> first.body or at <> first.at").select("doc_id", "body", "at", "k", F.col("first.doc_id").alias("first_id"))
 
 
 def drop_repeated_spans(docs: DataFrame, sentences: int = 3, words: int = 25) -> DataFrame:
@@ -144,14 +151,14 @@ def drop_repeated_spans(docs: DataFrame, sentences: int = 3, words: int = 25) ->
     text; others are ignored.
 
     Defined cases: a null or empty text has no sentences and comes back unchanged; a null doc_id takes
-    no part and comes back unchanged; rows repeating a doc_id are taken as one document that repeats
-    itself sentence by sentence position, so equal rows do not empty each other; a text whose
-    sentences all repeat earlier ones comes back empty; an empty table gives no rows.
+    no part and comes back unchanged; rows repeating both doc_id and text are one document, so they do not
+    empty each other and come back alike; rows repeating a doc_id with another text are documents of their
+    own, in the order of a hash of the text; a text whose sentences all repeat earlier ones comes back
+    empty; an empty table gives no rows.
     """
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    found = repeated_spans(docs, sentences, words).groupBy("doc_id", "at", "k").agg(F.min("first_id").alias("first_id"))
-    cuts = materialize(found.groupBy("doc_id").agg(F.collect_list(F.struct("at", "k")).alias("cuts"), F.sort_array(F.collect_set("first_id")).alias("first_ids")), "span-cuts")
-    joined = texts.join(cuts, "doc_id", "left")
+    found = repeated_spans(docs, sentences, words).groupBy("doc_id", "body", "at", "k").agg(F.min("first_id").alias("first_id"))
+    cuts = found.groupBy("doc_id", "body").agg(F.collect_list(F.struct("at", "k")).alias("cuts"), F.sort_array(F.collect_set("first_id")).alias("first_ids"))
+    joined = bodies(docs).join(materialize(cuts, "span-cuts"), ["doc_id", "body"], "left")
     cleaned = joined.select("doc_id", "text", F.col("cuts").cast("array<struct<at:int,k:int>>").alias("cuts"), "first_ids")
     schema = "doc_id long, n_sentences long, n_removed long, n_words_removed long, text string, first_ids array<long>"
     return cleaned.mapInArrow(remove, schema)
