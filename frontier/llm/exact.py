@@ -69,27 +69,40 @@ class DigestIndex:
         fresh = batch.select("digest", F.col("best.id").alias("keep_id"), (-F.col("best.chars")).alias("keep_chars"), "group_size")
         fresh = fresh.join(self.rows().select("digest").hint("merge"), "digest", "left_anti")
         self._append(materialize(fresh, "exact-fresh"))
-        index = self.rows().select("digest", "keep_id", "group_size")
-        return found.join(index, "digest").select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), F.col("digest").alias("text_sha256"))
+        index = self.rows().select("digest", "keep_id", "keep_chars", "group_size")
+        kept = F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("chars") == F.col("keep_chars"))
+        return found.join(index, "digest").select("doc_id", "keep_id", "group_size", kept.alias("kept"), F.col("digest").alias("text_sha256"))
 
 
 def exact_groups(docs: DataFrame, buckets: int = 64) -> DataFrame:
     """One row per row of `docs` (doc_id, text; other columns ignored), through an index of its own.
 
     Texts are equal when identical after deleting ASCII white space; null counts as empty.
-    Ties in length go to the smallest doc_id; a null doc_id loses every tie. Rows repeating
-    both doc_id and text are the same document: each is returned and carries the same
-    decision. An empty table gives no rows.
+    Ties in length go to the smallest doc_id; a null doc_id loses every tie. Of rows repeating a
+    doc_id only those of the greatest length are kept; rows that repeat doc_id and length as well
+    are the same document: each is returned and carries the same decision (drop_copies leaves one
+    of them). An empty table gives no rows.
     """
     spark = docs.sparkSession
     return DigestIndex(spark, shared_path(spark, "digest-index"), buckets).add(docs)
 
 
 def drop_copies(docs: DataFrame, buckets: int = 64) -> DataFrame:
-    """The rows of `docs` that stay; columns unchanged. Rows repeating an id with another text are judged by text."""
-    lost = exact_groups(docs, buckets).where("not kept").select("doc_id", "text_sha256").distinct()
-    return docs.join(
-        materialize(lost, "exact-lost").withColumnsRenamed({"doc_id": "_lost_id", "text_sha256": "_lost_sha"}),
-        (F.col("_lost_id") == docs["doc_id"]) & (F.col("_lost_sha") == F.sha2(F.encode(normalised(docs["text"]), "utf-8"), 256)),
-        "left_anti",
-    )
+    """One row of `docs` for each distinct text; columns unchanged.
+
+    It is the row that exact_groups() keeps; of several such rows (equal in text, doc_id, null ids
+    included, and length) any one. Null and empty texts are one text.
+    """
+    # the digests are known by now, so the kept rows are counted per digest without their texts
+    spark = docs.sparkSession
+    index = DigestIndex(spark, shared_path(spark, "digest-index"), buckets)
+    kept = index.add(docs).where("kept").groupBy("text_sha256").agg(F.count(F.lit(1)).alias("_rows"))
+    held = index.rows().select(F.col("digest").alias("text_sha256"), F.col("keep_id").alias("_keep"), F.col("keep_chars").alias("_keep_chars"))
+    stays = materialize(held.join(kept, "text_sha256").withColumnRenamed("text_sha256", "_sha"), "exact-kept")
+    chars = F.length(F.coalesce(docs["text"].cast("string"), F.lit("")))
+    marked = docs.withColumns({"_sha_own": F.sha2(F.encode(normalised(docs["text"]), "utf-8"), 256), "_id_own": docs["doc_id"].cast("long"), "_chars_own": chars})
+    found = marked.join(stays, (F.col("_sha_own") == F.col("_sha")) & F.col("_id_own").eqNullSafe(F.col("_keep")))
+    # rows of the kept id that are shorter than its longest go as well; both cases are rare, so only those groups are dealt anew
+    alone = found.where("_rows = 1 and _chars_own = _keep_chars")
+    again = found.where("_rows > 1 and _chars_own = _keep_chars").dropDuplicates(["_sha"])
+    return alone.unionByName(again).select(*docs.columns)
