@@ -184,5 +184,10 @@ SUMMARY = pa.schema([("conv_id", pa.int64()), ("n_turns", pa.int64()), ("turns_s
 
 
 def read_back(formatted: DataFrame) -> DataFrame:
-    """Digests per conversation of format_chats() output, which is taken in the order it was made."""
-    return formatted.mapInArrow(summarize, READ_BACK)
+    """Digests per conversation of format_chats() output, in whatever order its rows are stored.
+
+    Defined cases: segments with a null conv_id are one conversation; an empty table gives no rows; other
+    columns are ignored. A segment that is missing or stands twice shows in n_turns and the digests.
+    """
+    dealt = formatted.select("conv_id", "segment", "formatted", "loss").repartition("conv_id").sortWithinPartitions("conv_id", "segment")
+    return dealt.select("conv_id", "formatted", "loss").mapInArrow(summarize, READ_BACK)
