@@ -146,9 +146,12 @@ def scan_licences(files: DataFrame, threshold: float = 0.75, whole_words: int |
 
 
 def documents_as_files(docs: DataFrame) -> DataFrame:
-    """(doc_id, path, text): documents laid out as files, by source, hundreds and tens of the id."""
+    """(doc_id, path, text): documents laid out as files, by source, hundreds and tens of the id.
+
+    A null source is the directory `unknown`; a null doc_id has a null path.
+    """
     path = F.concat_ws("/", F.coalesce("source", F.lit("unknown")), F.expr("doc_id div 100"), F.expr("doc_id div 10"), F.col("doc_id"))
-    return docs.select("doc_id", path.alias("path"), "text")
+    return docs.select("doc_id", F.when(F.col("doc_id").isNotNull(), path).alias("path"), "text")
 
 
 def licence_sql(threshold: float = 0.75, whole_words: int = 60, file_words: int = 60) -> str:
