@@ -190,6 +190,22 @@ def test_digest_index_persists_and_appends(spark, tmp_path):
     assert "SortMergeJoin" in plan and "Exchange" not in plan
 
 
+def test_drop_copies_leaves_one_row_a_text(spark):
+    for rows, want in (
+        ([(1, "abc"), (None, "abc"), (None, "abc")], [(1, "abc")]),
+        ([(1, "abc"), (1, "a b c"), (1, "abc")], [(1, "a b c")]),
+        ([(None, "x"), (None, "x"), (None, "x y")], [(None, "x"), (None, "x y")]),
+        ([(2, None), (1, ""), (3, " ")], [(3, " ")]),
+        ([(5, "q r"), (5, "q r"), (5, "q r"), (4, "qr")], [(5, "q r")]),
+    ):
+        got = drop_copies(frame(spark, rows))
+        assert got.columns == ["doc_id", "text", "n", "label"]
+        assert sorted(((r.doc_id, r.text) for r in got.collect()), key=str) == sorted(want, key=str), rows
+    assert drop_copies(frame(spark, [])).count() == 0
+    kept = exact_groups(frame(spark, [(1, "abc"), (1, "a b c"), (None, "abc")])).collect()
+    assert sorted(r.kept for r in kept) == [False, False, True] and {r.group_size for r in kept} == {3}
+
+
 def sentences_of(text):
     """(words, start, end) of each sentence, by the documented rule."""
     out, start = [], None
@@ -216,7 +232,7 @@ def brute_spans(rows, k=3, words=25):
                 if a + n > len(s):
                     break
                 run = tuple(w for g in s[a : a + n] for w in g)
-                if n < k and (len(run) < words or (n > 1 and len(run) - len(s[a + n - 1]) >= words)):
+                if n < k and len(run) < words:
                     continue
                 if first.setdefault((n, run), (i, a)) != (i, a):
                     cover[i] |= set(range(a, a + n))
@@ -234,7 +250,7 @@ def test_spans_equal_brute_force(spark):
     assert kept.text == dict(rows)[0] or kept.n_removed
 
 
-def brute_all_spans(rows, k=3, words=25):
+def brute_all_spans(rows, k=3, words=25, places=False):
     """Removed sentences by document when every run of 1 to k sentences that is k long or holds the words counts."""
     seen, cover = {}, {}
     for i, t in sorted((r for r in rows if r[0] is not None), key=lambda r: r[0]):
@@ -245,7 +261,7 @@ def brute_all_spans(rows, k=3, words=25):
                 run = sum(s[a : a + n], ())
                 if (n == k or len(run) >= words) and seen.setdefault((n, run), (i, a)) != (i, a):
                     cover[i] |= set(range(a, a + n))
-    return {i: len(c) for i, c in cover.items()}
+    return cover if places else {i: len(c) for i, c in cover.items()}
 
 
 @pytest.mark.parametrize("seed", [4, 5])
@@ -253,8 +269,27 @@ def test_all_spans_equal_brute_force(spark, seed):
     rng = random.Random(seed)
     bank = [" ".join(f"s{i}w{j}" for j in range(rng.choice([2, 3, 9, 30]))) + rng.choice([".", "!", "?", '."', "\n"]) for i in range(12)]
     rows = [(i, " ".join(rng.choice(bank) for _ in range(rng.randrange(0, 9)))) for i in range(40)]
-    got = {r.doc_id: r.n_removed for r in drop_repeated_spans(frame(spark, rows)).collect()}
-    assert got == brute_all_spans(rows)
+    got = {r.doc_id: r for r in drop_repeated_spans(frame(spark, rows)).collect()}
+    cover = brute_all_spans(rows, places=True)
+    assert {i: r.n_removed for i, r in got.items()} == {i: len(c) for i, c in cover.items()}
+    for i, text in rows:
+        stay = [" ".join(m.group() for m in g) for k, g in enumerate(sentences_of(text)) if k not in cover[i]]
+        assert got[i].text.split() == " ".join(stay).split()
+
+
+def test_rows_repeating_an_id_are_cut_by_their_own_text(spark):
+    passage = "Here stand ten words that come again and again today. Then some more of them follow. And a third one."
+    rows = [(1, passage), (2, "Alone. " + passage + " Own end."), (2, "Short."), (2, "A b c d. Never seen before in any text. Nor this one."), (3, passage), (3, passage)]
+    got = sorted((r.doc_id, r.n_removed, r.text) for r in drop_repeated_spans(frame(spark, rows)).collect())
+    assert got == [(1, 0, passage), (2, 0, rows[3][1]), (2, 0, "Short."), (2, 3, "Alone. Own end."), (3, 3, ""), (3, 3, "")]
+
+
+def test_very_long_text_and_ties(spark):
+    line = " ".join(f"z{j}" for j in range(30)) + ". "
+    own = "".join(f"Sentence number {i} of the long text with its own words {i * 7}. " for i in range(20_000))
+    rows = [(1, own + line), (2, line + "Own end."), (3, line + line)]
+    got = {r.doc_id: (r.n_sentences, r.n_removed) for r in drop_repeated_spans(frame(spark, rows)).collect()}
+    assert got == {1: (20_001, 0), 2: (2, 1), 3: (2, 2)}
 
 
 @pytest.mark.parametrize("sizes", [(40, 15), (27, 24), (15, 40), (5, 24)])

@@ -46,6 +46,26 @@ def test_chat_segments_order_and_nulls(spark):
     assert chat.format_chats(df.limit(0)).count() == 0
 
 
+def test_read_back_of_stored_segments_in_any_order(spark, tmp_path):
+    rows = [(c, t, "assistant" if t % 2 else "user", f"text {c} {t} " * 5) for c in (1, 2, 3, None) for t in range(30)]
+    made = chat.format_chats(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"), 200)
+    made.repartition(7).sortWithinPartitions(F.desc("segment")).write.parquet(f"{tmp_path}/segments")
+    stored = spark.read.parquet(f"{tmp_path}/segments")
+    assert stored.count() > 30
+    key = lambda df: sorted(map(str, df.collect()))
+    assert key(chat.read_back(stored)) == key(chat.read_back(made)) and chat.read_back(stored).count() == 4
+
+
+def test_documents_without_id_or_source_as_files(spark):
+    from frontier.llm.licenses import documents_as_files
+
+    docs = spark.createDataFrame([(7, "web", "Released under the MIT License."), (None, "web", "Released under the MIT License."), (8, None, "x"), (None, None, None)], "doc_id long, source string, text string")
+    files = documents_as_files(docs)
+    assert {(r.doc_id, r.path) for r in files.collect()} == {(7, "web/0/0/7"), (None, None), (8, "unknown/0/0/8")}
+    got = sorted((r.path or "", r.via) for r in scan_licences(files).collect())
+    assert got == [("", "none"), ("", "none"), ("unknown/0/0/8", "none"), ("web/0/0/7", "notice")]
+
+
 @pytest.fixture(scope="module")
 def lattice():
     return pieces.Lattice(pieces.load_model(MODEL))
@@ -150,14 +170,90 @@ def test_models_on_held_out_documents(spark):
     tested = quality.where("held_out").join(labels, "doc_id")
     assert tested.where("predicted = quality").count() >= 0.97 * tested.count()
     assert quality.where(F.col("held_out") != held("doc_id", 3, 1)).count() == 0
-    toxic = toxicity_scores(docs, labels)
-    tested = toxic.join(labels, "doc_id")
-    assert tested.where("toxic = 0 and predicted = 1").count() <= 0.02 * tested.where("toxic = 0").count()
-    assert tested.where("toxic = 1 and predicted = 1").count() >= 0.5 * tested.where("toxic = 1").count()
     tongue = languages(docs).join(docs.select("doc_id", "lang"), "doc_id").where("held_out")
     assert tongue.where("lang = lang_pred").count() >= 0.98 * tongue.count()
 
 
+def test_toxicity_on_held_out_documents(spark):
+    sf = SMALL.replace("0.001", "0.1")
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    tested = toxicity_scores(docs, labels).where("held_out").join(labels, "doc_id").select("toxic", "predicted").toPandas()
+    assert (tested.predicted[tested.toxic == 1]).mean() >= 0.9
+    assert (tested.predicted[tested.toxic == 0]).mean() <= 0.01
+
+
+def test_toxicity_risk_and_its_slope():
+    """The slope is the derivative of the estimate, or against the clean part while that is negative."""
+    import numpy as np
+
+    from frontier.llm.toxicity import risk
+
+    rng = np.random.default_rng(0)
+    label = (rng.random(40) < 0.4).astype(int)
+    for shift, prior in ((0.0, 0.1), (-3.0, 0.1), (0.0, 0.9), (2.0, 0.6)):
+        score = rng.normal(size=40) + np.where(label == 1, shift, -shift)
+        up, clean, slope = risk(score, label, prior)
+        toxic, spared = np.log1p(np.exp(-score)), np.log1p(np.exp(score))
+        assert np.isclose(up, prior * toxic[label == 1].mean()) and np.isclose(clean, spared[label == 0].mean() - prior * spared[label == 1].mean())
+        for i in range(40):
+            step = np.zeros(40)
+            step[i] = 1e-5
+            (u1, c1, _), (u0, c0, _) = risk(score + step, label, prior), risk(score - step, label, prior)
+            want = (u1 + c1 - u0 - c0) / 2e-5 if clean >= 0 else (c0 - c1) / 2e-5
+            assert np.isclose(slope[i], want, atol=1e-8)
+    assert risk(np.array([9.0, -9.0]), np.array([1, 0]), 0.9)[1] < 0
+
+
+def naive_features(word, kit):
+    """Feature numbers of a lower-cased word by plain integers: the word itself and its byte n-grams with borders."""
+    import numpy as np
+
+    from frontier.llm.textkit import mix
+
+    one = lambda x: int(mix(np.array([x % 2**64], np.uint64))[0])
+    codes = [int(c) for c in kit.scanner.codes]
+    raw = word.encode()
+    base, total, power = 0xD1342543DE82EF95, 0, 1
+    for c in raw:
+        total, power = (total + codes[c] * power) % 2**64, power * base % 2**64
+    found = [one(one(total + len(raw)) + 77) % int(kit.buckets)]
+    padded = [0x5851F42D4C957F2D, *(codes[c] for c in raw), 0x5851F42D4C957F2D]
+    for n in kit.lengths:
+        for a in range(len(padded) - n + 1):
+            rolled = 0
+            for c in padded[a : a + n]:
+                rolled = (rolled * 0x9FB21C651E98DF25 + c) % 2**64
+            found.append(one(rolled + n) % int(kit.buckets))
+    return found
+
+
+def test_toxicity_scores_equal_plain_python():
+    import math
+
+    import numpy as np
+    import pyarrow as pa
+
+    from frontier.llm.subword import Subwords
+    from frontier.llm.toxicity import BUCKETS, LENGTHS, scorer
+
+    texts = ["Some words and SOME words again", None, "", "été naïve words, clown!", "x " * 50 + "longerword", "&&&"]
+    kit = Subwords(LENGTHS, BUCKETS)
+    words = [sorted({w.lower() for w in re.findall(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+", t or "")}) for t in texts]
+    every = sorted({f for ws in words for w in ws for f in naive_features(w, kit)})
+    keep = np.array(every[::2])
+    weights = np.random.default_rng(1).normal(size=len(keep))
+    weight = dict(zip(keep.tolist(), weights.tolist()))
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(texts))), pa.array([False] * len(texts)), pa.array(texts, pa.string())], names=["doc_id", "held_out", "text"])
+    got = [x for out in scorer(keep, weights, -0.25)([batch]) for x in out.column("score").to_pylist()]
+    for ws, score in zip(words, got):
+        count = {}
+        for w in ws:
+            for f in set(naive_features(w, kit)):
+                count[f] = count.get(f, 0) + 1
+        s = -0.25 + sum(math.log1p(n) * weight.get(f, 0.0) for f, n in count.items())
+        assert math.isclose(score, 1 / (1 + math.exp(-s)), rel_tol=1e-9)
+
+
 def test_models_defined_cases(spark):
     rows = [(1, None, "en"), (2, "", "en"), (3, "123 !!", "en"), (None, "some words", "en"), (4, "some words", None), (4, "some words", None)]
     docs = spark.createDataFrame([(*r, 1) for r in rows], "doc_id long, text string, lang string, score long")
