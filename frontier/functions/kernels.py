@@ -14,6 +14,7 @@ import pyarrow as pa
 from pyspark import cloudpickle
 
 BLOCK = 2048
+FRONT = 64  # rows at the head of a self-organising window that every block meets first
 
 
 def ship(name: str) -> None:
@@ -93,6 +94,13 @@ def local_frontier(keys: np.ndarray) -> np.ndarray:
     return window
 
 
+def _winners(rows: np.ndarray, window: np.ndarray) -> np.ndarray:
+    """Place of the window row that beats most of a few of the rows (one or none)."""
+    some = rows[:64]
+    beats = ((window[None] <= some[:, None]).all(axis=2) & (window[None] < some[:, None]).any(axis=2)).sum(axis=0)
+    return np.array([int(beats.argmax())]) if len(beats) and beats.max() else np.zeros(0, np.int64)
+
+
 def window_scan(batches: Iterator[np.ndarray], d: int, window_rows: int, self_organise: bool = True, counter: dict | None = None) -> np.ndarray:
     """Rows streamed against a bounded window; what does not fit waits for another pass.
 
@@ -115,7 +123,21 @@ def window_scan(batches: Iterator[np.ndarray], d: int, window_rows: int, self_or
             for a in range(0, len(block), BLOCK):
                 rows = distinct_rows(block[a : a + BLOCK])
                 counter["tests"] = counter.get("tests", 0) + len(rows) * len(window)
-                rows = rows[~dominated_mask(rows, window)]
+                if self_organise and len(window):
+                    # the front of the window is met first; who wins there moves ahead of who does not
+                    beats = (window[None, :FRONT] <= rows[:, None]).all(axis=2) & (window[None, :FRONT] < rows[:, None]).any(axis=2)
+                    wins = np.zeros(len(window), np.int64)
+                    wins[: beats.shape[1]] = beats.sum(axis=0)
+                    rows = rows[~beats.any(axis=1)]
+                rows, rest = rows[~dominated_mask(rows, window[FRONT:] if self_organise else window)], rows
+                if self_organise and len(window):
+                    lead = window[FRONT:][_winners(rest, window[FRONT:])] if len(rest) > len(rows) else None
+                    order = np.argsort(-wins, kind="stable")
+                    window, entered = window[order], entered[order]
+                    if lead is not None and len(lead):
+                        at = np.flatnonzero((window == lead[0]).all(axis=1))
+                        order = np.concatenate([at, np.delete(np.arange(len(window)), at)])
+                        window, entered = window[order], entered[order]
                 rows = rows[~dominated_mask(rows, rows)]
                 if len(rows) and len(window):
                     same = (rows[:, None, :] == window[None, :, :]).all(axis=2).any(axis=1)
@@ -124,9 +146,6 @@ def window_scan(batches: Iterator[np.ndarray], d: int, window_rows: int, self_or
                     continue
                 lost = dominated_mask(window, rows)
                 window, entered = window[~lost], entered[~lost]
-                if self_organise and len(window):
-                    order = np.argsort(window.sum(axis=1), kind="stable")  # strongest rows are met first
-                    window, entered = window[order], entered[order]
                 clock += 1
                 room = max(0, window_rows - len(window))
                 window = np.concatenate([window, rows[:room]])

@@ -243,6 +243,20 @@ class Custom(Distance):
         return self.function(x)
 
 
+def distance_name(f: Distance) -> list | None:
+    """A distance as its kind and parameters, for distance_from(); None for a user's function."""
+    if isinstance(f, Custom):
+        return None
+    return [type(f).__name__, *(list(v) if isinstance(v, tuple) else v for v in vars(f).values())]
+
+
+def distance_from(name: list | None) -> Distance:
+    if name is None:
+        raise ValueError("a Custom distance is not saved: give it again")
+    kind = {k.__name__: k for k in (Sum, WeightedSum, Euclid, Lp, MaxNorm, OneDim)}[name[0]]
+    return kind(*(tuple(v) if isinstance(v, list) else v for v in name[1:]))
+
+
 def _add(parts: list):
     out = parts[0]
     for p in parts[1:]:

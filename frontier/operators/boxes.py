@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import bisect
 import itertools
 from collections.abc import Sequence
 from dataclasses import dataclass, field
@@ -13,6 +14,7 @@ from pyspark.sql import functions as F
 from frontier.functions.prefs import PreferenceSpec, literal
 
 INF = float("inf")
+SLOTS = 64  # boxes in a block of the worklist
 _numbers = itertools.count(1)
 
 
@@ -132,20 +134,29 @@ def _thin(frames):
         yield pd.DataFrame({"box_id": ids, "hi": list(corners), "lost": False})
 
 
-def drop_covered_df(boxes: DataFrame) -> DataFrame:
+def drop_covered_df(boxes: DataFrame, ranges: int = 32) -> DataFrame:
+    from frontier.operators.points import materialize
+
     """Boxes (box_id, hi) not inside another one; of equal boxes the smallest id stays.
 
     A covering box has an upper corner at least as high in the first dimension, so the table is met
-    in ranges of that bound: rivals go to their own range and all lower ones, a bounded number.
+    in `ranges` quantile ranges of that bound: rivals go to their own range and all lower ones.
     Covering is transitive, so each partition first drops what it covers itself, and only the rest meets.
     """
+    from frontier.operators.points import materialize
+
     thin = boxes.select(F.col("box_id").cast("long").alias("box_id"), F.col("hi").cast("array<double>").alias("hi")).mapInPandas(_thin, "box_id long, hi array<double>, lost boolean")
+    thin = materialize(thin, "thin-boxes")
     first = F.element_at("hi", 1)
-    ranked = thin.where("not lost").withColumn("_r", F.least(F.lit(15), F.floor(F.coalesce(F.log2(F.greatest(first, F.lit(0.0)) + 1), F.lit(15.0)))).cast("int"))
-    rivals = ranked.select(F.col("box_id").alias("other"), F.col("hi").alias("high"), F.explode(F.sequence(F.lit(0), F.greatest(F.lit(0), F.col("_r")))).alias("_r"))
+    cuts = sorted({c for c in thin.where("not lost").agg(F.percentile_approx(first, [i / ranges for i in range(1, ranges)], 10_000)).first()[0] or [] if c is not None and c != INF})
+    above = F.lit(0)
+    for c in cuts:
+        above = above + F.when(first > F.lit(c), 1).otherwise(0)
+    ranked = thin.where("not lost").withColumn("_r", above)
+    rivals = ranked.select(F.col("box_id").alias("other"), F.col("hi").alias("high"), F.explode(F.sequence(F.lit(0), F.col("_r"))).alias("_r"))
     at_least = F.forall(F.zip_with("high", "hi", lambda a, b: a >= b), lambda x: x)
     equal = F.col("high") == F.col("hi")
-    lost = ranked.withColumn("_r", F.greatest(F.lit(0), "_r")).join(rivals, "_r").where(at_least & (F.col("other") != F.col("box_id")) & (~equal | (F.col("other") < F.col("box_id"))))
+    lost = ranked.join(rivals, "_r").where(at_least & (F.col("other") != F.col("box_id")) & (~equal | (F.col("other") < F.col("box_id"))))
     gone = lost.select("box_id").union(thin.where("lost").select("box_id")).distinct()
     return boxes.join(gone, "box_id", "left_anti")
 
@@ -153,9 +164,11 @@ def drop_covered_df(boxes: DataFrame) -> DataFrame:
 class Worklist:
     """Live boxes in order of arrival, with their corners as a matrix for containment tests.
 
-    order: fifo, lifo, best (nearest lower bound of the corner sum), random. index: none, sorted
-    (corners sorted by the first bound narrow the containment test) or blocks (tests stop at blocks
-    whose highest corner is too low). Boxes beyond `spill_after` wait in a table of the shared folder.
+    order: fifo, lifo, best (nearest lower bound of the corner sum), random. index: none, sorted (a
+    list by the first bound, kept in order as boxes come and go) or blocks (the highest corner of every 64
+    boxes, raised as boxes come; blocks too low are passed over). Boxes beyond `spill_after` wait in
+    tables of the shared folder; a table comes back when its turn comes or when its highest corner
+    lies above a hit.
     """
 
     def __init__(self, order: str = "fifo", spill_after: int | None = None, index: str = "none", seed: int = 1, spark=None):
@@ -166,7 +179,9 @@ class Worklist:
         self.slots: list[Box | None] = []
         self.matrix = np.zeros((0, 0))
         self.alive = np.zeros(0, bool)
-        self.parked: list = []
+        self.parked: list = []  # (path, number of boxes, highest corner)
+        self.by_first: list[tuple[float, int]] = []  # index "sorted": (first bound, box number)
+        self.tops = np.zeros((0, 0))  # index "blocks": highest corner of each block of rows
         self.first: list[int] = []
         self.peak = 0
         self.tests = 0
@@ -187,6 +202,14 @@ class Worklist:
         self.slots.append(b)
         self.rows_at[b.number] = n
         self.live[b.number] = b
+        if self.index == "sorted":
+            bisect.insort(self.by_first, (b.hi[0], b.number))
+        elif self.index == "blocks":
+            if n // SLOTS >= len(self.tops):
+                grown = np.full((max(8, 2 * len(self.tops)), len(b.hi)), -INF)
+                grown[: len(self.tops)] = self.tops if len(self.tops) else grown[:0]
+                self.tops = grown
+            self.tops[n // SLOTS] = np.maximum(self.tops[n // SLOTS], b.hi)
 
     def _drop(self, number: int) -> Box | None:
         b = self.live.pop(number, None)
@@ -194,6 +217,8 @@ class Worklist:
             row = self.rows_at.pop(number)
             self.alive[row] = False
             self.slots[row] = None
+            if self.index == "sorted":
+                del self.by_first[bisect.bisect_left(self.by_first, (b.hi[0], number))]
             if len(self.slots) > 2 * len(self.live) + 64:
                 self._pack()
         return b
@@ -202,6 +227,7 @@ class Worklist:
         """Rebuild the corner matrix without dead rows."""
         boxes = list(self.live.values())
         self.live, self.rows_at, self.slots, self.alive = {}, {}, [], np.zeros(0, bool)
+        self.by_first, self.tops = [], np.zeros((0, 0))
         for b in boxes:
             self._add(b)
 
@@ -233,26 +259,30 @@ class Worklist:
 
     def containing(self, row: Sequence[float], upto: int | None = None) -> list[Box]:
         """Live boxes that contain the row; with `upto` only among the first so many of the list."""
-        while self.parked:
-            self._unpark()
+        r = np.asarray(row)
+        if upto is None:
+            waiting, self.parked = self.parked, []
+            for p in waiting:
+                if ((r < p[2]) | (p[2] == INF)).all():
+                    self._fetch(p)
+                else:
+                    self.parked.append(p)
         rows = np.flatnonzero(self.alive[: len(self.slots)])[:upto]
         if not len(rows):
             return []
-        hi = self.matrix[rows]
-        r = np.asarray(row)
-        if self.index == "sorted":
-            order = np.argsort(hi[:, 0], kind="stable")
-            start = int(np.searchsorted(hi[order, 0], r[0], "right"))
-            near = np.sort(order[start:]) if r[0] != INF else np.arange(len(hi))
+        if self.index == "sorted" and r[0] != INF:
+            near = np.array(sorted(self.rows_at[n] for _, n in self.by_first[bisect.bisect_right(self.by_first, (float(r[0]), INF)) :]), np.int64)
+            near = near[near <= rows[-1]]
         elif self.index == "blocks":
-            size = 64
-            tops = [hi[a : a + size].max(axis=0) for a in range(0, len(hi), size)]
-            near = np.concatenate([np.arange(k * size, min(len(hi), (k + 1) * size)) for k, t in enumerate(tops) if ((r < t) | (t == INF)).all()] or [np.zeros(0, np.int64)])
+            tops = self.tops[: -(-len(self.slots) // SLOTS)]
+            high = ((r < tops) | (tops == INF)).all(axis=1)
+            near = rows[high[rows // SLOTS]]
         else:
-            near = np.arange(len(hi))
+            near = rows
+        hi = self.matrix[near]
         self.tests += len(near)
-        hit = near[((r < hi[near]) | ((hi[near] == INF) & (r == INF))).all(axis=1)]
-        found = [self.slots[rows[i]] for i in hit]
+        hit = near[((r < hi) | ((hi == INF) & (r == INF))).all(axis=1)] if len(near) else near
+        found = [self.slots[i] for i in hit]
         return [b for b in found if b.lo is None or contains(b, row)]
 
     def remove(self, boxes: Sequence[Box]) -> None:
@@ -320,14 +350,19 @@ class Worklist:
     def _park(self) -> None:
         from frontier.operators.points import shared_path
 
-        away = list(self.live.values())[self.spill_after // 2 :]
-        rows = [self.row_of(b) for b in away]
+        # the part that waits is cut along the first bound, so that the highest corners tell the tables apart
+        away = sorted(list(self.live.values())[self.spill_after // 2 :], key=lambda b: b.hi)
         self.remove(away)
-        path = shared_path(self.spark, "worklist")
-        self.spark.createDataFrame(rows, self.SCHEMA).coalesce(1).write.parquet(path)
-        self.parked.append((path, len(rows)))
+        size = max(1, -(-len(away) // 4))
+        for at in range(0, len(away), size):
+            part = away[at : at + size]
+            path = shared_path(self.spark, "worklist")
+            self.spark.createDataFrame([self.row_of(b) for b in part], self.SCHEMA).coalesce(1).write.parquet(path)
+            self.parked.append((path, len(part), np.max([b.hi for b in part], axis=0)))
 
     def _unpark(self) -> None:
-        path, _ = self.parked.pop(0)
-        for r in self.spark.read.parquet(path).orderBy("number").toLocalIterator():
+        self._fetch(self.parked.pop(0))
+
+    def _fetch(self, parked) -> None:
+        for r in self.spark.read.parquet(parked[0]).orderBy("number").toLocalIterator():
             self._add(self.box_of(r))

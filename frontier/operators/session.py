@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 
 from frontier.functions.kernels import dominated_mask, local_frontier
-from frontier.functions.prefs import Distance, PreferenceSpec, Sum, WeightedSum, fetch, weights_from_click
+from frontier.functions.prefs import Distance, PreferenceSpec, Sum, distance_from, distance_name, fetch, weights_from_click
 from frontier.operators.batch import keys_frame
 from frontier.operators.boxes import Box, Worklist, merge_boxes, related, split, split_orthants, whole
 from frontier.operators.nearest import make_searcher
@@ -83,7 +83,7 @@ class OnlineFrontier:
     def __init__(
         self, df: DataFrame, spec: PreferenceSpec, f: Distance | None = None, dups: str = "split_all", supersede: str = "live", merge: bool = False,
         mix: tuple[str, float] = ("share", 0.2), order: str = "fifo", batch: int = 16, copies: str = "keep", where: str | None = None,
-        worklist_index: str = "none", spill_after: int | None = None, searcher=None, recorder=None, local_values: int = 16_000_000, merges_a_birth: int = 2, seen_limit: int | None = None,
+        worklist_index: str = "none", spill_after: int | None = None, searcher=None, recorder=None, local_values: int = 16_000_000, merges_a_birth: int | None = None, seen_limit: int | None = None,
     ):
         if dups not in ("after", "split_all", "after_merge", "disjoint", "mixed"):
             raise ValueError(f"unknown dups {dups!r}")
@@ -91,7 +91,7 @@ class OnlineFrontier:
             raise ValueError(f"unknown supersede {supersede!r}")
         if spec.diff:
             raise ValueError("use frontier_by() for groups")
-        self.df = df.where(where) if where else df
+        self.df, self.where = df.where(where) if where else df, where
         self.spec, self.dups, self.supersede, self.merge, self.mix = spec, dups, supersede, merge or dups == "after_merge", mix
         self.batch, self.copies, self.recorder, self.merges_a_birth = batch, copies, recorder, merges_a_birth
         self.started = time.perf_counter()
@@ -190,7 +190,7 @@ class OnlineFrontier:
         for c in children:
             key = (c.born_of, c.dim)
             mate = out.get(key) or live.get(key)
-            if c.born_of is None or c.lo is not None or mate is None or related(mate, c) or self.births.get(key, 0) >= self.merges_a_birth:
+            if c.born_of is None or c.lo is not None or mate is None or related(mate, c) or (self.merges_a_birth is not None and self.births.get(key, 0) >= self.merges_a_birth):
                 if key in out:
                     loose.append(c)
                 else:
@@ -263,32 +263,51 @@ class OnlineFrontier:
         }
 
     def save(self, path: str) -> None:
-        """Worklist and points found so far as two tables under `path`."""
+        """Everything the session needs to go on, as tables under `path`: boxes (live and searched), points, options.
+
+        A Custom distance has no name; resume() then needs it again.
+        """
         spark = self.df.sparkSession
-        spark.createDataFrame(self.work.rows(), Worklist.SCHEMA).coalesce(1).write.mode("overwrite").parquet(f"{path}/boxes")
-        spark.createDataFrame([(i, list(h), self.seen.now.get(h, 1)) for i, h in enumerate(self.emitted)], "i long, point array<double>, finds int").coalesce(1).write.mode("overwrite").parquet(f"{path}/hits")
-        options = {"dups": self.dups, "supersede": self.supersede, "merge": self.merge, "mix": self.mix, "order": self.work.order, "batch": self.batch, "copies": self.copies}
-        if isinstance(self.f, WeightedSum):
-            options["weights"] = self.f.weights
-        spark.createDataFrame([(json.dumps(options),)], "options string").coalesce(1).write.mode("overwrite").parquet(f"{path}/options")
+        put = lambda rows, schema, name: spark.createDataFrame(rows, schema).coalesce(1).write.mode("overwrite").parquet(f"{path}/{name}")
+        put([(*r, i) for i, r in enumerate(self.work.rows())], Worklist.SCHEMA + ", place long", "boxes")
+        put([(*Worklist.row_of(b), i) for i, b in enumerate(self.done_boxes)], Worklist.SCHEMA + ", place long", "done")
+        put([(i, list(h), self.seen.now.get(h, 1)) for i, h in enumerate(self.emitted)], "i long, point array<double>, finds int", "hits")
+        put([(list(born), dim, n) for (born, dim), n in self.births.items()], "born array<double>, dim int, n int", "births")
+        options = {
+            "dups": self.dups, "supersede": self.supersede, "merge": self.merge, "mix": self.mix, "order": self.work.order, "batch": self.batch, "copies": self.copies, "where": self.where,
+            "worklist_index": self.work.index, "spill_after": self.work.spill_after, "merges_a_birth": self.merges_a_birth, "seen_limit": self.seen.limit,
+        }
+        state = {"options": options, "distance": distance_name(self.f), "crossed": self.crossed, "empty": self.empty, "first": self.work.first, "rows": [len(self.emitted), *self.lo, *self.hi], "dims": [[str(p.expr), p.goal] for p in self.spec.dims]}
+        put([(json.dumps(state),)], "state string", "state")
 
 
 def _holds(box: Box, hit: tuple[float, ...]) -> bool:
     return all(v < h or h == float("inf") and v == float("inf") for v, h in zip(hit, box.hi))
 
 
-def resume(path: str, df: DataFrame, spec: PreferenceSpec, f: Distance | None = None) -> OnlineFrontier:
-    """The session saved under `path`, going on over the same rows."""
+def resume(path: str, df: DataFrame, spec: PreferenceSpec, f: Distance | None = None, **how) -> OnlineFrontier:
+    """The session saved under `path`, going on over the same rows: with its distance, filter, policies and guards.
+
+    `f` replaces the saved distance, `how` single options. Another preference, or rows with other bounds, are refused.
+    """
     spark = df.sparkSession
-    options = json.loads(spark.read.parquet(f"{path}/options").first().options)
-    weights = options.pop("weights", None)
-    session = OnlineFrontier(df, spec, f or (WeightedSum(tuple(weights)) if weights else None), **{**options, "mix": tuple(options["mix"])})
+    state = json.loads(spark.read.parquet(f"{path}/state").first().state)
+    if state["dims"] != [[str(p.expr), p.goal] for p in spec.dims]:
+        raise ValueError(f"the session was saved for {state['dims']}")
+    f = f or distance_from(state["distance"])
+    session = OnlineFrontier(df, spec, f, **{**state["options"], "mix": tuple(state["options"]["mix"]), **how})
+    if [*session.lo, *session.hi] != state["rows"][1:]:
+        raise ValueError("these are not the rows the session was saved over: their bounds differ")
     session.work.remove(list(session.work.live.values()))
-    boxes = [Worklist.box_of(r) for r in spark.read.parquet(f"{path}/boxes").orderBy("number").toLocalIterator()]
+    load = lambda name, order: spark.read.parquet(f"{path}/{name}").orderBy(order).toLocalIterator()
     # numbers of this process must not meet those of the saved one
-    shift = {b.number: -1 - b.number for b in boxes}
-    session.work.push([Box(b.hi, b.lo, frozenset(shift.get(a, -1 - a) for a in b.ancestors), b.born_of, b.dim, shift[b.number]) for b in boxes])
-    for r in spark.read.parquet(f"{path}/hits").orderBy("i").toLocalIterator():
+    moved = lambda b: Box(b.hi, b.lo, frozenset(-1 - a for a in b.ancestors), b.born_of, b.dim, -1 - b.number)
+    session.work.push([moved(Worklist.box_of(r)) for r in load("boxes", "place")])
+    session.work.first = [-1 - n for n in state["first"]]
+    session.done_boxes = [moved(Worklist.box_of(r)) for r in load("done", "place")]
+    session.crossed, session.empty = state["crossed"], state["empty"]
+    session.births = {(tuple(r.born), r.dim): r.n for r in load("births", "n")}
+    for r in load("hits", "i"):
         session.emitted.append(tuple(r.point))
         session.seen.now[tuple(r.point)] = r.finds
         session.times.append(0.0)

@@ -188,11 +188,11 @@ QUALIFY row_number() OVER (PARTITION BY i ORDER BY (k0 - a0) / (b0 - a0) + (k1 -
 
 # --- boxes as tables -----------------------------------------------------------------------------
 
-BOXES = "SELECT o_orderkey AS box_id, [o_totalprice, (o_custkey % 97)::DOUBLE, (o_orderkey % 89)::DOUBLE] AS hi FROM orders WHERE o_orderkey % 50 = 0"
+BOXES = "SELECT o_orderkey AS box_id, [o_totalprice, (o_custkey % 97)::DOUBLE, (o_orderkey % 89)::DOUBLE] AS hi FROM orders"
 
 
 def _boxes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return load(spark, sf_dir, "orders").where("o_orderkey % 50 = 0").selectExpr("o_orderkey AS box_id", "array(o_totalprice, cast(o_custkey % 97 AS double), cast(o_orderkey % 89 AS double)) AS hi")
+    return load(spark, sf_dir, "orders").selectExpr("o_orderkey AS box_id", "array(o_totalprice, cast(o_custkey % 97 AS double), cast(o_orderkey % 89 AS double)) AS hi")
 
 
 def _spread(df: DataFrame) -> DataFrame:
@@ -209,23 +209,10 @@ add("split_boxes", lambda spark, sf: _spread(split_df(_boxes(spark, sf), _boxes(
 SELECT box_id AS parent, d::INT AS dim, CASE WHEN d = 0 THEN hi[1] / 2 ELSE hi[1] END AS h0, CASE WHEN d = 1 THEN hi[2] / 2 ELSE hi[2] END AS h1, CASE WHEN d = 2 THEN hi[3] / 2 ELSE hi[3] END AS h2
 FROM ({BOXES}), range(3) t(d)
 """)
-add("dominates_array", lambda spark, sf: load(spark, sf, "part").alias("x").join(load(spark, sf, "part").where("p_partkey <= 20").alias("y"), F.expr("x.p_partkey % 100 = y.p_partkey % 100"))
+add("dominates_array", lambda spark, sf: load(spark, sf, "part").alias("x").join(load(spark, sf, "part").alias("y"), F.expr("x.p_partkey % 100 = y.p_partkey % 100"))
     .select(F.col("x.p_partkey").alias("a"), F.col("y.p_partkey").alias("b"), dominates_array(F.array("x.p_retailprice", F.col("x.p_size").cast("double")), F.array("y.p_retailprice", F.col("y.p_size").cast("double")), ["min", "max"]).alias("beats")),
     """SELECT x.p_partkey AS a, y.p_partkey AS b, (x.p_retailprice <= y.p_retailprice AND x.p_size >= y.p_size AND (x.p_retailprice < y.p_retailprice OR x.p_size > y.p_size)) AS beats
-FROM part x JOIN part y ON x.p_partkey % 100 = y.p_partkey % 100 WHERE y.p_partkey <= 20""")
-
-# the same over all orders and parts; covered boxes of all orders are too many pairs for SQL
-
-
-def _all_boxes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return load(spark, sf_dir, "orders").selectExpr("o_orderkey AS box_id", "array(o_totalprice, cast(o_custkey % 97 AS double), cast(o_orderkey % 89 AS double)) AS hi")
-
-
-add("supersede_boxes_all", lambda spark, sf: drop_covered_df(_all_boxes(spark, sf)).select("box_id"))
-add("merge_boxes_all", lambda spark, sf: _spread(merge_df(_all_boxes(spark, sf).withColumn("born", F.col("box_id") % 7), ["born"])))
-add("split_boxes_all", lambda spark, sf: _spread(split_df(_all_boxes(spark, sf), _all_boxes(spark, sf).select("box_id", F.transform("hi", lambda h: h / 2).alias("point")))))
-add("dominates_array_all", lambda spark, sf: load(spark, sf, "part").alias("x").join(load(spark, sf, "part").alias("y"), F.expr("x.p_partkey % 100 = y.p_partkey % 100"))
-    .select(F.col("x.p_partkey").alias("a"), F.col("y.p_partkey").alias("b"), dominates_array(F.array("x.p_retailprice", F.col("x.p_size").cast("double")), F.array("y.p_retailprice", F.col("y.p_size").cast("double")), ["min", "max"]).alias("beats")))
+FROM part x JOIN part y ON x.p_partkey % 100 = y.p_partkey % 100""")
 
 # --- groups, levels, copies, ordinals, SQL ---------------------------------------------------------
 
@@ -250,7 +237,8 @@ def sql_clause(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("sql_clause", sql_clause, frontier_oracle("SELECT c_custkey, c_acctbal, c_nationkey FROM customer", (("c_acctbal", "max"), ("abs(c_nationkey - 10)", "min")), ("c_custkey", "c_acctbal", "c_nationkey")))
 add("copies_collapsed", lambda spark, sf: OnlineFrontier(WORKLOADS["w06_small_domains"].rows(spark, sf), WORKLOADS["w06_small_domains"].spec(), copies="collapse").run().select("l_quantity", "l_discount", "l_tax"),
     "SELECT DISTINCT * FROM (" + frontier_oracle(WORKLOADS["w06_small_domains"].source, WORKLOADS["w06_small_domains"].dims, ("l_quantity", "l_discount", "l_tax")) + ")")
-add("stable_ids", lambda spark, sf: with_pid(load(spark, sf, "supplier")).agg(F.count(F.lit(1)).alias("n"), F.countDistinct("_pid").alias("ids")), "SELECT count(*) AS n, count(*) AS ids FROM supplier")
+add("stable_ids", lambda spark, sf: with_pid(load(spark, sf, "supplier").unionByName(load(spark, sf, "supplier"))).groupBy("s_suppkey").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("_pid").alias("ids"), F.countDistinct(F.substring_index("_pid", "-", 1)).alias("contents")),
+    "SELECT s_suppkey, count(*) AS n, count(*) AS ids, count(DISTINCT s) AS contents FROM (SELECT s_suppkey, s FROM supplier s UNION ALL SELECT s_suppkey, s FROM supplier s) GROUP BY 1")
 add("union_of_frontiers", lambda spark, sf: batch.frontier_union([frontier(load(spark, sf, "part").where(f"p_partkey % 3 = {i}"), prefer(order=_PART_DIMS)) for i in range(3)], prefer(order=_PART_DIMS)).select("p_partkey", "p_retailprice", "p_size"), oracle_of("w01_hotels"))
 
 # --- related problems, moving user, outline ----------------------------------------------------------

@@ -137,7 +137,8 @@ def steer_from_stream(events: DataFrame, session, checkpoint: str, k: int = 10,
     """Clicks that arrive as events (column point: array of double) steer a session; k more points after each batch."""
 
     def steer(batch: DataFrame, number: int) -> None:
-        for r in batch.select("point").limit(100).collect():
+        # all of them, a partition at a time: the last click is the one that counts most
+        for r in batch.select("point").toLocalIterator():
             session.click(list(r.point))
         found = session.next(k)
         if sink:
