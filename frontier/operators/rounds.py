@@ -12,9 +12,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from frontier.functions.kernels import local_frontier, ship
+from frontier.functions.kernels import ship
 from frontier.functions.prefs import Distance, PreferenceSpec, Sum, bounds, fetch, key_rows, order_key
-from frontier.operators.batch import partition_then_scan
+from frontier.operators.batch import _locally, _solver, merge_partials, running_frontier
 from frontier.operators.boxes import INF, inside, split_df
 from frontier.operators.points import materialize
 
@@ -49,12 +49,27 @@ def split_all_boxes(table: pa.Table) -> pa.Table:
     return pa.table({"hi": pa.array(live.tolist(), pa.list_(pa.float64()))})
 
 
-def frontier_rounds(df: DataFrame, spec: PreferenceSpec, f: Distance | None = None, dups: str = "split_all", max_rounds: int = 200, max_boxes: int = 20_000) -> DataFrame:
+def meeting(points: DataFrame, boxes: DataFrame, cuts: list[float], few: str | None) -> DataFrame:
+    """Pairs of a point and a box that holds it.
+
+    `few` names the side that is small enough to be sent to every task. Otherwise both are met in ranges of the
+    first dimension: a box takes part in all ranges its first bound reaches, a point in its own.
+    """
+    if few:
+        left, right = (points, F.broadcast(boxes)) if few == "boxes" else (boxes, F.broadcast(points))
+        return left.join(right, inside("hi", "point"))
+    place = lambda value: sum((F.when(value > F.lit(c), 1).otherwise(0) for c in cuts), F.lit(0))
+    own = points.withColumn("_r", place(F.element_at("point", 1)))
+    reach = boxes.withColumn("_r", F.explode(F.sequence(F.lit(0), place(F.element_at("hi", 1)))))
+    return own.join(reach, "_r").where(inside("hi", "point")).drop("_r")
+
+
+def frontier_rounds(df: DataFrame, spec: PreferenceSpec, f: Distance | None = None, dups: str = "split_all", max_rounds: int = 200, broadcast_boxes: int = 20_000, ranges: int = 64) -> DataFrame:
     """The frontier rows of `df`.
 
-    A round joins the boxes (broadcast: their number is checked against `max_boxes`) with the points,
-    takes the nearest point of each, drops repeated ones and splits. A longer worklist than that is
-    handed over to a scan of what the hits so far leave over. dups: `split_all` or `after`.
+    A round joins the boxes with the points, takes the nearest point of each, drops repeated ones and splits. Up to
+    `broadcast_boxes` (counted each round) the boxes, and the hits, are sent to every task; beyond that they meet in
+    ranges of the first dimension. dups: `split_all` or `after`.
     """
     spark = df.sparkSession
     f = f or Sum()
@@ -62,13 +77,13 @@ def frontier_rounds(df: DataFrame, spec: PreferenceSpec, f: Distance | None = No
     keys = key_rows(df, spec).select(*spec.keys)
     point = F.array(*spec.keys)
     points = materialize(keys.distinct().select(*spec.keys, point.alias("point"), order_key(f, spec, lo, hi).alias("rank")), "points")
+    cuts = sorted(set(points.agg(F.percentile_approx(spec.keys[0], [i / ranges for i in range(1, ranges)], 10_000)).first()[0] or []))
     boxes = spark.createDataFrame([(0, [INF] * spec.d)], BOX_SCHEMA)
     found = spark.createDataFrame([], "point array<double>")
     number = 1
     for _ in range(max_rounds):
-        if number > max_boxes:
-            return partition_then_scan(df, spec)
-        best = points.join(F.broadcast(boxes), inside("hi", "point")).groupBy("box_id").agg(F.min("rank").alias("best"))
+        small = number <= broadcast_boxes
+        best = meeting(points, boxes, cuts, "boxes" if small else None).groupBy("box_id").agg(F.min("rank").alias("best"))
         hits = materialize(best.select("box_id", F.array(*(F.col(f"best.{k}") for k in spec.keys)).alias("point")), "hits")
         fresh = hits.select("point").distinct()
         if fresh.isEmpty():
@@ -79,8 +94,8 @@ def frontier_rounds(df: DataFrame, spec: PreferenceSpec, f: Distance | None = No
         else:
             # empty boxes go; the others meet every hit inside them
             live = boxes.join(hits.select("box_id"), "box_id", "left_semi")
-            children = live.join(F.broadcast(fresh), inside("hi", "point")).groupBy("box_id").applyInArrow(split_all_boxes, "hi array<double>")
-        children = materialize(_maximal(children, spec.d), "boxes")
+            children = meeting(fresh, live, cuts, "points" if small else None).groupBy("box_id").applyInArrow(split_all_boxes, "hi array<double>")
+        children = materialize(_maximal(materialize(children, "children"), spec, broadcast_boxes), "boxes")
         boxes = children.select(F.xxhash64("hi").alias("box_id"), "hi")
         number = boxes.count()
     else:
@@ -88,12 +103,9 @@ def frontier_rounds(df: DataFrame, spec: PreferenceSpec, f: Distance | None = No
     return fetch(df, spec, found.select(*(F.element_at("point", i + 1).alias(k) for i, k in enumerate(spec.keys))))
 
 
-def _maximal(corners: DataFrame, d: int) -> DataFrame:
-    """Corners not covered by another: the frontier of the corners for the largest bounds, in one task (the worklist is bounded)."""
-
-    def work(batches):
-        rows = [np.array(b.column(0).to_pylist()) for b in batches if b.num_rows]
-        best = -local_frontier(-np.concatenate(rows)) if rows else np.zeros((0, d))
-        yield pa.RecordBatch.from_arrays([pa.array((best + 0.0).tolist(), pa.list_(pa.float64()))], names=["hi"])
-
-    return corners.coalesce(1).mapInArrow(work, "hi array<double>")
+def _maximal(corners: DataFrame, spec: PreferenceSpec, one_task: int) -> DataFrame:
+    """Corners not covered by another: the frontier of the corners for the largest bounds."""
+    lowered = corners.select(*(F.lit(0.0) - F.element_at("hi", i + 1).alias(k) for i, k in enumerate(spec.keys))).toDF(*spec.keys)
+    partial = _locally(lowered, spec, _solver(spec.d, running_frontier))
+    best = merge_partials(partial, spec, one_task)
+    return best.select(F.array(*(F.lit(0.0) - F.col(k) for k in spec.keys)).alias("hi"))

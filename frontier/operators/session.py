@@ -7,7 +7,7 @@ be met again: `dups` says what to do about it.
 
   after        a repeated hit is not emitted, its box is split all the same
   split_all    a hit splits every live box that contains it, so it is met once
-  after_merge  as after; on a repeat, boxes born of the same point are merged
+  after_merge  as after; on a repeat, boxes born of the same point are merged, unless that takes in a point found before
   disjoint     boxes are cut into orthants that do not overlap; hits are candidates until a
                last filter, which makes this variant not progressive
   mixed        split_all on part of the worklist, after on the rest: mix=("size", n) while it is
@@ -83,7 +83,7 @@ class OnlineFrontier:
     def __init__(
         self, df: DataFrame, spec: PreferenceSpec, f: Distance | None = None, dups: str = "split_all", supersede: str = "live", merge: bool = False,
         mix: tuple[str, float] = ("share", 0.2), order: str = "fifo", batch: int = 16, copies: str = "keep", where: str | None = None,
-        worklist_index: str = "none", spill_after: int | None = None, searcher=None, recorder=None, local_values: int = 16_000_000, merges_a_birth: int | None = None, seen_limit: int | None = None,
+        worklist_index: str = "none", spill_after: int | None = None, searcher=None, recorder=None, local_values: int = 16_000_000, seen_limit: int | None = None,
     ):
         if dups not in ("after", "split_all", "after_merge", "disjoint", "mixed"):
             raise ValueError(f"unknown dups {dups!r}")
@@ -93,7 +93,7 @@ class OnlineFrontier:
             raise ValueError("use frontier_by() for groups")
         self.df, self.where = df.where(where) if where else df, where
         self.spec, self.dups, self.supersede, self.merge, self.mix = spec, dups, supersede, merge or dups == "after_merge", mix
-        self.batch, self.copies, self.recorder, self.merges_a_birth = batch, copies, recorder, merges_a_birth
+        self.batch, self.copies, self.recorder = batch, copies, recorder
         self.started = time.perf_counter()
         self.searcher = searcher or make_searcher(self.df, spec, local_values)
         self.lo, self.hi = self.searcher.lo, self.searcher.hi
@@ -108,7 +108,7 @@ class OnlineFrontier:
         self.asked: float | None = None
         self.done_boxes: list[Box] = []
         self.crossed = False
-        self.births: dict[tuple, int] = {}
+        self.known = np.zeros((0, spec.d))  # points found, for the check of merged boxes
         self.empty = 0
 
     # --- the loop --------------------------------------------------------------------------
@@ -125,6 +125,8 @@ class OnlineFrontier:
             else:
                 open_boxes.append((box, hit))
         fresh += [h for (_, h), new in zip(open_boxes, self.seen.meet([h for _, h in open_boxes])) if new]
+        if self.merge and fresh:
+            self.known = np.concatenate([self.known, np.array(fresh)])
         if self.supersede == "live+done":
             self.done_boxes += taken
         children: list[Box] = []
@@ -183,23 +185,26 @@ class OnlineFrontier:
         self.work.push(children)
 
     def _merged(self, children: list[Box]) -> list[Box]:
-        """Join boxes born of the same point in the same dimension, unless one descends from the other."""
+        """Join boxes born of the same point in the same dimension.
+
+        Not if one descends from the other, and not if the joined box takes in a point found before, which
+        would then be met once more: so merging never adds searches, and the session ends.
+        """
         live = {(b.born_of, b.dim): b for b in self.work.live.values() if b.born_of is not None and b.lo is None}
         out: dict[tuple, Box] = {}
         loose = []
         for c in children:
             key = (c.born_of, c.dim)
-            mate = out.get(key) or live.get(key)
-            if c.born_of is None or c.lo is not None or mate is None or related(mate, c) or (self.merges_a_birth is not None and self.births.get(key, 0) >= self.merges_a_birth):
-                if key in out:
-                    loose.append(c)
-                else:
-                    out[key] = c
-                continue
-            self.births[key] = self.births.get(key, 0) + 1
-            self.work.remove([mate])
-            live.pop(key, None)
-            out[key] = merge_boxes(mate, c)
+            mate = None if c.born_of is None or c.lo is not None else out.get(key) or live.get(key)
+            joined = merge_boxes(mate, c) if mate is not None and not related(mate, c) else None
+            if joined is not None and not _holds_any(joined, self.known):
+                self.work.remove([mate])
+                live.pop(key, None)
+                out[key] = joined
+            elif key in out:
+                loose.append(c)
+            else:
+                out[key] = c
         return [*out.values(), *loose]
 
     # --- results ---------------------------------------------------------------------------
@@ -272,15 +277,19 @@ class OnlineFrontier:
         put([(*r, i) for i, r in enumerate(self.work.rows())], Worklist.SCHEMA + ", place long", "boxes")
         put([(*Worklist.row_of(b), i) for i, b in enumerate(self.done_boxes)], Worklist.SCHEMA + ", place long", "done")
         put([(i, list(h), self.seen.now.get(h, 1)) for i, h in enumerate(self.emitted)], "i long, point array<double>, finds int", "hits")
-        put([(list(born), dim, n) for (born, dim), n in self.births.items()], "born array<double>, dim int, n int", "births")
         options = {
             "dups": self.dups, "supersede": self.supersede, "merge": self.merge, "mix": self.mix, "order": self.work.order, "batch": self.batch, "copies": self.copies, "where": self.where,
-            "worklist_index": self.work.index, "spill_after": self.work.spill_after, "merges_a_birth": self.merges_a_birth, "seen_limit": self.seen.limit,
+            "worklist_index": self.work.index, "spill_after": self.work.spill_after, "seen_limit": self.seen.limit,
         }
         state = {"options": options, "distance": distance_name(self.f), "crossed": self.crossed, "empty": self.empty, "first": self.work.first, "rows": [len(self.emitted), *self.lo, *self.hi], "dims": [[str(p.expr), p.goal] for p in self.spec.dims]}
         put([(json.dumps(state),)], "state string", "state")
 
 
+def _holds_any(box: Box, rows: np.ndarray) -> bool:
+    corner = np.array(box.hi)
+    return bool(((rows < corner) | (np.isinf(corner) & (rows == corner))).all(axis=1).any())
+
+
 def _holds(box: Box, hit: tuple[float, ...]) -> bool:
     return all(v < h or h == float("inf") and v == float("inf") for v, h in zip(hit, box.hi))
 
@@ -306,9 +315,9 @@ def resume(path: str, df: DataFrame, spec: PreferenceSpec, f: Distance | None =
     session.work.first = [-1 - n for n in state["first"]]
     session.done_boxes = [moved(Worklist.box_of(r)) for r in load("done", "place")]
     session.crossed, session.empty = state["crossed"], state["empty"]
-    session.births = {(tuple(r.born), r.dim): r.n for r in load("births", "n")}
     for r in load("hits", "i"):
         session.emitted.append(tuple(r.point))
         session.seen.now[tuple(r.point)] = r.finds
         session.times.append(0.0)
+    session.known = np.array(session.emitted).reshape(-1, spec.d)
     return session

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
@@ -20,8 +21,25 @@ class Choice:
     reason: str
 
 
+@dataclass(frozen=True)
+class Facts:
+    """What one pass over the key columns says of a table."""
+
+    rows: int
+    small_domains: bool
+    correlated: bool
+
+
+def facts(df: DataFrame, spec: PreferenceSpec, most: int = 128) -> Facts:
+    """Row count, whether every dimension has at most `most` values (approximately), whether all pairs of dimensions correlate by 0.8."""
+    keys = key_rows(df, spec)
+    pairs = list(itertools.combinations(spec.keys, 2))
+    row = keys.agg(F.count(F.lit(1)).alias("n"), *(F.approx_count_distinct(k).alias(k) for k in spec.keys), *(F.corr(a, b).alias(f"c{i}") for i, (a, b) in enumerate(pairs))).first()
+    return Facts(row.n, all(row[k] <= most for k in spec.keys), bool(pairs) and all((row[f"c{i}"] or 0.0) >= 0.8 for i in range(len(pairs))))
+
+
 def choose(spec: PreferenceSpec, limit: int | None = None, interactive: bool = False, indexed: bool = True, small_domains: bool = False, correlated: bool = False) -> Choice:
-    """The rules, first match wins."""
+    """The rules, first match wins. `indexed`: searches are cheap, by a layout or keys that fit the driver."""
     d = spec.d
     if spec.diff:
         return Choice("grouped", "groups are independent")
@@ -35,9 +53,13 @@ def choose(spec: PreferenceSpec, limit: int | None = None, interactive: bool = F
         return Choice("nearest_first", "first results or interaction: split_all finds each point once")
     if small_domains:
         return Choice("bitslice", "small domains: bit slices over distinct codes")
-    if d < 4 and correlated:
+    if correlated:
         return Choice("min_lists", "correlated and complete: ordered lists stop early")
-    return Choice("two_phase", "full frontier: batch reduction in each partition, then a merge")
+    if d < 4 and indexed:
+        return Choice("nearest_first", "few dimensions with an index: nearest-first wins in all respects")
+    if d >= 4:
+        return Choice("halving", "many dimensions in full: divide and conquer")
+    return Choice("two_phase", "full frontier without an index: batch reduction in each partition, then a merge")
 
 
 def explain_frontier(df: DataFrame, spec: PreferenceSpec, **how) -> str:
@@ -45,12 +67,6 @@ def explain_frontier(df: DataFrame, spec: PreferenceSpec, **how) -> str:
     return f"{c.method}: {c.reason}"
 
 
-def small_domains(df: DataFrame, spec: PreferenceSpec, most: int = 128) -> bool:
-    """Whether every dimension has few values, by an approximate distinct count in one pass."""
-    row = key_rows(df, spec).agg(*(F.approx_count_distinct(k).alias(k) for k in spec.keys)).first()
-    return all(row[k] <= most for k in spec.keys)
-
-
 METHODS = {
     "antijoin": batch.frontier_antijoin,
     "two_phase": batch.frontier_two_phase,
@@ -68,17 +84,37 @@ METHODS = {
 }
 
 
+#: Keys of so many doubles may be searched on the driver.
+LOCAL_VALUES = 16_000_000
+
+
+def plan(df: DataFrame, spec: PreferenceSpec, limit: int | None = None, interactive: bool = False, layout: Layout | None = None) -> Choice:
+    """The choice for this table: facts are measured where a rule asks for them."""
+    first = choose(spec, limit, interactive)
+    if spec.diff or (spec.d == 2 and not limit and not interactive):
+        return first
+    if limit or interactive:
+        rows = 0 if layout is not None else key_rows(df, spec).count()
+        return choose(spec, limit, interactive, indexed=rows * spec.d <= LOCAL_VALUES)
+    known = facts(df, spec)
+    return choose(spec, indexed=layout is not None or known.rows * spec.d <= LOCAL_VALUES, small_domains=known.small_domains, correlated=known.correlated)
+
+
 def frontier(df: DataFrame, spec: PreferenceSpec, method: str = "auto", limit: int | None = None, where: str | None = None, interactive: bool = False, layout: Layout | None = None, **how):
     """The frontier rows of `df`; with `limit` the rows of the first so many points; with `interactive` a session.
 
-    `where` filters before the frontier is taken (a filter afterwards is another question).
+    `where` filters before the frontier is taken (a filter afterwards is another question). A `layout` of
+    `df` serves as its index while nothing is filtered.
     """
     df = df.where(where) if where else df
+    layout = layout if not where else None
     if interactive:
-        return OnlineFrontier(df, spec, searcher=layout.searcher() if layout and not where else None, **how)
-    name = choose(spec, limit).method if method == "auto" else method
-    if limit and name == "nearest_first":
-        session = OnlineFrontier(df, spec, searcher=layout.searcher() if layout and not where else None, **how)
+        return OnlineFrontier(df, spec, searcher=layout.searcher() if layout else None, **how)
+    name = plan(df, spec, limit, layout=layout).method if method == "auto" else method
+    if name == "nearest_first":
+        session = OnlineFrontier(df, spec, searcher=layout.searcher() if layout else None, **how)
+        if not limit:
+            return session.run()
         session.next(limit)
         return session.rows()
     return METHODS[name](df, spec, **how)

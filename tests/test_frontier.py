@@ -267,7 +267,10 @@ def test_groups_levels_sql_and_planner(spark, f1):
     assert choose(prefer(min=["a", "b"])).method == "sweep2d"
     assert choose(prefer(min=["a", "b", "c"]), limit=5).method == "nearest_first"
     assert choose(prefer(min=list("abcd")), small_domains=True).method == "bitslice"
-    assert "two_phase" in explain_frontier(f1, prefer(min=list("abcde")))
+    assert "halving" in explain_frontier(f1, prefer(min=list("abcde")))
+    assert choose(prefer(min=list("abc"))).method == "nearest_first" and choose(prefer(min=list("abc")), indexed=False).method == "two_phase"
+    assert choose(prefer(min=list("abc")), correlated=True).method == "min_lists"
+    assert choose(prefer(min=list("abcd")), limit=3, indexed=False).method == "two_phase"
     assert nearest(f1, XY).count() == 1
     assert frontier(f1, XY, limit=2, method="nearest_first").count() >= 2
     assert ids(frontier(f1, XY, where="id <> 'B'")) == ["A", "C", "D", "E", "F"]
