@@ -58,7 +58,7 @@ def choose(spec: PreferenceSpec, limit: int | None = None, interactive: bool = F
     if d < 4 and indexed:
         return Choice("nearest_first", "few dimensions with an index: nearest-first wins in all respects")
     if d >= 4:
-        return Choice("halving", "many dimensions in full: divide and conquer")
+        return Choice("two_phase", "many dimensions in full: divide and conquer over partitions with a block scan in each, the cheapest of the batch methods measured")
     return Choice("two_phase", "full frontier without an index: batch reduction in each partition, then a merge")
 
 

@@ -12,10 +12,10 @@ from pyspark.sql import DataFrame, SparkSession
 
 from frontier.functions.prefs import PreferenceSpec, prefer
 from frontier.operators import batch
-from frontier.operators.batch import MinLists, index_count
+from frontier.operators.batch import BitSlices, MinLists, index_count
 from frontier.operators.points import dims_of_array, materialize
 from frontier.operators.session import OnlineFrontier
-from frontier.plans.measures import Recorder, balanced_point, coverage, rows_before
+from frontier.plans.measures import Recorder, balanced_point, coverage, rows_before, scale_ratio
 from frontier.sources.derived import coded, derived_points, derived_sql
 from frontier.sources.tables import load
 
@@ -82,6 +82,19 @@ def derived(kind: str, d: int, ids: str = "events", id_: str = "event_id") -> Wo
     return Workload(lambda spark, sf: materialize(derived_points(load(spark, sf, ids), id_, d, kind), "derived"), dims, ("id", *(f"x{k}" for k in range(d))), derived_sql(kind, d, ids, id_))
 
 
+def derived_many(kind: str, d: int, rows: int) -> Workload:
+    """Points of the ids 0 .. rows-1, at any size whatever the given tables hold."""
+    base = derived(kind, d)
+    made = lambda spark, sf: materialize(derived_points(spark.range(rows).withColumnRenamed("id", "event_id"), "event_id", d, kind), "derived")
+    return Workload(made, base.dims, base.out, derived_sql(kind, d, f"(SELECT range AS event_id FROM range({rows})) ids", "event_id"))
+
+
+def padded(kind: str, d: int) -> Workload:
+    """Points with a filler string, 100 bytes a row."""
+    base, filler = derived(kind, d), f"repeat('x', {100 - 8 * d})"
+    return Workload(lambda spark, sf: base.rows(spark, sf).selectExpr("*", f"{filler} AS filler"), base.dims, (*base.out, "filler"), f"SELECT *, {filler} AS filler FROM ({base.source})")
+
+
 def derived_coded(kind: str, d: int) -> Workload:
     base = derived(kind, d)
     scaled = ", ".join(f"least(100, floor((x{k} - min(x{k}) OVER ()) / (max(x{k}) OVER () - min(x{k}) OVER ()) * 100))::INT AS x{k}" for k in range(d))
@@ -135,8 +148,11 @@ WORKLOADS: dict[str, Workload] = {
     "w01f_cheap_discount": _plain("lineitem", LINE, [PRICE, DISCOUNT], LINE_OUT),
     "w02_restaurants": _plain("lineitem", LINE, [PRICE, QUANTITY, DISCOUNT], LINE_OUT),
     **{f"w03_{kind}_{d}d": derived(kind, d) for kind in ("anti", "corr", "indep") for d in (2, 3, 5)},
-    "w03b_coded_anti_2d": derived_coded("anti", 2),
-    "w03b_coded_indep_3d": derived_coded("indep", 3),
+    **{f"w03_{kind}_10d": derived(kind, 10) for kind in ("corr", "indep")},
+    **{f"w03_{kind}_2d_1m": derived_many(kind, 2, 1_000_000) for kind in ("anti", "corr", "indep")},
+    **{f"w03_{kind}_2d_orders": derived(kind, 2, "orders", "o_orderkey") for kind in ("anti", "corr", "indep")},
+    "w03_padded_anti_2d": padded("anti", 2),
+    **{f"w03b_coded_{kind}_{d}d": derived_coded(kind, d) for kind in ("anti", "corr", "indep") for d in (2, 3)},
     "w04b_lines_5d": Workload(
         lambda spark, sf: load(spark, sf, "lineitem").selectExpr(*_split(LINE), "unix_micros(cast(l_shipdate AS timestamp)) AS ship"), (PRICE, QUANTITY, DISCOUNT, TAX, ("ship", "max")), LINE_OUT,
         f"SELECT {LINE}, epoch_us(l_shipdate) AS ship FROM lineitem",
@@ -196,21 +212,41 @@ def run_grid(spark: SparkSession, sf_dir: str, methods=tuple(GRID), kinds=("anti
     return spark.createDataFrame(out, "method string, kind string, d int, n long, size long, seconds double")
 
 
+def run_growth(spark: SparkSession, sf_dir: str, methods=tuple(GRID), kinds=("anti", "corr", "indep"), small: int = 100_000, large: int = 1_000_000) -> DataFrame:
+    """Full-run seconds of every method at two sizes, in two dimensions, and their ratio."""
+    runs = {n: {(r.method, r.kind): r for r in run_grid(spark, sf_dir, methods, kinds, rows=n).collect()} for n in (small, large)}
+    out = [(m, kind, a.size, runs[large][m, kind].size, a.seconds, runs[large][m, kind].seconds, scale_ratio(a.seconds, runs[large][m, kind].seconds)) for (m, kind), a in runs[small].items()]
+    return spark.createDataFrame(out, "method string, kind string, small_size long, large_size long, small_seconds double, large_seconds double, ratio double")
+
+
+def wanted_row(df: DataFrame, spec: PreferenceSpec) -> np.ndarray:
+    """The row a user wants, chosen without a look at any method's output: the most balanced one of the whole frontier."""
+    columns = [str(p.expr) for p in spec.dims]
+    return balanced_point(batch.frontier_two_phase(df, spec).select(columns).toPandas().to_numpy(float))
+
+
+def until_found(method, wanted: np.ndarray) -> int:
+    """Go on with an ordered method until it shows the wanted row; how many rows came before it."""
+    while not method.done and not (method.found == wanted).all(axis=1).any():
+        method.next(1)
+    return rows_before(method.found, wanted)
+
+
 def run_interaction(spark: SparkSession, sf_dir: str, d: int = 5, k: int = 100, rows: int | None = None) -> DataFrame:
-    """First k rows, seconds from a preference to the user's row and rows before it, nearest-first against ordered lists.
+    """First k rows, seconds from a preference to the user's row and rows before it: nearest-first, ordered lists, bit slices.
 
-    rows_before counts from the first row on, rows_after_click what nearest-first shows between the click and the row.
+    The user's row is the same for all three. rows_before counts from the first row on, rows_after_click what
+    nearest-first shows between the click and the row. Only nearest-first can be told what is wanted; the
+    others go on in their order.
     """
     ids = spark.range(rows).withColumnRenamed("id", "event_id") if rows else load(spark, sf_dir, "events")
     df = materialize(derived_points(ids, "event_id", d, "anti"), "interaction")
     spec = prefer(min=[f"x{i}" for i in range(d)])
     out = []
+    wanted = wanted_row(df, spec)
     recorder = Recorder()
     session = OnlineFrontier(df, spec, recorder=recorder, batch=8)
     first = session.next(k)
-    # the user wants the most balanced row of the whole frontier, and clicks where it lies
-    columns = [f"x{i}" for i in range(d)]
-    wanted = balanced_point(batch.frontier_two_phase(df, spec).select(columns).toPandas().to_numpy(float))
     shown = len(session.emitted)
     begun = time.perf_counter()
     session.click(wanted.tolist(), weigh=True)
@@ -220,17 +256,47 @@ def run_interaction(spark: SparkSession, sf_dir: str, d: int = 5, k: int = 100,
     out += [("nearest_first", "seconds_to_first_k", recorder.seconds_to(min(k, len(first)))), ("nearest_first", "react_seconds", time.perf_counter() - begun)]
     before = rows_before(session.keys(), wanted)
     out += [("nearest_first", "rows_before", float(before)), ("nearest_first", "rows_after_click", float(max(0, before - shown)))]
-    begun = time.perf_counter()
-    lists = MinLists(df, spec, batch_rows=2000)
-    lists.next(k)
-    out.append(("min_lists", "seconds_to_first_k", time.perf_counter() - begun))
-    begun = time.perf_counter()
-    while not lists.done and not (lists.found == wanted).all(axis=1).any():
-        lists.next(1)
-    out += [("min_lists", "react_seconds", time.perf_counter() - begun), ("min_lists", "rows_before", float(rows_before(lists.found, wanted)))]
+    for name, make in (("min_lists", lambda: MinLists(df, spec, batch_rows=2000)), ("bitslice", lambda: BitSlices(df, spec, "id", batch_rows=2000))):
+        begun = time.perf_counter()
+        method = make()
+        method.next(k)
+        out.append((name, "seconds_to_first_k", time.perf_counter() - begun))
+        begun = time.perf_counter()
+        before = until_found(method, wanted)
+        out += [(name, "react_seconds", time.perf_counter() - begun), (name, "rows_before", float(before))]
     return spark.createDataFrame(out, "method string, metric string, value double")
 
 
+def run_rows_before(spark: SparkSession, sf_dir: str, workload: str = "w03_anti_5d") -> DataFrame:
+    """Rows that the methods without steering show before the user's row: a count that depends on the data only."""
+    df, spec = WORKLOADS[workload](spark, sf_dir)
+    wanted = wanted_row(df, spec)
+    out = [("min_lists", until_found(MinLists(df, spec, batch_rows=5000), wanted)), ("bitslice", until_found(BitSlices(df, spec, "id"), wanted))]
+    return spark.createDataFrame(out, "method string, rows_before long")
+
+
+def rows_before_sql(workload: str = "w03_anti_5d", bins: int = 101) -> str:
+    """run_rows_before() in DuckDB SQL: frontier rows of a lower minimum, and rows of no certain dominator with a lower id."""
+    w = WORKLOADS[workload]
+    d = len(w.dims)
+    xs = [f"x{i}" for i in range(d)]
+    low = "least(" + ", ".join(f"({x} - a{i}) / (b{i} - a{i})" for i, x in enumerate(xs)) + ")"
+    worst = "greatest(" + ", ".join(f"({x} - fa{i}) / (fb{i} - fa{i})" for i, x in enumerate(xs)) + ")"
+    binned = ", ".join(f"least({bins - 1}, floor(({x} - a{i}) / (b{i} - a{i}) * {bins - 1}))::INT AS c{i}" for i, x in enumerate(xs))
+    beaten = " AND ".join(f"o.c{i} < t.c{i}" for i in range(d))
+    return f"""
+WITH p AS MATERIALIZED ({w.source}),
+m AS (SELECT {", ".join(f"min({x}) AS a{i}, max({x}) AS b{i}" for i, x in enumerate(xs))} FROM p),
+f AS MATERIALIZED ({frontier_oracle(w.source, w.dims, w.out)}),
+fm AS (SELECT {", ".join(f"min({x}) AS fa{i}, max({x}) AS fb{i}" for i, x in enumerate(xs))} FROM f),
+u AS MATERIALIZED (SELECT f.*, {low} AS low FROM f, fm, m ORDER BY {worst} LIMIT 1),
+t AS MATERIALIZED (SELECT p.id, {binned} FROM p, m),
+k AS MATERIALIZED (SELECT t.id FROM t WHERE NOT EXISTS (SELECT 1 FROM t o WHERE {beaten}))
+SELECT 'min_lists' AS method, count(*) AS rows_before FROM f, m, u WHERE ({low.replace("(x", "(f.x")}, {", ".join(f"f.{x}" for x in xs)}) < (u.low, {", ".join(f"u.{x}" for x in xs)})
+UNION ALL SELECT 'bitslice', count(*) FROM k, u WHERE k.id < u.id
+"""
+
+
 VARIANTS = {"after": {"dups": "after"}, "split_all": {"dups": "split_all"}, "after_merge": {"dups": "after_merge"}, "mixed_share": {"dups": "mixed", "mix": ("share", 0.2)}, "mixed_size": {"dups": "mixed", "mix": ("size", 200)}, "mixed_count": {"dups": "mixed", "mix": ("count", 50)}}
 
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -253,7 +254,14 @@ for _i, (_x, _y) in enumerate(((0.0, 0.0), (0.5, -0.25), (-1.0, 1.0))):
     add(f"w10_moving_user_{_i}", lambda spark, sf, at=(_x, _y): near_user(_positions(spark, sf), at, "c0", "c1", [("c2", "min"), ("c3", "max")]).select("vec_id"),
         frontier_oracle(f"SELECT *, sqrt((c0 - ({_x})) * (c0 - ({_x})) + (c1 - ({_y})) * (c1 - ({_y}))) AS far FROM ({_EMBED})", (("far", "min"), ("c2", "min"), ("c3", "max")), ("vec_id",)))
 add("w09_outline", lambda spark, sf: outline_2d(_positions(spark, sf), "c0", "c1").select("vec_id"), " UNION ".join("(" + frontier_oracle(_EMBED, (("c0", a), ("c1", b)), ("vec_id",)) + ")" for a in ("min", "max") for b in ("min", "max")))
-add("convex_hull", lambda spark, sf: convex_hull_2d(_positions(spark, sf), "c0", "c1"))
+#: A corner of the hull ends an edge that leaves no point on its right and none beyond its ends on its line.
+_HULL = f"""
+WITH p AS MATERIALIZED (SELECT DISTINCT c0 AS x, c1 AS y FROM ({_EMBED})),
+e AS (SELECT a.x AS x, a.y AS y FROM p a JOIN p b ON (a.x, a.y) <> (b.x, b.y)
+  WHERE NOT EXISTS (SELECT 1 FROM p c WHERE (b.x - a.x) * (c.y - a.y) - (b.y - a.y) * (c.x - a.x) < 0
+    OR ((b.x - a.x) * (c.y - a.y) - (b.y - a.y) * (c.x - a.x) = 0 AND (c.x - a.x) * (b.x - a.x) + (c.y - a.y) * (b.y - a.y) < 0)))
+SELECT DISTINCT x, y FROM e"""
+add("convex_hull", lambda spark, sf: convex_hull_2d(_positions(spark, sf), "c0", "c1").select("x", "y"), _HULL)
 add("distance_dimension", lambda spark, sf: _positions(spark, sf).select("vec_id", F.round(distance_to((0.0, 0.0), "c0", "c1"), 9).alias("far")), f"SELECT vec_id, round(sqrt(abs(c0) * abs(c0) + abs(c1) * abs(c1)), 9) AS far FROM ({_EMBED})")
 add("click_weights", lambda spark, sf: spark.createDataFrame([weights_from_click((200.0, 100.0)).weights], "w0 double, w1 double"), "SELECT 1.0::DOUBLE AS w0, 2.0::DOUBLE AS w1")
 
@@ -295,7 +303,17 @@ def window_frontier_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 _SLIDES = "SELECT DISTINCT epoch_us(ts) - epoch_us(ts) % 21600000000 - s * 21600000000 AS start_us, value::DOUBLE AS value, (props->>'$.k')::DOUBLE AS k FROM events, range(4) t(s)"
 add("window_frontier_sliding", window_frontier_sliding, frontier_oracle(_SLIDES, (("value", "max"), ("k", "min")), ("start_us", "value", "k"), ("start_us",), strong=0))
-add("session_frontier_events", lambda spark, sf: session_frontier(load(spark, sf, "events").selectExpr("user_id", "cast(ts AS timestamp) AS ts", "value", "cast(get_json_object(props, '$.k') AS int) AS k"), prefer(order=[("value", "max"), ("k", "min")]), "ts", "30 minutes", ["user_id"]).select("user_id", F.unix_micros("start").alias("start_us"), F.element_at("point", 1).alias("value")))
+def session_frontier_events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = load(spark, sf_dir, "events").selectExpr("user_id", "cast(ts AS timestamp) AS ts", "value", "cast(get_json_object(props, '$.k') AS int) AS k")
+    found = session_frontier(rows, prefer(order=[("value", "max"), ("k", "min")]), "ts", "30 minutes", ["user_id"])
+    return found.select("user_id", F.unix_micros("start").alias("start_us"), F.element_at("point", 1).alias("value"), F.element_at("point", 2).alias("k"))
+
+
+#: Sessions are runs of a user's events with pauses below half an hour.
+_SESSIONS = """SELECT DISTINCT user_id, min(us) OVER (PARTITION BY user_id, s) AS start_us, value::DOUBLE AS value, k FROM (
+  SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY us RANGE UNBOUNDED PRECEDING) AS s FROM (
+    SELECT user_id, epoch_us(ts) AS us, value, (props->>'$.k')::DOUBLE AS k, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts) < 1800000000 THEN 0 ELSE 1 END AS fresh FROM events))"""
+add("session_frontier_events", session_frontier_events, frontier_oracle(_SESSIONS, (("value", "max"), ("k", "min")), ("user_id", "start_us", "value", "k"), ("user_id", "start_us"), strong=0))
 for _n, _dims in (("price_discount", (W.PRICE, W.DISCOUNT)), ("quantity_discount_tax", (W.QUANTITY, W.DISCOUNT, W.TAX)), ("price_tax", (W.PRICE, W.TAX)), ("quantity", (W.QUANTITY,)), ("price_quantity_tax", (W.PRICE, W.QUANTITY, W.TAX))):
     add(f"subset_{_n}", lambda spark, sf, dims=_dims: batch.frontier_two_phase(WORKLOADS["w04c_lines_4d"].rows(spark, sf), prefer(order=dims)).select(*W.LINE_OUT), frontier_oracle(WORKLOADS["w04c_lines_4d"].source, _dims, W.LINE_OUT))
 
@@ -311,7 +329,12 @@ add("measures_grid", lambda spark, sf: W.run_grid(spark, sf))
 add("measures_interaction", lambda spark, sf: W.run_interaction(spark, sf))
 add("measures_variants", lambda spark, sf: W.run_variants(spark, sf, workload="w03_anti_5d"))
 add("measures_first_ten", W.run_first_ten)
-add("measures_subsets", lambda spark, sf: W.run_subsets(spark, sf))
+add("measures_growth", lambda spark, sf: W.run_growth(spark, sf))
+add("interaction_rows_before", lambda spark, sf: W.run_rows_before(spark, sf), W.rows_before_sql())
+_FIVE = WORKLOADS["w04b_lines_5d"]
+_SUBSETS = [which for r in range(1, 6) for which in itertools.combinations(range(5), r)]
+add("measures_subsets", lambda spark, sf: W.run_subsets(spark, sf), " UNION ALL ".join(
+    f"(SELECT '{'+'.join(_FIVE.dims[i][0] for i in which)}' AS dims, {len(which)}::INT AS d, count(*)::BIGINT AS size, 31::INT AS indexes_of_lists FROM ({frontier_oracle(_FIVE.source, tuple(_FIVE.dims[i] for i in which), _FIVE.out)}))" for which in _SUBSETS))
 
 
 def measures_errors(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -324,4 +347,38 @@ def measures_errors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "rule string, metric string, value double")
 
 
-add("measures_errors", measures_errors)
+def _errors_sql(rule: str) -> str:
+    found, exact = _approx_oracle("w03_anti_2d", rule), oracle_of("w03_anti_2d")
+    return f"""SELECT '{rule}' AS rule, unnest(['false_positives', 'false_negatives', 'precision', 'recall']) AS metric,
+  unnest([fp::DOUBLE, fn::DOUBLE, (n - fp)::DOUBLE / greatest(1, n), (n - fp)::DOUBLE / greatest(1, n - fp + fn)]) AS value FROM (
+  SELECT (SELECT count(*) FROM ({found})) AS n, (SELECT count(*) FROM (SELECT id FROM ({found}) EXCEPT SELECT id FROM ({exact}))) AS fp,
+    (SELECT count(*) FROM (SELECT id FROM ({exact}) EXCEPT SELECT id FROM ({found}))) AS fn)"""
+
+
+add("measures_errors", measures_errors, _errors_sql("as_stated") + " UNION ALL " + _errors_sql("certain"))
+
+# --- the index: results through the layout, the moving user over it -------------------------------
+
+
+def online_through_layout(workload: str, bits: int = 3) -> Query:
+    """Nearest-first with every search answered from the clustered layout."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        df, spec = WORKLOADS[workload](spark, sf_dir)
+        layout = build_layout(df, spec, shared_path(spark, "layout"), bits=bits)
+        return frontier(layout.table(), layout.spec, method="nearest_first", layout=layout).select(*WORKLOADS[workload].out)
+
+    return run
+
+
+for _w, _bits in (("w01b_hotels_large", 6), ("w02_restaurants", 4), ("w03_anti_2d", 6), ("w04c_lines_4d", 3)):
+    add(f"online_layout_{_w}", online_through_layout(_w, _bits), oracle_of(_w))
+
+
+def moving_user_layout(spark: SparkSession, sf_dir: str, at: tuple[float, float] = (0.5, -0.25)) -> DataFrame:
+    """One layout, any position: cells are judged by bounds of the distance."""
+    spec = prefer(order=[("c0", "min"), ("c1", "min"), ("c2", "min"), ("c3", "max")])
+    return build_layout(_positions(spark, sf_dir), spec, shared_path(spark, "layout"), bits=2).near_user(at).select("vec_id")
+
+
+add("moving_user_layout", moving_user_layout, SQL["w10_moving_user_1"])

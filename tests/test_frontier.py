@@ -267,7 +267,7 @@ def test_groups_levels_sql_and_planner(spark, f1):
     assert choose(prefer(min=["a", "b"])).method == "sweep2d"
     assert choose(prefer(min=["a", "b", "c"]), limit=5).method == "nearest_first"
     assert choose(prefer(min=list("abcd")), small_domains=True).method == "bitslice"
-    assert "halving" in explain_frontier(f1, prefer(min=list("abcde")))
+    assert "two_phase" in explain_frontier(f1, prefer(min=list("abcde")))
     assert choose(prefer(min=list("abc"))).method == "nearest_first" and choose(prefer(min=list("abc")), indexed=False).method == "two_phase"
     assert choose(prefer(min=list("abc")), correlated=True).method == "min_lists"
     assert choose(prefer(min=list("abcd")), limit=3, indexed=False).method == "two_phase"
@@ -279,3 +279,148 @@ def test_groups_levels_sql_and_planner(spark, f1):
 def test_payload_columns_with_odd_names_survive(spark):
     df = spark.createDataFrame([(1.0, 2.0, "a", 5), (3.0, 1.0, "b", 6)], "x double, y double, k0 string, hi int")
     assert frontier(df, XY).columns == df.columns and frontier(df, XY).count() == 2
+
+
+@pytest.fixture(scope="module")
+def cube(spark):
+    rng = np.random.default_rng(5)
+    rows = [tuple(map(float, r)) for r in rng.integers(0, 12, (300, 3))]
+    df, spec = spark.createDataFrame(rows, "x double, y double, z double"), prefer(min=["x", "y", "z"])
+    return df, spec, sorted(r for r in rows if tuple(r) in {tuple(k) for k in brute(np.unique(np.array(rows), axis=0))})
+
+
+@pytest.mark.parametrize("method", [batch.frontier_halving, batch.frontier_presorted, batch.frontier_two_phase, batch.partition_then_scan])
+def test_large_merges_in_small(cube, method):
+    """The ways taken when partial frontiers outgrow a task, on a small table."""
+    df, spec, want = cube
+    how = {"chunk_rows": 2, "k": 2} if method is batch.partition_then_scan else {"one_task": 3}
+    assert sorted(map(tuple, method(df, spec, **how).collect())) == want
+
+
+def test_ranges_of_one_value_are_told_apart(spark):
+    df = spark.createDataFrame([(1.0, float(i), float(50 - i)) for i in range(50)] + [(1.0, 60.0, 60.0), (2.0, 0.0, 0.0)], "x double, y double, z double")
+    for early in (True, False):
+        assert batch.frontier_halving(df, prefer(min=["x", "y", "z"]), early=early, one_task=5).count() == 51
+
+
+@pytest.mark.parametrize("dups", ["split_all", "after"])
+def test_rounds_with_more_boxes_than_are_sent(cube, dups):
+    df, spec, want = cube
+    assert sorted(map(tuple, frontier_rounds(df, spec, dups=dups, broadcast_boxes=4, ranges=5).collect())) == want
+
+
+def test_rounds_in_five_dimensions(spark):
+    rng = np.random.default_rng(8)
+    rows = [tuple(map(float, r)) for r in rng.random((60, 5))]
+    names = [f"x{i}" for i in range(5)]
+    got = frontier_rounds(spark.createDataFrame(rows, ", ".join(f"{n} double" for n in names)), prefer(min=names)).collect()
+    assert sorted(map(tuple, got)) == sorted(map(tuple, brute(np.array(rows)).tolist()))
+
+
+@pytest.mark.parametrize("f", [Sum(), WeightedSum((1.0, 0.5, 2.0)), Euclid(), Lp(4), MaxNorm(), OneDim(2)])
+def test_a_resumed_session_is_the_saved_one(cube, tmp_path, f):
+    df, spec, _ = cube
+    how = {"f": f, "where": "x + y > 3", "dups": "after_merge", "supersede": "live+done", "worklist_index": "blocks", "batch": 1}
+    whole = OnlineFrontier(df, spec, **how)
+    whole.next(10**6)
+    session = OnlineFrontier(df, spec, **how)
+    session.next(4)
+    session.save(f"file://{tmp_path}/s")
+    again = resume(f"file://{tmp_path}/s", df, spec)
+    assert again.f == f if not isinstance(f, (Sum, Euclid, MaxNorm)) else type(again.f) is type(f)
+    assert (again.where, again.dups, again.supersede, again.crossed, len(again.done_boxes)) == (session.where, "after_merge", "live+done", session.crossed, len(session.done_boxes))
+    again.next(10**6)
+    assert again.emitted == whole.emitted
+    assert again.rows().where("x + y <= 3").count() == 0
+    with pytest.raises(ValueError, match="bounds"):
+        resume(f"file://{tmp_path}/s", df.where("x < 6"), spec)
+    with pytest.raises(ValueError, match="saved for"):
+        resume(f"file://{tmp_path}/s", df, prefer(min=["x", "y"]))
+
+
+def test_merging_never_adds_repeats_of_known_points():
+    rng = np.random.default_rng(0)
+    u = rng.random((4000, 5))
+    keys = 0.5 + u - u.mean(axis=1, keepdims=True)
+    searches = {}
+    for dups in ("after", "after_merge", "split_all"):
+        session = Script(keys, 5, dups=dups, batch=1)
+        session.next(60)
+        searches[dups] = session.stats()
+    assert searches["split_all"]["repeat_hits"] == 0 and searches["after"]["searches_per_hit"] < 8 and searches["after_merge"]["searches_per_hit"] < 8
+    assert searches["split_all"]["searches"] < searches["after"]["searches"]
+
+
+@settings(max_examples=40, deadline=None)
+@given(st.lists(st.tuples(*[st.sampled_from([1.0, 2.0, 3.0, 5.0, INF])] * 3), min_size=1, max_size=90), st.lists(st.integers(0, 89), max_size=30), st.lists(st.tuples(*[st.sampled_from([0.0, 1.0, 2.5, 4.0])] * 3), min_size=1, max_size=5))
+def test_worklist_indexes_follow_changes(corners, drops, points):
+    lists = {index: Worklist(index=index) for index in ("none", "sorted", "blocks")}
+    boxes = [Box(c) for c in corners]
+    for work in lists.values():
+        work.push(boxes[: len(boxes) // 2])
+        work.remove([boxes[i] for i in drops if i < len(boxes)])
+        work.push(boxes[len(boxes) // 2 :])
+    for p in points:
+        for upto in (None, 3):
+            want = [b.number for b in lists["none"].containing(p, upto)]
+            assert [b.number for b in lists["sorted"].containing(p, upto)] == want == [b.number for b in lists["blocks"].containing(p, upto)]
+
+
+def test_spilled_boxes_stay_away_until_a_hit_lies_below(spark):
+    work = Worklist(spill_after=8, spark=spark)
+    work.push([Box((float(i), float(40 - i))) for i in range(1, 33)])
+    away = len(work.parked)
+    assert away and len(work) == 32
+    near = work.containing((30.5, 1.0))
+    assert {b.hi for b in near} == {(31.0, 9.0), (32.0, 8.0)} and 0 < len(work.parked) < away
+    assert len(work) == 32
+
+
+def test_groups_by_time_in_any_zone(spark):
+    import datetime as dt
+
+    rows = [(dt.datetime(2024, 3, 10 + i % 2, 5), float(i % 7), float(i * 3 % 7)) for i in range(40)]
+    before = spark.conf.get("spark.sql.session.timeZone")
+    found = {}
+    try:
+        for zone in ("UTC", "Etc/UTC", "America/New_York"):
+            spark.conf.set("spark.sql.session.timeZone", zone)
+            df = spark.createDataFrame([(1710050400000000 + 86400000000 * (i % 2), x, y) for i, (_, x, y) in enumerate(rows)], "us long, x double, y double").selectExpr("timestamp_micros(us) AS t", "x", "y")
+            found[zone] = sorted(map(tuple, batch.frontier_by(df, XY, ["t"]).selectExpr("unix_micros(t)", "x", "y").collect()))
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", before)
+    assert found["UTC"] == found["Etc/UTC"] == found["America/New_York"] and found["UTC"]
+
+
+def test_bit_slices_step_by_step(cube):
+    df, spec, want = cube
+    rows = df.selectExpr("*", "monotonically_increasing_id() AS at")
+    steps = batch.BitSlices(rows, spec, "at", bins=12, rule="as_stated", batch_rows=40)
+    first = steps.next(1)
+    assert 0 < steps.rows_read < 300 and len(first)
+    steps.next(10**6)
+    assert sorted(map(tuple, steps.found)) == sorted(set(want)) and steps.done
+
+
+def test_layout_answers_many_boxes_a_job(cube, tmp_path):
+    df, spec, _ = cube
+    layout = build_layout(df, spec, f"file://{tmp_path}/l", bits=2)
+    boxes = [Box((float(a), float(b), INF)) for a in (1, 3, 6, 12) for b in (2, 7, 12)]
+    some, many = layout.searcher(), layout.searcher()
+    some.cells = None
+    keys = np.unique(np.array(df.collect()), axis=0)
+    local = LocalSearcher(keys, None, some.lo, some.hi)
+    for s in (some, many, local):
+        s.prefer(Euclid())
+    got = many.search(boxes)
+    assert got == some.search(boxes) == local.search(boxes) and many.jobs < some.jobs and many.rows_read < 300 * len(boxes)
+
+
+def test_covered_boxes_with_large_and_infinite_bounds(spark):
+    from frontier.operators.boxes import drop_covered_df
+
+    rng = np.random.default_rng(4)
+    hi = np.concatenate([rng.integers(1, 40, (150, 3)) * 1e6, np.full((1, 3), 1.0), [[np.inf, 2e6, 1e6], [np.inf, 2e6, 2e6]]])
+    got = {r.box_id for r in drop_covered_df(spark.createDataFrame([(i, h) for i, h in enumerate(hi.tolist())], "box_id long, hi array<double>").repartition(6)).collect()}
+    want = {i for i, h in enumerate(hi) if not ((hi >= h).all(axis=1) & (np.arange(len(hi)) != i) & ((hi > h).any(axis=1) | (np.arange(len(hi)) < i))).any()}
+    assert got == want

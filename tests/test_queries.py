@@ -9,7 +9,7 @@ from frontier.sources.tables import load, read, to_noop, write_hits
 from tests.conftest import SMALL
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-CHECKED = ["w01_hotels", "w02_restaurants", "w03_anti_3d", "w04b_lines_5d", "w07_customers", "w09_outline", "online3d_disjoint", "bitslice_lineitem", "bitslice_approx_as_stated_anti_2d", "window_frontier_events", "groups_by_flag", "nearest_origin", "supersede_boxes", "split_boxes", "online_layout_projected"]
+CHECKED = ["w01_hotels", "w02_restaurants", "w03_anti_3d", "w04b_lines_5d", "w07_customers", "w09_outline", "online3d_disjoint", "bitslice_lineitem", "bitslice_approx_as_stated_anti_2d", "window_frontier_events", "groups_by_flag", "nearest_origin", "supersede_boxes", "split_boxes", "online_layout_projected", "online_layout_w02_restaurants", "moving_user_layout", "interaction_rows_before", "session_frontier_events", "convex_hull", "measures_errors", "merge_boxes", "stable_ids", "partition_then_scan_anti_3d", "presorted_anti_3d", "halving_anti_3d"]
 
 
 @pytest.fixture(scope="module")
@@ -35,13 +35,13 @@ def test_boxes_of_all_orders_and_parts_equal_brute_force(spark):
     orders = load(spark, SMALL, "orders").selectExpr("o_orderkey AS i", "o_totalprice AS a", "cast(o_custkey % 97 AS double) AS b", "cast(o_orderkey % 89 AS double) AS c").toPandas()
     ids, hi = orders["i"].to_numpy(), orders[["a", "b", "c"]].to_numpy(float)
     covered = [((hi >= h).all(axis=1) & (ids != i) & ((hi > h).any(axis=1) | (ids < i))).any() for i, h in zip(ids, hi)]
-    assert {r.box_id for r in core.QUERIES["supersede_boxes_all"](spark, SMALL).collect()} == set(ids[~np.array(covered)].tolist())
-    merged = {r.born: (r.h0, r.h1, r.h2) for r in core.QUERIES["merge_boxes_all"](spark, SMALL).collect()}
+    assert {r.box_id for r in core.QUERIES["supersede_boxes"](spark, SMALL).collect()} == set(ids[~np.array(covered)].tolist())
+    merged = {r.born: (r.h0, r.h1, r.h2) for r in core.QUERIES["merge_boxes"](spark, SMALL).collect()}
     assert merged == {g: tuple(hi[ids % 7 == g].max(axis=0)) for g in set(ids % 7)}
-    assert core.QUERIES["split_boxes_all"](spark, SMALL).count() == 3 * len(ids)
+    assert core.QUERIES["split_boxes"](spark, SMALL).count() == 3 * len(ids)
     parts = load(spark, SMALL, "part").select("p_partkey", "p_retailprice", "p_size").collect()
     pairs = {(x[0], y[0]): x[1] <= y[1] and x[2] >= y[2] and (x[1] < y[1] or x[2] > y[2]) for x in parts for y in parts if x[0] % 100 == y[0] % 100}
-    assert {(r.a, r.b): r.beats for r in core.QUERIES["dominates_array_all"](spark, SMALL).collect()} == pairs
+    assert {(r.a, r.b): r.beats for r in core.QUERIES["dominates_array"](spark, SMALL).collect()} == pairs
 
 
 def test_entry_and_registry(spark):
@@ -52,7 +52,12 @@ def test_entry_and_registry(spark):
 def test_interaction_counts_the_rows_before_the_wanted_one(spark):
     got = {(r.method, r.metric): r.value for r in W.run_interaction(spark, SMALL, d=3, k=2).collect()}
     assert got["nearest_first", "rows_before"] >= 2 + got["nearest_first", "rows_after_click"] > 0
-    assert got["min_lists", "rows_before"] > 0 and got["nearest_first", "react_seconds"] > 0
+    assert got["min_lists", "rows_before"] > 0 and got["bitslice", "rows_before"] >= 0 and got["nearest_first", "react_seconds"] > 0
+
+
+def test_growth_of_every_method(spark):
+    rows = W.run_growth(spark, SMALL, methods=("two_phase", "min_lists"), kinds=("anti",), small=500, large=2000).collect()
+    assert {r.method for r in rows} == {"two_phase", "min_lists"} and all(r.ratio > 0 and r.large_size > 10 for r in rows)
 
 
 def test_all_subsets_of_five_dimensions(spark):

@@ -67,12 +67,13 @@ def test_following_and_steering(spark, tmp_path, ):
     assert seen[-1] == {r.id for r in build(points, (8.0, 1.0)).collect()}
 
     session = OnlineFrontier(points, prefer(min=["px", "cost"], max=["py"]), batch=1)
-    spark.createDataFrame([([1.0, 2.0, 8.0],)], "point array<double>").coalesce(1).write.parquet(f"{tmp_path}/clicks")
-    found = []
+    spark.createDataFrame([([9.0, 9.0, 1.0],)] * 150 + [([1.0, 2.0, 8.0],)], "point array<double>").coalesce(1).write.parquet(f"{tmp_path}/clicks")
+    found, clicked, real = [], [], session.click
+    session.click = lambda point, **how: clicked.append(point) or real(point, **how)
     query = S.steer_from_stream(spark.readStream.schema("point array<double>").parquet(f"{tmp_path}/clicks"), session, f"file://{tmp_path}/c2", 2, found.append)
     query.processAllAvailable()
     query.stop()
-    assert len(found[0]) >= 2
+    assert len(found[0]) >= 2 and len(clicked) == 151
 
 
 def test_sliding_state_keeps_what_may_come_back(spark):
