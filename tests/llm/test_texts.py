@@ -314,6 +314,32 @@ def test_reserved_rights_and_restored_notices(spark):
     assert got["m/x"] == ("MIT", "notice", 1.0) and got["r/x"] == ("BSD-3-Clause", "notice", 1.0)
 
 
+def test_headers_titles_and_whole_licences_of_any_length(spark):
+    from frontier.llm.licenses import IDS, TEXTS
+
+    code = "".join(f"int value_{i} = compute({i});\n" for i in range(400))
+    texts = dict(reversed([(licence, text) for licence, text in TEXTS if len(text.split()) > 30]))
+    wrap = lambda t: "/*\n" + "".join(f" * {line}\n" for line in t.splitlines()) + " */\n"
+    rows = [(f"h{i}/x.c", "/* Copyright 2021 Some Holder */\n" + wrap(t) + code, k) for i, (k, t) in enumerate(texts.items())]
+    rows += [(f"w{i}/LICENSE", "Copyright (c) 2021 Some Holder\nAll rights reserved.\n\n" + t + "\n" + code, k) for i, (k, t) in enumerate(texts.items())]
+    rows += [(f"s{i}/x.py", f"# SPDX-License-Identifier: {k}\n{code}", k) for i, k in enumerate(IDS)]
+    rows += [
+        ("t1/COPYING", "GNU GENERAL PUBLIC LICENSE\n   Version 3, 29 June 2007\n\n" + code * 5, "GPL-3.0"), ("t2/LICENSE", "   Apache License\n  Version 2.0, January 2004\n" + code * 5, "Apache-2.0"),
+        ("t3/LICENSE", "Mozilla Public License Version 2.0\n====\n" + code, "MPL-2.0"), ("n/x.c", code, None), ("n/prose", "You may use this work as the general public would, free of charge and in any form. " * 40, None),
+    ]
+    files = spark.createDataFrame([r[:2] for r in rows], "path string, text string")
+    got = {r.path: r for r in scan_licences(files).collect()}
+    assert {p: got[p].licence for p, _, _ in rows} == {p: k for p, _, k in rows}
+    assert all(got[p].via == ("notice" if k else "none") for p, _, k in rows)
+
+
+def test_half_a_file_licenses_its_directory_and_less_does_not(spark):
+    notice = "Licensed under the Apache License, Version 2.0."
+    rows = [("a/x", notice + " Four other words here."), ("a/y", "text"), ("b/x", notice + " word" * 20), ("b/y", "text"), ("c/LICENSE", notice + " word" * 20), ("c/d/y", None)]
+    got = {r.path: (r.licence, r.via) for r in scan_licences(spark.createDataFrame(rows * 2, "path string, text string")).collect()}
+    assert got["a/y"] == ("Apache-2.0", "inherited") and got["b/x"] == ("Apache-2.0", "notice") and got["b/y"] == (None, "none") and got["c/d/y"] == ("Apache-2.0", "inherited")
+
+
 def test_too_many_languages_are_refused(spark):
     from frontier.llm.language import languages
 
