@@ -253,6 +253,10 @@ def contamination(docs: DataFrame, benchmark: DataFrame, width: int = 13, block_
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **how) -> DataFrame:
-    """The rows of `docs` that are not contaminated; columns unchanged."""
+    """The rows of `docs` that are not contaminated; columns unchanged.
+
+    Defined cases: null and empty texts stay; rows repeating a doc_id are one document to it, which goes if
+    any of its texts is contaminated; a row without an id stays; an empty benchmark removes nothing.
+    """
     lost = contamination(docs, benchmark, **how).where("contaminated").select("doc_id").distinct()
     return docs.join(materialize(lost, "decontam-lost"), "doc_id", "left_anti").select(*docs.columns)

@@ -12,8 +12,8 @@ associative, so it can be taken in parallel:
   once, all units of a length together;
 * giant texts are cut into chunks dealt over the cluster. A chunk yields its transfer
   matrix from the states at its left border (pieces that end at or cross it) to those at
-  its right border; the matrices of a text are combined by a prefix product; then each
-  chunk is traced back by itself between the two states chosen for it.
+  its right border; matrices are combined over a tree, a bounded number at a time, states
+  are chosen on the way down, and each chunk is traced back by itself between its two states.
 
 The tokenizer file is read once on the driver (a parameter); executors get its tables.
 """
@@ -435,19 +435,77 @@ def transferrer(shared):
     return work
 
 
-def choose_states(table: pa.Table) -> pa.Table:
-    """Matrices of one text -> the entry and exit state of each of its chunks, by prefix products and one way back."""
+FAN = 16  # matrices combined in one task
+
+
+def in_order(table: pa.Table) -> tuple[pa.Table, list[np.ndarray]]:
     table = table.sort_by("k")
-    parts = [np.frombuffer(m).reshape(r, c) for m, r, c in zip(table["matrix"].to_pylist(), table["rows"].to_pylist(), table["cols"].to_pylist())]
-    prefix = [np.zeros((1, 1))]
-    for m in parts:
-        prefix.append(max_plus(prefix[-1], m))
-    leave = np.zeros(len(parts), np.int32)
-    entry = np.zeros(len(parts), np.int32)
+    return table, [np.frombuffer(m).reshape(r, c) for m, r, c in zip(table["matrix"].to_pylist(), table["rows"].to_pylist(), table["cols"].to_pylist())]
+
+
+def combine(table: pa.Table) -> pa.Table:
+    """Neighbouring matrices of one text -> their product, one node of the next level."""
+    table, parts = in_order(table)
+    whole = parts[0]
+    for m in parts[1:]:
+        whole = max_plus(whole, m)
+    return pa.table({"doc": table["doc"][:1], "k": table["up"][:1], "rows": pa.array([whole.shape[0]], pa.int32()), "cols": pa.array([whole.shape[1]], pa.int32()), "matrix": pa.array([whole.tobytes()], pa.binary())})
+
+
+def descend(table: pa.Table) -> pa.Table:
+    """Children of one node, with the best values `before` its left border and its exit state `out` -> the same for each child, and its entry state."""
+    table, parts = in_order(table)
+    before = [np.frombuffer(table["before"][0].as_py())[None, :]]
+    for m in parts[:-1]:
+        before.append(max_plus(before[-1], m))
+    leave, entry = np.zeros(len(parts), np.int32), np.zeros(len(parts), np.int32)
+    leave[-1] = table["leave"][0].as_py()
     for k in range(len(parts) - 1, -1, -1):
-        leave[k] = 0 if k == len(parts) - 1 else entry[k + 1]
-        entry[k] = int((prefix[k][0] + parts[k][:, leave[k]]).argmax())
-    return pa.table({"doc": table["doc"], "k": table["k"], "entry": pa.array(entry), "leave": pa.array(leave)})
+        entry[k] = int((before[k][0] + parts[k][:, leave[k]]).argmax())
+        if k:
+            leave[k - 1] = entry[k]
+    return pa.table({"doc": table["doc"], "k": table["k"], "before": pa.array([b.tobytes() for b in before], pa.binary()), "entry": pa.array(entry), "leave": pa.array(leave)})
+
+
+def choose_states(matrices: DataFrame) -> DataFrame:
+    """Transfer matrices (doc, k, rows, cols, matrix) of chunks -> doc, k, entry, leave: the states the best path takes at their borders.
+
+    Up a tree of products, FAN nodes a task, until each text is one node; then down again.
+    """
+    node = "doc string, k int, rows int, cols int, matrix binary"
+    levels = [materialize(matrices, "giant-matrices")]
+    while levels[-1].where("k > 0").limit(1).count():
+        up = levels[-1].withColumn("up", F.expr(f"k div {FAN}").cast("int"))
+        levels.append(materialize(up.groupBy("doc", "up").applyInArrow(combine, node), "giant-matrices"))
+    # before the text there is one state, at no cost; after it there is one as well
+    states = levels[-1].select("doc", "k", F.lit(np.zeros(1).tobytes()).alias("before"), F.lit(0).alias("entry"), F.lit(0).alias("leave"))
+    for level in levels[-2::-1] if len(levels) > 1 else levels:
+        above = states.select("doc", F.col("k").alias("up"), "before", "leave")
+        children = level.withColumn("up", F.expr(f"k div {FAN}").cast("int")).join(above, ["doc", "up"])
+        states = materialize(children.groupBy("doc", "up").applyInArrow(descend, "doc string, k int, before binary, entry int, leave int"), "giant-states")
+    return states.select("doc", "k", "entry", "leave")
+
+
+def cutter(chunk_chars: int, margin: int):
+    """(doc, text) -> chunks of the marked text with a margin on both sides: one pass over each text."""
+
+    def work(batches):
+        for batch in batches:
+            for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+                marked = SPACE + text
+                n = -(-len(marked) // chunk_chars)
+                for at in range(0, n, 64):
+                    rows = []
+                    for k in range(at, min(n, at + 64)):
+                        low = max(0, k * chunk_chars - margin)
+                        rows.append((k, marked[low : (k + 1) * chunk_chars + margin], k * chunk_chars - low, min(len(marked), (k + 1) * chunk_chars) - low))
+                    ks, bodies, los, his = zip(*rows)
+                    yield pa.RecordBatch.from_arrays(
+                        [pa.array([doc] * len(rows)), pa.array(ks, pa.int32()), pa.array([n] * len(rows), pa.int32()), pa.array(bodies, pa.string()), pa.array(los, pa.int32()), pa.array(his, pa.int32())],
+                        names=["doc", "k", "n", "body", "lo", "hi"],
+                    )
+
+    return work
 
 
 def backtracer(shared):
@@ -493,23 +551,10 @@ def encode_giants(texts: DataFrame, shared, giant_chars: int, chunk_chars: int)
         return None
     margin = shared.value["longest"]
     giants = materialize(giants.withColumn("doc", F.sha2("text", 256)), "giants")
-    size = F.length("marked")
-    chunks = (
-        giants.select("doc", F.concat(F.lit(SPACE), F.col("text")).alias("marked")).dropDuplicates(["doc"])
-        .withColumn("n", F.ceil(size / chunk_chars).cast("int"))
-        .withColumn("k", F.explode(F.sequence(F.lit(0), F.col("n") - 1)))
-        .withColumn("from", F.greatest(F.lit(0), F.col("k") * chunk_chars - margin))
-        .select(
-            "doc", "k", "n",
-            F.substring("marked", F.col("from") + 1, F.lit(chunk_chars + 2 * margin)).alias("body"),
-            (F.col("k") * chunk_chars - F.col("from")).cast("int").alias("lo"),
-            (F.least(size, (F.col("k") + 1) * chunk_chars) - F.col("from")).cast("int").alias("hi"),
-        )
-    )
+    chunks = giants.select("doc", "text").dropDuplicates(["doc"]).mapInArrow(cutter(chunk_chars, margin), "doc string, k int, n int, body string, lo int, hi int")
     chunks = materialize(chunks.repartition("doc", "k"), "giant-chunks")
     matrices = chunks.mapInArrow(transferrer(shared), "doc string, k int, rows int, cols int, matrix binary")
-    states = matrices.groupBy("doc").applyInArrow(choose_states, "doc string, k int, entry int, leave int")
-    traced = chunks.join(states, ["doc", "k"]).mapInArrow(backtracer(shared), "doc string, k int, ids array<int>")
+    traced = chunks.join(choose_states(matrices), ["doc", "k"]).mapInArrow(backtracer(shared), "doc string, k int, ids array<int>")
     whole = traced.groupBy("doc").agg(F.flatten(F.transform(F.sort_array(F.collect_list(F.struct("k", "ids"))), lambda x: x.ids)).alias("ids"))
     return giants.join(whole, "doc").select("doc_id", "text", "ids")
 
@@ -590,6 +635,10 @@ def encoded_digests(docs: DataFrame, model_path: str, giant_chars: int = 1_000_0
 
     round_trip: the ids spell the text again. It is false for a text with the space mark U+2581,
     which the model writes as a space.
+
+    Defined cases: null and empty texts have no ids (n_tokens 0, digests of nothing, round_trip true);
+    repeated rows, and rows repeating a doc_id, are encoded each; a null doc_id is kept; an empty table
+    gives no rows; further columns are ignored.
     """
     shared = share_model(docs.sparkSession, model_path)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))

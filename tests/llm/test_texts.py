@@ -5,6 +5,7 @@ import random
 import re
 import zlib
 
+import numpy as np
 import pyarrow as pa
 import pytest
 import sentencepiece
@@ -21,6 +22,7 @@ from frontier.llm.registry import TOKENIZERS
 from frontier.llm.toxicity import toxicity_scores
 from tests.conftest import SMALL
 
+LOWER = {c: c + 32 for c in range(65, 91)}
 MODEL = f"{TOKENIZERS}/piece_bpe_32k.model"
 TRICKY = st.text(alphabet=list("<s>/[]INT\\ab \n"), max_size=40)
 
@@ -92,7 +94,21 @@ def test_chunks_join_to_the_whole(lattice, text, size):
         bodies.append((marked[a : a + size + 32], k * size - a, min(len(marked), (k + 1) * size) - a))
         parts.append(lattice.transfer(*bodies[-1], k == 0, k == n - 1))
     table = pa.table({"doc": ["d"] * n, "k": list(range(n)), "rows": [p.shape[0] for p in parts], "cols": [p.shape[1] for p in parts], "matrix": [p.tobytes() for p in parts]})
-    chosen = pieces.choose_states(table)
+    levels = [table]
+    while len(levels[-1]) > 1:
+        up = [k // 3 for k in levels[-1]["k"].to_pylist()]
+        marked_up = levels[-1].append_column("up", pa.array(up, pa.int32()))
+        levels.append(pa.concat_tables([pieces.combine(marked_up.filter(pa.array([u == v for u in up]))) for v in sorted(set(up))]))
+    state = {0: (np.zeros(1).tobytes(), 0)}
+    for level in levels[-2::-1] if len(levels) > 1 else levels:
+        below = {}
+        for v in sorted(state):
+            mine = level.filter(pa.array([k // 3 == v for k in level["k"].to_pylist()]))
+            before, leave = state[v]
+            chosen = pieces.descend(mine.append_column("before", pa.array([before] * len(mine))).append_column("leave", pa.array([leave] * len(mine))))
+            below |= {k: (b, x, e) for k, b, x, e in zip(*(chosen[c].to_pylist() for c in ("k", "before", "leave", "entry")))}
+        state = {k: v[:2] for k, v in below.items()}
+    chosen = pa.table({"entry": [below[k][2] for k in range(n)], "leave": [below[k][1] for k in range(n)]})
     got = []
     for k, (e, x) in enumerate(zip(chosen["entry"].to_pylist(), chosen["leave"].to_pylist())):
         got += lattice.spell(lattice.between(*bodies[k], k == 0, k == n - 1, e, x))
@@ -111,6 +127,10 @@ def test_encoding_whole_and_in_chunks(spark):
     whole = sorted(pieces.encoded_digests(docs, MODEL).collect(), key=lambda r: r.doc_id)
     cut = sorted(pieces.encoded_digests(docs, MODEL, giant_chars=1500, chunk_chars=700).collect(), key=lambda r: r.doc_id)
     assert whole == cut and all(r.round_trip for r in whole if r.doc_id != -3)
+    long = docs.where("doc_id > 0").orderBy(F.desc("n_chars")).limit(2)
+    long = long.unionByName(long).select((F.col("doc_id") * 0 + 5).alias("doc_id"), F.repeat("text", 3).alias("text"))
+    finely = sorted(pieces.encoded_digests(long, MODEL, giant_chars=1000, chunk_chars=60).collect())
+    assert finely == sorted(pieces.encoded_digests(long, MODEL).collect()) and len(finely) == 4 and len(set(finely)) == 2
     encoded = pieces.encode_texts(docs, MODEL)
     texts = {r.doc_id: r.text or "" for r in docs.collect()}
     assert all(r.text == texts[r.doc_id].replace("▁", " ") for r in pieces.decode_ids(encoded, MODEL).collect())
@@ -151,6 +171,17 @@ def test_contamination_equals_brute_force(spark):
     assert drop_contaminated(docs, bench).columns == docs.columns
 
 
+def test_contamination_of_repeated_rows_and_long_texts(spark):
+    item = " ".join(f"q{i}" for i in range(20))
+    filler = " ".join(f"f{i}" for i in range(200_000))
+    rows = [(1, item), (1, item), (2, "clean words"), (2, item), (3, f"{filler} {item} {filler}"), (None, item), (4, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    bench = spark.createDataFrame([("i", item)], "item_id string, text string")
+    got = sorted((r.doc_id or 0, r.n_words, r.n_hit, r.contaminated) for r in contamination(docs, bench).collect())
+    assert got == sorted([(1, 20, 20, True)] * 2 + [(2, 2, 0, False), (2, 20, 20, True), (3, 400_020, 20, False), (0, 20, 20, True), (4, 0, 0, False)])
+    assert sorted(r.doc_id or 0 for r in drop_contaminated(docs, bench).collect()) == [0, 3, 4]
+
+
 def test_longest_match_runs_beyond_the_window(spark):
     item = " ".join(f"q{i}" for i in range(30))
     docs = spark.createDataFrame([(1, f"start {item} end"), (2, " ".join(item.split()[:20]))], "doc_id long, text string")
@@ -254,6 +285,65 @@ def test_toxicity_scores_equal_plain_python():
         assert math.isclose(score, 1 / (1 + math.exp(-s)), rel_tol=1e-9)
 
 
+def test_language_predictions_equal_plain_python():
+    import numpy as np
+
+    from frontier.llm.language import BUCKETS, LENGTHS, predictor
+    from frontier.llm.subword import Subwords
+
+    texts = ["Some words and SOME words again", None, "", "été naïve", "123 456", "x " * 3000 + "long"]
+    kit = Subwords(LENGTHS, BUCKETS)
+    rng = np.random.default_rng(1)
+    scores, bias = rng.normal(size=(BUCKETS, 3)), rng.normal(size=3)
+    batch = pa.RecordBatch.from_arrays([pa.array(range(len(texts))), pa.array([False] * len(texts)), pa.array(texts, pa.string())], names=["doc_id", "held_out", "text"])
+    out = pa.Table.from_batches(list(predictor(["a", "b", "c"], scores, bias, 1.5, 0.6)([batch]))).to_pylist()
+    for text, got in zip(texts, out):
+        if not text or not any(map(str.isalpha, text)):
+            assert (got["lang_pred"], got["score"], got["accepted"]) == ("und", 0.0, False)
+            continue
+        words = [w.lower() for w in re.findall(r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+", text)]
+        found = [f for w in words for f in naive_features(w, kit)]
+        logits = 1.5 * (np.mean([scores[f] for f in found], axis=0) + bias)
+        share = np.exp(logits - logits.max()) / np.exp(logits - logits.max()).sum()
+        assert got["lang_pred"] == "abc"[share.argmax()] and np.isclose(got["score"], share.max()) and got["accepted"] == (share.max() >= 0.6)
+
+
+def test_quality_equals_one_numpy_solution(spark):
+    """Statistics gathered in one place, normal equations solved at once, the same calibration: the same scores."""
+    import numpy as np
+
+    from frontier.llm import quality as Q
+
+    sf = SMALL.replace("0.001", "0.01")
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    got = {r.doc_id: r.score for r in quality_scores(docs.repartition(7), labels).collect()}
+    table = docs.select("doc_id", "text", (F.pmod(F.xxhash64("doc_id"), F.lit(5)) == 0).alias("apart")).toPandas()
+    batch = pa.RecordBatch.from_arrays([pa.array(table.doc_id), pa.array(table.text, pa.string())], names=["doc_id", "text"])
+    stats = np.concatenate([Q.matrix(b.column("stats")) for b in Q.statistics([batch])])
+    for text, row in list(zip(table.text, stats))[:50]:
+        words, size = re.findall(r"[^\x20\x09-\x0D]+", text or ""), max(1, len((text or "").encode()))
+        n = dict(zip(Q.STATISTICS, row))
+        assert len(n) == len(row) and np.isclose(n["log_words"], np.log1p(len(words)), rtol=1e-5)
+        assert np.isclose(n["upper"], len(re.findall("[A-Z]", text or "")) / size) and np.isclose(n["distinct"], len({w.translate(LOWER) for w in words}) / max(1, len(words)) if words else 1.0)
+    mark = dict(labels.select("doc_id", "quality").dropna().toPandas().groupby("doc_id").quality.mean().ge(0.5).astype(int))
+    learn = np.array([i in mark and zlib.crc32(str(i).encode()) % 3 != 1 for i in table.doc_id])
+    y = np.array([mark.get(i, 0) for i in table.doc_id], float)
+    scale = stats[learn].std(axis=0)
+    cosines = Q.Cosines(stats[learn].mean(axis=0), np.where(scale > 1e-6, scale, 1.0), 256, 0.02, 11)
+    fit = learn & ~table.apart.to_numpy()
+    z = cosines(stats[fit])
+    beta = np.linalg.solve(z.T @ z + 1e-3 * len(z) * np.eye(z.shape[1]) / z.shape[1], z.T @ y[fit])
+    raw = cosines(stats) @ beta
+    held = learn & table.apart.to_numpy()
+    bins = np.floor(raw[held] * 500).astype(int)
+    points = sorted((raw[held][bins == b].mean(), y[held][bins == b].mean(), (bins == b).sum()) for b in set(bins.tolist()))
+    knots, level = isotonic(*(np.array(c, float) for c in zip(*points)))
+    want = np.clip(np.interp(raw, knots, level), 0, 1)
+    # sums in another order move a score a little, and with it a border between two calibration bins
+    have = np.array([got[i] for i in table.doc_id])
+    assert np.abs(have - want).max() < 0.01 and np.abs(have - want).mean() < 1e-4 and ((have >= 0.5) == (want >= 0.5)).all()
+
+
 def test_models_defined_cases(spark):
     rows = [(1, None, "en"), (2, "", "en"), (3, "123 !!", "en"), (None, "some words", "en"), (4, "some words", None), (4, "some words", None)]
     docs = spark.createDataFrame([(*r, 1) for r in rows], "doc_id long, text string, lang string, score long")
