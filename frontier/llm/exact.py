@@ -56,7 +56,11 @@ class DigestIndex:
         return self.spark.table(self.name)
 
     def add(self, docs: DataFrame) -> DataFrame:
-        """Index a batch; returns doc_id, keep_id, group_size, kept, text_sha256 for each of its rows.
+        """Index a batch; returns doc_id, keep_id, group_size, kept, text_sha256 for each of its rows."""
+        return self.decide(docs).drop("chars")
+
+    def decide(self, docs: DataFrame) -> DataFrame:
+        """The same as add(), with `chars`, the code points of the original text.
 
         Within a batch the row with the most code points in the original text stays, then the
         smallest doc_id; against earlier batches the document indexed first stays. group_size
@@ -71,7 +75,7 @@ class DigestIndex:
         self._append(materialize(fresh, "exact-fresh"))
         index = self.rows().select("digest", "keep_id", "keep_chars", "group_size")
         kept = F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("chars") == F.col("keep_chars"))
-        return found.join(index, "digest").select("doc_id", "keep_id", "group_size", kept.alias("kept"), F.col("digest").alias("text_sha256"))
+        return found.join(index, "digest").select("doc_id", "keep_id", "group_size", kept.alias("kept"), F.col("digest").alias("text_sha256"), "chars")
 
 
 def exact_groups(docs: DataFrame, buckets: int = 64) -> DataFrame:
@@ -93,16 +97,18 @@ def drop_copies(docs: DataFrame, buckets: int = 64) -> DataFrame:
     It is the row that exact_groups() keeps; of several such rows (equal in text, doc_id, null ids
     included, and length) any one. Null and empty texts are one text.
     """
-    # the digests are known by now, so the kept rows are counted per digest without their texts
     spark = docs.sparkSession
-    index = DigestIndex(spark, shared_path(spark, "digest-index"), buckets)
-    kept = index.add(docs).where("kept").groupBy("text_sha256").agg(F.count(F.lit(1)).alias("_rows"))
-    held = index.rows().select(F.col("digest").alias("text_sha256"), F.col("keep_id").alias("_keep"), F.col("keep_chars").alias("_keep_chars"))
-    stays = materialize(held.join(kept, "text_sha256").withColumnRenamed("text_sha256", "_sha"), "exact-kept")
-    chars = F.length(F.coalesce(docs["text"].cast("string"), F.lit("")))
-    marked = docs.withColumns({"_sha_own": F.sha2(F.encode(normalised(docs["text"]), "utf-8"), 256), "_id_own": docs["doc_id"].cast("long"), "_chars_own": chars})
-    found = marked.join(stays, (F.col("_sha_own") == F.col("_sha")) & F.col("_id_own").eqNullSafe(F.col("_keep")))
-    # rows of the kept id that are shorter than its longest go as well; both cases are rare, so only those groups are dealt anew
-    alone = found.where("_rows = 1 and _chars_own = _keep_chars")
-    again = found.where("_rows > 1 and _chars_own = _keep_chars").dropDuplicates(["_sha"])
-    return alone.unionByName(again).select(*docs.columns)
+    decided = materialize(DigestIndex(spark, shared_path(spark, "digest-index"), buckets).decide(docs), "exact-decided")
+    lost = decided.where("not kept").select(F.col("text_sha256").alias("_sha"), F.col("doc_id").alias("_id"), F.col("chars").alias("_chars")).distinct()
+    # kept rows that are told apart by nothing: one of them stays
+    tied = decided.where("kept").groupBy("text_sha256").count().where("count > 1").select(F.col("text_sha256").alias("_own_sha"))
+    own = {
+        "_own_sha": F.sha2(F.encode(normalised(docs["text"]), "utf-8"), 256), "_own_id": docs["doc_id"].cast("long"),
+        "_own_chars": F.length(F.coalesce(docs["text"].cast("string"), F.lit(""))),
+    }
+    marked, lost = docs.withColumns(own), materialize(lost, "exact-lost")
+    left = marked.join(lost, (F.col("_own_sha") == F.col("_sha")) & F.col("_own_id").eqNullSafe(F.col("_id")) & (F.col("_own_chars") == F.col("_chars")), "left_anti")
+    tied = materialize(tied, "exact-tied")
+    if not tied.isEmpty():
+        left = left.join(tied, "_own_sha", "left_anti").unionByName(left.join(tied, "_own_sha", "left_semi").dropDuplicates(["_own_sha"]))
+    return left.select(*docs.columns)

@@ -51,8 +51,8 @@ def discard(df: DataFrame) -> None:
         target.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
-def small_batches(spark: SparkSession, rows: int = 1000) -> None:
-    """Send texts to Python workers at most `rows` at a time (a runtime setting of the session).
+def small_batches(spark: SparkSession, rows: int = 1000, size: int = 8 << 20) -> None:
+    """Send texts to Python workers at most `rows` and about `size` bytes at a time (runtime settings of the session).
 
     Documents run to megabytes; the default of 10,000 rows would make the batches held by the JVM
     and by each worker as large as a hundred of them.
@@ -60,6 +60,10 @@ def small_batches(spark: SparkSession, rows: int = 1000) -> None:
     key = "spark.sql.execution.arrow.maxRecordsPerBatch"
     if not 0 < int(spark.conf.get(key)) <= rows:
         spark.conf.set(key, rows)
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = str(spark.conf.get(key, "64m")).rstrip("b")
+    if not (now.isdigit() and 0 < int(now) <= size):
+        spark.conf.set(key, size)
 
 
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:

@@ -63,7 +63,7 @@ def near_copies(seed, groups=6, size=7):
 @pytest.mark.parametrize(("seed", "width", "num"), [(1, 4, 85), (2, 5, 80), (3, 2, 60)])
 def test_jaccard_classes_equal_brute_force(spark, seed, width, num):
     rows = near_copies(seed)
-    got = {r.doc_id: (r.n_shingles, r.component_id) for r in J.jaccard_classes(frame(spark, rows), width, num, 100, cell_rows=3, hub_rows=2).collect()}
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in J.jaccard_classes(frame(spark, rows), width, num, 100, cell_rows=3, hub_rows=2, block_rows=3).collect()}
     assert got == brute_components(rows, width, num)
 
 
@@ -92,7 +92,7 @@ def test_a_group_that_passes_the_bound_but_does_not_all_link_makes_no_pairs(spar
         return out
 
     monkeypatch.setattr(J, "materialize", counted)
-    got = {r.doc_id: (r.n_shingles, r.component_id) for r in J.jaccard_classes(frame(spark, rows), 4, 85, 100, cell_rows=300).collect()}
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in J.jaccard_classes(frame(spark, rows), 4, 85, 100, cell_rows=300, block_rows=300).collect()}
     sets = {i: shingles(t, 4) for i, t in rows}
     members = sorted(set().union(*sets.values()))
     place = {m: k for k, m in enumerate(members)}
