@@ -424,3 +424,61 @@ def test_covered_boxes_with_large_and_infinite_bounds(spark):
     got = {r.box_id for r in drop_covered_df(spark.createDataFrame([(i, h) for i, h in enumerate(hi.tolist())], "box_id long, hi array<double>").repartition(6)).collect()}
     want = {i for i, h in enumerate(hi) if not ((hi >= h).all(axis=1) & (np.arange(len(hi)) != i) & ((hi > h).any(axis=1) | (np.arange(len(hi)) < i))).any()}
     assert got == want
+
+
+def _beaten(rows, by):
+    return ((by[None] <= rows[:, None]).all(axis=2) & (by[None] < rows[:, None]).any(axis=2)).any(axis=1)
+
+
+def test_bits_of_ranks_equal_comparisons_of_values():
+    rng = np.random.default_rng(7)
+    for d, top in ((1, 3), (2, 40), (3, 6), (5, 10**6)):
+        rows, by = (np.floor(rng.random((n, d)) * top) for n in (600, 900))
+        rows[:50] = by[:50]
+        rows[0, 0], rows[5], by[7, 0], by[8, 0] = np.inf, np.nan, np.nan, -np.inf
+        assert (K.beaten_by_bits(rows, by) == _beaten(rows, by)).all() and (K.dominated_mask(rows, by) == _beaten(rows, by)).all()
+        points = by[9:]
+        whole = np.unique(points, axis=0)
+        want = whole[~_beaten(whole, whole)]
+        assert (np.unique(batch.running_frontier(iter(np.array_split(points, 20)), rows=100), axis=0) == want).all()
+
+
+def test_slices_hold_any_number_of_tuples(spark):
+    rng = np.random.default_rng(3)
+    df = spark.createDataFrame([(str(i), float(a), float(b), float(c)) for i, (a, b, c) in enumerate(rng.integers(0, 30, (400, 3)))], "id string, x double, y double, z double")
+    spec = prefer(min=["x", "y", "z"])
+    want = sorted(r.id for r in batch.frontier_antijoin(df, spec).collect())
+    for cells in (4, 200_000):
+        assert sorted(r.id for r in batch.frontier_bitslice(df, spec, max_cells=cells).collect()) == want
+        for rule in ("as_stated", "certain"):
+            few = batch.frontier_bitslice_approx(df, spec, bins=12, rule=rule, max_cells=cells)
+            codes = np.minimum(11, np.floor(np.array(df.select("x", "y", "z").collect()) / 29 * 11))
+            lost = _beaten(codes, codes) if rule == "as_stated" else (codes[None] < codes[:, None]).all(axis=2).any(axis=1)
+            assert sorted(int(r.id) for r in few.collect()) == np.flatnonzero(~lost).tolist()
+
+
+def test_ordered_methods_lose_no_row_of_an_equal_place(spark):
+    rng = np.random.default_rng(5)
+    points = rng.integers(0, 30, (300, 3)).astype(float)
+    df = spark.createDataFrame([(i // 50, *p) for i, p in enumerate(points.tolist())], "place long, x double, y double, z double")
+    spec = prefer(min=["x", "y", "z"])
+    whole = np.unique(points, axis=0)
+    want = whole[~_beaten(whole, whole)]
+    slices = batch.BitSlices(df, spec, "place", bins=30, max_cells=5, batch_rows=7)
+    slices.next(10**9)
+    assert set(map(tuple, want)) <= set(map(tuple, slices.found)) and slices.rows_read == len(whole)
+    lists = batch.MinLists(df, spec, batch_rows=7)
+    lists.next(10**9)
+    assert sorted(map(tuple, lists.found)) == sorted(map(tuple, want))
+
+
+def test_a_search_over_many_keys_leaves_dominated_ones_out_first(spark):
+    from frontier.operators.nearest import make_searcher
+
+    rng = np.random.default_rng(6)
+    df = spark.createDataFrame(rng.random((500, 3)).tolist(), "x double, y double, z double")
+    spec = prefer(min=["x", "y", "z"])
+    assert isinstance(make_searcher(df, spec, 1200), LocalSearcher) and isinstance(make_searcher(df, spec, 3), SparkSearcher)
+    want = sorted(map(tuple, batch.frontier_antijoin(df, spec).collect()))
+    for dups in ("after", "after_merge", "mixed", "disjoint"):
+        assert sorted(map(tuple, OnlineFrontier(df, spec, dups=dups, local_values=1200).run().collect())) == want
