@@ -80,3 +80,24 @@ def test_sliding_state_keeps_what_may_come_back(spark):
     rows = spark.createDataFrame([(1, 9.0, 1.0), (2, 5.0, 2.0), (3, 5.0, 0.5)], "id int, value double, expires double")
     kept = {r.id for r in S.sliding_state(rows, prefer(max=["value"]), "expires").collect()}
     assert kept == {1, 2}
+
+
+def test_sessions_go_on_over_rows_without_a_dimension_and_groups_equal_brute_force(spark):
+    import numpy as np
+
+    from frontier.operators.batch import frontier_by
+
+    rows = [(u, f"2024-01-01 00:{m:02d}:00", v, k) for u, m, v, k in [(1, 0, 1.0, 1), (1, 20, None, 5), (1, 40, 2.0, 0), (1, 58, 2.0, 0), (None, 0, 1.0, 1), (None, 30, 5.0, 2), (2, 0, 3.0, 3)]]
+    df = spark.createDataFrame(rows, "u int, at string, v double, k int").withColumn("at", F.col("at").cast("timestamp"))
+    found = S.session_frontier(df, prefer(order=[("v", "max"), ("k", "min")]), "at", "30 minutes", ["u"])
+    text = lambda c: F.date_format(c, "HH:mm").alias(c)
+    assert sorted(map(str, found.select("u", text("start"), text("end"), "point").collect())) == sorted(map(str, spark.createDataFrame(
+        [(1, "00:00", "01:28", [2.0, 0.0]), (None, "00:00", "00:30", [1.0, 1.0]), (None, "00:30", "01:00", [5.0, 2.0]), (2, "00:00", "00:30", [3.0, 3.0])], "u int, start string, end string, point array<double>").collect()))
+    assert not any("FlatMapGroups" in line for line in found._jdf.queryExecution().executedPlan().toString().splitlines())
+    rng = np.random.default_rng(2)
+    points = rng.integers(0, 9, (400, 3)).astype(float)
+    of = rng.integers(0, 30, 400)
+    df = spark.createDataFrame([(None if g == 7 else str(g), *p) for g, p in zip(of, points.tolist())], "g string, x double, y double, z double")
+    got = {(r.g, r.x, r.y, r.z) for r in frontier_by(df, prefer(min=["x", "y", "z"]), ["g"]).collect()}
+    beaten = ((points[None] <= points[:, None]).all(2) & (points[None] < points[:, None]).any(2) & (of[None] == of[:, None])).any(1)
+    assert got == {(None if g == 7 else str(g), *p) for g, p in zip(of[~beaten], points[~beaten].tolist())}
