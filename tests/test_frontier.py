@@ -5,6 +5,8 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
+from pyspark.sql import functions as F
+
 from frontier.functions import kernels as K
 from frontier.functions.prefs import Custom, Euclid, Lp, MaxNorm, OneDim, Sum, WeightedSum, check_monotone, prefer, weights_from_click, with_keys
 from frontier.operators import batch
@@ -482,3 +484,33 @@ def test_a_search_over_many_keys_leaves_dominated_ones_out_first(spark):
     want = sorted(map(tuple, batch.frontier_antijoin(df, spec).collect()))
     for dups in ("after", "after_merge", "mixed", "disjoint"):
         assert sorted(map(tuple, OnlineFrontier(df, spec, dups=dups, local_values=1200).run().collect())) == want
+
+
+def test_dominance_of_arrays_runs_as_generated_code_with_the_same_cases(spark):
+    from frontier.functions.prefs import dominates_array
+
+    cases = [([1.0, 2.0], [1.0, 3.0]), ([1.0, 3.0], [1.0, 3.0]), ([1.0, 3.0], [2.0, 2.0]), ([1.0, None], [2.0, 2.0]), ([3.0, None], [2.0, 2.0]), ([1.0], [2.0, 2.0]), (None, [1.0, 1.0]), ([1.0, 2.0, 3.0], [3.0, 1.0, 9.0]), ([float("nan"), 2.0], [1.0, 1.0])]
+    df = spark.createDataFrame(cases, "a array<double>, b array<double>")
+    keyed = lambda c: f"zip_with({c}, array(1D, -1D), (v, s) -> v * s)"
+    got = df.select(dominates_array("a", "b", ["min", "max"]).alias("d")).collect()
+    spark.createDataFrame(cases, "a array<double>, b array<double>").createOrReplaceTempView("cases_of_arrays")
+    want = spark.sql(f"select forall(p, q -> q.x <= q.y) and exists(p, q -> q.x < q.y) as d from (select arrays_zip(x, y) as p from (select {keyed('a')} as x, {keyed('b')} as y from cases_of_arrays))").collect()
+    assert [r.d for r in got] == [r.d for r in want]
+    fixed = spark.range(3).select(dominates_array(F.array(F.col("id").cast("double"), F.lit(1.0)), F.array(F.lit(2.0), F.lit(1.0)), ["min", "max"]).alias("d"))
+    assert "forall" not in fixed._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_top_n_orders_copies_by_their_other_columns(spark):
+    df = spark.createDataFrame([(9 - i, 1.0, 1.0) for i in range(9)], "id long, x double, y double").repartition(3)
+    from frontier.operators.nearest import nearest_k
+
+    assert [r.id for r in nearest_k(df, XY, 4).collect()] == [1, 2, 3, 4]
+
+
+def test_click_weights_of_rows_equal_the_weights_of_a_click(spark):
+    from frontier.functions.prefs import click_weights
+
+    rows = [(2.0, 30.0), (5.0, 10.0), (2.0, 10.0), (9.0, 50.0), (3.0, 50.0)]
+    spec = prefer(min=["x"], max=["y"])
+    got = click_weights(spark.createDataFrame(rows, "x double, y double"), spec).collect()
+    assert [(r.w0, r.w1) for r in got] == [weights_from_click((r.x, -r.y), (2.0, -50.0), (7.0, 40.0)).weights for r in got]
