@@ -91,3 +91,11 @@ def test_measures_readers_and_sinks(spark, tmp_path):
 
     session = OnlineFrontier(part, prefer(min=["p_retailprice"], max=["p_size"]))
     assert write_hits(session, f"file://{tmp_path}/hits", 2) == spark.read.parquet(f"{tmp_path}/hits").count() == 5
+
+
+def test_variants_search_keys_read_once(spark, monkeypatch):
+    made, real = [], W.make_searcher
+    monkeypatch.setattr(W, "make_searcher", lambda *a: made.append(real(*a)) or made[-1])
+    rows = W.run_variants(spark, SMALL, workload="w03_anti_3d", points=5, variants=("after", "split_all")).collect()
+    searches = {r.variant: r.value for r in rows if r.metric == "searches"}
+    assert len(made) == 1 and made[0].searches == searches["split_all"] and searches["after"] > 0
