@@ -148,6 +148,30 @@ def test_worklist_orders_clicks_and_indexes():
         assert work.click((5.0, 5.0)) == 1 and work.take(1)[0].hi == (INF, 6.0)
 
 
+def test_parts_of_boxes_that_hold_the_clicked_point_come_next(spark, tmp_path):
+    work = Worklist()
+    work.push([Box((3.0, INF)), Box((INF, 6.0)), Box((1.0, 1.0))])
+    work.click((5.0, 5.0))
+    work.push(split(work.take(1)[0], (7.0, 2.0)))
+    assert [b.hi for b in work.take(2)] == [(7.0, 6.0), (3.0, INF)]
+
+    rows = np.random.default_rng(5).dirichlet(np.ones(4), 1500)
+    spec = prefer(min=[f"x{i}" for i in range(4)])
+    df = spark.createDataFrame(rows.tolist(), ", ".join(f"x{i} double" for i in range(4)))
+    wanted = tuple(rows[rows.max(axis=1).argmin()].tolist())
+    session = OnlineFrontier(df, spec, batch=1)
+    session.next(20)
+    session.click(wanted, weigh=True)
+    session.next(1)
+    session.save(f"file://{tmp_path}/clicked")
+    for s in (session, resume(f"file://{tmp_path}/clicked", df, spec)):
+        taken, real = [], s.work.take
+        s.work.take = lambda k, taken=taken, real=real: taken.append(real(k)) or taken[-1]
+        while wanted not in s.emitted:
+            s.next(1)
+        assert taken and all(contains(b, wanted) for boxes in taken for b in boxes)
+
+
 def test_weights_from_click_and_monotone_check(f1):
     assert weights_from_click((200.0, 100.0)).weights == (1.0, 2.0)
     assert check_monotone(Euclid(), f1, XY)
