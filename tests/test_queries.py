@@ -99,3 +99,18 @@ def test_variants_search_keys_read_once(spark, monkeypatch):
     rows = W.run_variants(spark, SMALL, workload="w03_anti_3d", points=5, variants=("after", "split_all")).collect()
     searches = {r.variant: r.value for r in rows if r.metric == "searches"}
     assert len(made) == 1 and made[0].searches == searches["split_all"] and searches["after"] > 0
+
+
+def test_pairs_of_parts_come_in_runs_that_a_written_result_packs(spark, tmp_path):
+    """The pairs grow with the square of the table: their columns have to repeat at short range."""
+    rows = spark.range(4000).selectExpr("3 + 100 * id AS p_partkey", "round(900 + pmod(xxhash64(id), 90000) / 100, 2) AS p_retailprice", "cast(1 + pmod(xxhash64(id, 7), 50) as int) AS p_size")
+    rows = rows.unionByName(spark.sql("select -103L AS p_partkey, cast(null as double) AS p_retailprice, 3 AS p_size union all select null, 5D, 3"))
+    rows.write.parquet(f"file://{tmp_path}/part.parquet")
+    core.QUERIES["dominates_array"](spark, f"{tmp_path}").write.parquet(f"file://{tmp_path}/pairs")
+    got, size = spark.read.parquet(f"{tmp_path}/pairs"), sum(p.stat().st_size for p in (tmp_path / "pairs").glob("*.parquet"))
+    part = spark.read.parquet(f"{tmp_path}/part.parquet")
+    want = part.alias("x").crossJoin(part.alias("y")).where("x.p_partkey % 100 = y.p_partkey % 100").selectExpr(
+        "x.p_partkey AS a", "y.p_partkey AS b", "x.p_retailprice <= y.p_retailprice and x.p_size >= y.p_size and (x.p_retailprice < y.p_retailprice or x.p_size > y.p_size) AS beats")
+    sums = ["count(*)", "sum(a)", "sum(b)", "bit_xor(xxhash64(a, b, beats))", "count_if(beats)", "count(beats)"]
+    assert got.selectExpr(*sums).first() == want.selectExpr(*sums).first()
+    assert got.count() == 16_000_001 and size < 0.25 * got.count(), size
